@@ -89,6 +89,7 @@ def thresholds(sized: DataFrame, plan: DataFrame) -> DataFrame:
     # ``taken``: words of the hashes below ``low``; ``budget``: words still wanted besides whole copies
     state = materialize(plan.select("*", (F.col("target") - F.col("copies") * F.col("source_size")).alias("budget"), F.lit(0).cast("long").alias("taken"), F.lit(0).cast("long").alias("low")), "mix-level")
     small = state.count() <= BROADCAST_SOURCES
+    keys = ["source", "source_size", "target", "copies", "budget", "taken", "low"]
     for level in range(HASH_BITS // DIGIT_BITS):
         shift = HASH_BITS - DIGIT_BITS * (level + 1)
         edge = state.select(F.col("source").alias("edge_source"), "low")
@@ -101,9 +102,8 @@ def thresholds(sized: DataFrame, plan: DataFrame) -> DataFrame:
         run = Window.partitionBy("source").orderBy("digit")
         sums = sums.withColumn("upto", F.sum("words").over(run))
         sums = sums.select(F.col("source").alias("digit_source"), "digit", "words", "upto", "least", "most_h")
-        found = state.join(sums, _same("source", "digit_source") & (F.col("taken") + F.col("upto") > F.col("budget")), "left")
+        found = state.select(*keys).join(sums, _same("source", "digit_source") & (F.col("taken") + F.col("upto") > F.col("budget")), "left")
         first = F.min_by(F.struct("digit", "words", "upto", "least", "most_h"), "digit").alias("edge")
-        keys = ["source", "source_size", "target", "copies", "budget", "taken", "low"]
         found = found.groupBy(*keys).agg(first).select(
             *keys[:-2],
             # no bucket reaches beyond the budget: all of what is left is taken
