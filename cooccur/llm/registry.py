@@ -5,7 +5,7 @@ from __future__ import annotations
 from importlib import import_module
 
 #: Modules of the operators, in the order of their numbers.
-MODULES = ["mixing", "language_id", "token_counts", "transducer", "avi_media"]
+MODULES = ["mixing", "toxicity", "language_id", "token_counts", "transducer", "avi_media"]
 
 
 def _gather(name: str) -> dict:
