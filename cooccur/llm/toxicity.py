@@ -6,10 +6,10 @@ joined, so ``i.d.i.0.t`` and ``i d i o t`` are both one word, and the kernel
 tolerates letters put between or left out.  Landmarks are words that training
 documents marked toxic hold far more often than others; kernel values against
 them, whitened by the landmarks' own kernel matrix, are the Nyström features of a
-linear support vector machine.  Labels belong to whole texts, so a text is a bag
-of sentences: in a toxic one the word that scores highest is the witness, in a
-clean one every word is a negative, and witnesses are chosen anew as the machine
-improves.  A text scores as its worst word.
+linear support vector machine over words, trained on the words of the labelled
+sentences, each weighted by the documents that hold it.  A second machine of the
+same loss, trained on the other half of the sample, turns the margins of a text's
+worst words into the margin of the text.
 
 Training reads whole texts of a bounded sample of labelled documents, about
 ``PER_CLASS`` of each label, chosen by a hash of their ids.
@@ -22,6 +22,7 @@ scores 0; an empty table gives an empty result; other columns are not read.
 
 from __future__ import annotations
 
+import heapq
 import math
 import re
 from collections.abc import Callable, Iterator
@@ -36,10 +37,14 @@ from cooccur.sources.tables import load_table
 
 from .common import documents, map_texts
 from .language_id import fold_of
-from .string_kernel import Landmarks, kernel, matrix
-
-#: Training documents of a label, about; landmarks; negative words of the training, at most.
-PER_CLASS, LANDMARKS, NEGATIVES = 3000, 128, 20_000
+from .string_kernel import WIDTH, Landmarks, kernel
+
+#: Training documents of a label, about; landmarks; positive and negative words of the training, at most.
+PER_CLASS, LANDMARKS, POSITIVES, NEGATIVES = 3000, 128, 2000, 20_000
+#: Letters of a landmark, at least; worst words whose margins decide on a text.
+LEAST_LETTERS, WORST = 4, 4
+#: A text's words are counted above each of these margins.
+STEPS = (0.0, 0.3, 0.5, 0.7, 0.8)
 #: A landmark occurs in this many toxic training documents at least and is this many times as frequent there.
 LEAST_DOCS, LIFT = 3, 8.0
 #: Slope of the logistic that turns a margin into a score.
@@ -81,6 +86,7 @@ class Machine:
 
     def __init__(self, landmarks: Landmarks, weights: np.ndarray, bias: float):
         self.landmarks, self.weights, self.bias = landmarks, weights, bias
+        self.text_weights, self.text_bias = np.array([1.0] + [0.0] * (WORST + len(STEPS) - 1)), 0.0
 
     def margins(self, words: list[str]) -> np.ndarray:
         return self.landmarks.values(words) @ self.weights + self.bias
@@ -92,7 +98,8 @@ class Scorer:
     def __init__(self, machine: Machine, limit: int = 800_000):
         self.machine, self.limit, self.known = machine, limit, {}
 
-    def score(self, texts: list[str]) -> list[float]:
+    def features(self, texts: list[str]) -> np.ndarray:
+        """Margins of each text's worst words, in falling order, and how many words lie above each step."""
         known = self.known
         if len(known) > self.limit:
             known.clear()
@@ -101,13 +108,22 @@ class Scorer:
         for a in range(0, len(new), 4000):
             part = new[a : a + 4000]
             known.update(zip(part, self.machine.margins(part).tolist(), strict=True))
-        least = self.machine.bias
-        tops = [max(map(known.__getitem__, s), default=least) for s in sets]
-        return [1 / (1 + math.exp(-SLOPE * max(-50.0, min(50.0, m)))) for m in tops]
+        out = np.full((len(texts), WORST + len(STEPS)), self.machine.bias)
+        for row, words in zip(out, sets, strict=True):
+            values = list(map(known.__getitem__, words))
+            worst = heapq.nlargest(WORST, values)
+            row[: len(worst)] = worst
+            above = [v for v in values if v > STEPS[0]]
+            row[WORST:] = [math.log1p(sum(v > step for v in above)) for step in STEPS]
+        return out
 
+    def score(self, texts: list[str]) -> list[float]:
+        m = self.features(texts) @ self.machine.text_weights + self.machine.text_bias
+        return (1 / (1 + np.exp(-SLOPE * np.clip(m, -50, 50)))).tolist()
 
-def fit(landmarks: list[str], positive: list[list[str]], negative: list[str], rounds: int = 4) -> Machine:
-    """Bags of positive words, single negative words: squared-hinge machine with witnesses chosen anew each round."""
+
+def fit(landmarks: list[str], positive: dict[str, float], negative: dict[str, float]) -> Machine:
+    """A machine over words from weighted positive and negative words."""
     marks = Landmarks(landmarks)
     n = len(landmarks)
     gram = np.zeros((n, n))
@@ -117,19 +133,12 @@ def fit(landmarks: list[str], positive: list[list[str]], negative: list[str], ro
     values, vectors = np.linalg.eigh(gram)
     keep = values > 1e-6
     whiten = vectors[:, keep] / np.sqrt(values[keep])
-    bags = [marks.values(b) for b in positive]
-    clean = marks.values(negative)
-    clean = np.vstack([np.zeros((1, n)), clean[clean.any(axis=1)]])
-    x_neg = clean @ whiten
-    scores = [b.max(axis=1) for b in bags]
-    weights = bias = None
-    for _ in range(rounds):
-        witness = np.array([b[s.argmax()] for b, s in zip(bags, scores, strict=True)])
-        x = np.vstack([witness @ whiten, x_neg])
-        y = np.concatenate([np.ones(len(witness)), -np.ones(len(x_neg))])
-        share = np.concatenate([np.full(len(witness), 0.5 / len(witness)), np.full(len(x_neg), 0.5 / len(x_neg))])
-        weights, bias = _squared_hinge(x, y, share)
-        scores = [b @ (whiten @ weights) + bias for b in bags]
+    x = np.vstack([marks.values(list(positive)), marks.values(list(negative)), np.zeros((1, n))]) @ whiten
+    y = np.concatenate([np.ones(len(positive)), -np.ones(len(negative) + 1)])
+    share = np.array([*positive.values(), *negative.values(), max(negative.values(), default=1.0)], float)
+    share[y > 0] *= 0.5 / share[y > 0].sum()
+    share[y < 0] *= 0.5 / share[y < 0].sum()
+    weights, bias = _squared_hinge(x, y, share)
     return Machine(marks, whiten @ weights, bias)
 
 
@@ -152,17 +161,18 @@ def _squared_hinge(x: np.ndarray, y: np.ndarray, share: np.ndarray, ridge: float
 
 
 def training_sample(docs: DataFrame, labels: DataFrame, per_class: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``(toxic, text)`` of about ``per_class`` labelled documents of each class.
+    """``(toxic, half, text)`` of about ``per_class`` labelled documents of each class, one of each text.
 
     The draw is made on the labels alone; only the ids drawn, a bounded number, are
     sent to the scan of the texts.
     """
-    marked = labels.where(F.col("toxic").isNotNull() & F.col(id_col).isNotNull()).groupBy(id_col).agg(F.max("toxic").alias("toxic"))
+    marked = labels.where(F.col("toxic").isNotNull() & F.col(id_col).isNotNull()).groupBy(id_col).agg(F.max("toxic").cast("int").alias("toxic"))
     number = {r["toxic"]: r["n"] for r in marked.groupBy("toxic").agg(F.count(F.lit(1)).alias("n")).collect()}
     below = F.create_map(*[F.lit(x) for t in (0, 1) for x in (t, (per_class << 20) // max(1, number.get(t, 0)) + 1)])
     draw = F.pmod(F.xxhash64(F.col(id_col), F.lit("toxicity")), F.lit(1 << 20))
-    drawn = marked.where(F.col("toxic").isin(0, 1) & (draw < F.element_at(below, F.col("toxic").cast("int")))).select(id_col, "toxic")
-    return docs.select(id_col, text_col).join(F.broadcast(drawn), id_col).select("toxic", F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    drawn = marked.where(F.col("toxic").isin(0, 1) & (draw < F.element_at(below, F.col("toxic")))).select(id_col, "toxic")
+    texts = docs.select(id_col, text_col).join(F.broadcast(drawn), id_col).select("toxic", F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    return texts.dropDuplicates(["toxic", "text"]).withColumn("half", F.pmod(F.xxhash64("text"), F.lit(2)).cast("int")).select("toxic", "half", "text")
 
 
 def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, id_col: str = "doc_id", text_col: str = "text") -> Machine | None:
@@ -172,42 +182,35 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, id_col
     def words(batches):
         for batch in batches:
             for toxic, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                found = sorted(words_of(text))
-                yield pa.RecordBatch.from_arrays([pa.array([int(toxic)] * len(found), pa.int32()), pa.array(found, pa.string())], names=["toxic", "word"])
+                found = sorted(set().union(words_of(text), *map(words_of, sentences(text))))
+                yield pa.RecordBatch.from_arrays([pa.array([toxic] * len(found), pa.int32()), pa.array(found, pa.string())], names=["toxic", "word"])
 
-    sizes = {r["toxic"]: r["n"] for r in sample.groupBy("toxic").agg(F.count(F.lit(1)).alias("n")).collect()}
+    first = sample.where("half = 0").select("toxic", "text")
+    sizes = {r["toxic"]: r["n"] for r in first.groupBy("toxic").agg(F.count(F.lit(1)).alias("n")).collect()}
     if len(sizes) < 2:
         return None
-    seen = materialize(sample.mapInArrow(words, "toxic int, word string").groupBy("word").agg(F.count_if(F.col("toxic") == 1).alias("bad"), F.count_if(F.col("toxic") == 0).alias("good")), "toxicity-words")
-    share = (F.col("bad") / sizes[1]) / ((F.col("good") + 0.5) / sizes[0])
-    ranked = seen.where((F.col("bad") >= LEAST_DOCS) & (share >= LIFT) & (F.length("word") >= LENGTH_LEAST)).select(
-        "word", (F.col("bad") * F.log(share)).alias("worth")
-    ).orderBy(F.desc("worth"), "word").limit(20 * LANDMARKS)
-    landmarks = _spread([r["word"][:16] for r in ranked.collect()])
+    seen = materialize(first.mapInArrow(words, "toxic int, word string").groupBy("word").agg(F.count_if(F.col("toxic") == 1).alias("bad"), F.count_if(F.col("toxic") == 0).alias("good")), "toxicity-words")
+    lift = (F.col("bad") / sizes[1]) / ((F.col("good") + 0.5) / sizes[0])
+    marked = (F.col("bad") >= LEAST_DOCS) & (lift >= LIFT) & (F.length("word") >= LEAST_LETTERS)
+    ranked = seen.where(marked).select("word", "bad", (F.col("bad") * F.log(lift)).alias("worth")).orderBy(F.desc("worth"), "word").limit(POSITIVES).collect()
+    landmarks = _spread([r["word"][:WIDTH] for r in ranked])
     if not landmarks:
         return None
-    negative = [r["word"] for r in seen.where(F.col("good") > 0).orderBy(F.xxhash64("word"), "word").limit(NEGATIVES).select("word").collect()]
-    marks = Landmarks(landmarks)
-    bags = []
+    clean = seen.where((F.col("good") > 0) & ~marked).orderBy(F.xxhash64("word"), "word").limit(NEGATIVES).select("word", "good").collect()
+    machine = fit(landmarks, {r["word"]: float(r["bad"]) for r in ranked}, {r["word"]: math.sqrt(r["good"]) for r in clean})
 
-    def near(batches) -> Iterator[pa.RecordBatch]:
+    def worst(batches) -> Iterator[pa.RecordBatch]:
+        scorer = Scorer(machine)
         for batch in batches:
-            found = []
-            for text in batch.column(0).to_pylist():
-                own = sorted({w for s in sentences(text) for w in words_of(s)} | words_of(text))
-                values = marks.values(own).max(axis=1) if own else np.zeros(0)
-                best = np.argsort(-values, kind="stable")[:8]
-                found.append([own[i] for i in best if values[i] > 0])
-            yield pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.string()))], names=["words"])
-
-    for row in sample.where("toxic = 1").select("text").mapInArrow(near, "words array<string>").orderBy("words").collect():
-        if row["words"]:
-            bags.append(list(row["words"]))
-    return fit(landmarks, bags, negative) if bags else None
-
-
-#: Letters of a landmark, at least.
-LENGTH_LEAST = 4
+            values = scorer.features([t or "" for t in batch.column(1).to_pylist()])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(values.tolist(), pa.list_(pa.float64()))], names=["toxic", "worst"])
+
+    rows = sample.where("half = 1").select("toxic", "text").mapInArrow(worst, "toxic int, worst array<double>").orderBy("toxic", "worst").collect()
+    y = np.array([1.0 if r["toxic"] else -1.0 for r in rows])
+    if len(set(y)) == 2:
+        x = np.array([r["worst"] for r in rows])
+        machine.text_weights, machine.text_bias = _squared_hinge(x, y, np.full(len(y), 1 / len(y)), 1e-4)
+    return machine
 
 
 def _spread(candidates: list[str], like: float = 0.75) -> list[str]:
