@@ -83,18 +83,25 @@ class Graph:
         source, target = nodes[rows], chosen[rows, cols]
         by = np.argsort(target, kind="stable")
         nodes_in, first = np.unique(target[by], return_index=True)
-        for node, new in zip(nodes_in, np.split(source[by], first[1:]), strict=True):
+        full = []
+        for node, new in zip(nodes_in.tolist(), np.split(source[by], first[1:]), strict=True):
             held = links[node]
             free = np.flatnonzero(held < 0)
             new = new[~np.isin(new, held)]
             if len(new) <= len(free):
                 links[node, free[: len(new)]] = new
-                continue
-            every = np.concatenate([held[held >= 0], new])
-            s = self.x[every] @ self.x[node]
-            best = np.argsort(-s, kind="stable")[: 4 * links.shape[1]]
-            picked = self._choose(every[best][None, :], s[best][None, :], links.shape[1])[0]
-            links[node] = picked
+            else:
+                full.append((node, np.concatenate([held[held >= 0], new])))
+        for i in range(0, len(full), BATCH):
+            some = full[i : i + BATCH]
+            owners = np.array([node for node, _ in some])
+            every = np.full((len(some), max(len(e) for _, e in some)), -1, np.int64)
+            for row, (_, e) in zip(every, some, strict=True):
+                row[: len(e)] = e
+            s = np.einsum("rmd,rd->rm", self.x[every], self.x[owners])
+            s[every < 0] = -3
+            best = np.argsort(-s, axis=1, kind="stable")[:, : 3 * links.shape[1]]
+            links[owners] = self._choose(np.take_along_axis(every, best, 1), np.take_along_axis(s, best, 1), links.shape[1])
 
     def _entry(self, k: int, q: np.ndarray, start: int) -> np.ndarray:
         at = np.full(len(q), self.order[0] if len(self.order) else start)
