@@ -5,7 +5,7 @@ from __future__ import annotations
 from importlib import import_module
 
 #: Modules of the operators, in the order of their numbers.
-MODULES = ["mixing", "embedding_dedup", "toxicity", "language_id", "token_counts", "transducer", "ngram_join", "avi_media"]
+MODULES = ["mixing", "embedding_dedup", "toxicity", "language_id", "token_counts", "transducer", "ngram_join", "surrogates", "avi_media"]
 
 
 def _gather(name: str) -> dict:
