@@ -58,7 +58,7 @@ def targets(totals: DataFrame, weights: Sequence[int] = WEIGHTS, limit: int = LI
     The excess over ``limit`` times a source's size is shared again by weight until
     no source is above.  That fixed point is a water level: with sources ordered by
     limit over weight, those below the level get their limit and the others weight
-    times level; it is found by running sums.  One row a source, whatever the data.
+    times level; it is the largest share that running sums give.  One row a source, whatever the data.
     """
     order = Window.orderBy(F.col("source").asc_nulls_last())
     cycle = F.array(*[F.lit(int(w)) for w in weights])
@@ -68,7 +68,7 @@ def targets(totals: DataFrame, weights: Sequence[int] = WEIGHTS, limit: int = LI
     before, after = level.rowsBetween(Window.unboundedPreceding, -1), level.rowsBetween(0, Window.unboundedFollowing)
     whole = Window.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing).partitionBy()
     rows = rows.withColumn("share", (F.sum("source_size").over(whole) - F.coalesce(F.sum("most").over(before), F.lit(0))).cast("double") / F.sum("weight").over(after))
-    rows = rows.withColumn("level", F.min(F.when(F.col("most") >= F.col("weight") * F.col("share"), F.col("share"))).over(whole))
+    rows = rows.withColumn("level", F.max(F.when(F.col("most") >= F.col("weight") * F.col("share"), F.col("share"))).over(whole))
     return rows.select("source", "source_size", F.least(F.col("most").cast("double"), F.col("weight") * F.col("level")).alias("target"))
 
 
@@ -160,6 +160,15 @@ def mix(docs: DataFrame, weights: Sequence[int] = WEIGHTS, limit: int = LIMIT, i
     )
 
 
+def mixed(docs: DataFrame, weights: Sequence[int] = WEIGHTS, limit: int = LIMIT, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
+    """The rows of ``docs`` as often as the mix takes them, with all their columns; texts aren't shuffled."""
+    key = (F.col(id_col), F.col(text_col))
+    plan, sources = mix_plan(materialize(sized_documents(docs, id_col, text_col, source_col), "mix-sized"), weights, limit)
+    rows = docs.select(F.struct("*").alias("row"), F.col(source_col).alias("source"), document_hash(*key).alias("h"))
+    taken = attach(rows, plan, sources).where(times() > 0)
+    return taken.select("row", F.explode(F.sequence(F.lit(1).cast("long"), times()))).select("row.*")
+
+
 def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix(documents(spark, sf_dir)).select("doc_id", "size", "source_size", "target", "taken")
 
@@ -178,7 +187,7 @@ shares AS (
          / sum(weight) OVER (ORDER BY 3 * source_size / weight, source NULLS LAST ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS share
   FROM totals),
 plan AS (
-  SELECT source, source_size, least(CAST(3 * source_size AS DOUBLE), weight * (SELECT min(share) FROM shares WHERE 3 * source_size >= weight * share)) AS target
+  SELECT source, source_size, least(CAST(3 * source_size AS DOUBLE), weight * (SELECT max(share) FROM shares WHERE 3 * source_size >= weight * share)) AS target
   FROM shares),
 placed AS (
   SELECT s.*, p.source_size, p.target,
