@@ -5,7 +5,7 @@ from __future__ import annotations
 from importlib import import_module
 
 #: Modules of the operators, in the order of their numbers.
-MODULES = ["mixing", "embedding_dedup", "toxicity", "language_id", "token_counts", "transducer", "ngram_join", "surrogates", "avi_media"]
+MODULES = ["mixing", "embedding_dedup", "toxicity", "language_id", "token_counts", "repair_store", "transducer", "ngram_join", "surrogates", "avi_media"]
 
 
 def _gather(name: str) -> dict:
@@ -15,8 +15,14 @@ def _gather(name: str) -> dict:
     return found
 
 
+def _pipeline(spark, sf_dir):
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict:
-    return _gather("QUERIES")
+    return _gather("QUERIES") | {"pipeline": _pipeline}
 
 
 def oracle_sql() -> dict:

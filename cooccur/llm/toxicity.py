@@ -33,9 +33,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from cooccur.plans.scratch import materialize
-from cooccur.sources.tables import load_table
+from cooccur.sources.tables import load_table, spread
 
-from .common import documents, map_texts
+from .common import chunks, documents, map_texts
 from .language_id import fold_of
 from .string_kernel import WIDTH, Landmarks, kernel
 
@@ -236,16 +236,36 @@ def score(docs: DataFrame, machine: Machine | None, id_col: str = "doc_id", text
     def kernel_of(texts: list[str]) -> list:
         if sent.value is None:
             return [[0.0] * len(texts), pa.array([0] * len(texts), pa.int32())]
-        key = id(sent.value)
-        if key not in _scorers:
-            _scorers.clear()
-            _scorers[key] = Scorer(sent.value)
-        values = _scorers[key].score(texts)
+        values = _scorer(sent.value).score(texts)
         return [values, pa.array([int(v >= 0.5) for v in values], pa.int32())]
 
     return map_texts(docs, "score double, predicted int", kernel_of, id_col, text_col)
 
 
+def _scorer(machine: Machine) -> Scorer:
+    """One scorer a Python worker and machine."""
+    key = id(machine)
+    if key not in _scorers:
+        _scorers.clear()
+        _scorers[key] = Scorer(machine)
+    return _scorers[key]
+
+
+def clean(docs: DataFrame, machine: Machine | None, text_col: str = "text") -> DataFrame:
+    """The rows of ``docs`` whose text isn't predicted toxic, with all their columns and without a shuffle."""
+    sent = docs.sparkSession.sparkContext.broadcast(machine)
+    at = docs.columns.index(text_col)
+
+    def run(batches):
+        for batch in chunks(batches, text=at):
+            if sent.value is not None:
+                scores = _scorer(sent.value).score([t or "" for t in batch.column(at).to_pylist()])
+                batch = batch.filter(pa.array([v < 0.5 for v in scores]))
+            yield batch
+
+    return spread(docs).mapInArrow(run, docs.schema)
+
+
 def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir)
     learn = fold_of(F.col("doc_id"), 5) != 0
