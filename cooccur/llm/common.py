@@ -22,6 +22,19 @@ def relax_gc() -> None:
     gc.set_threshold(500_000, 50, 100)
 
 
+_state: dict = {}
+
+
+def worker_state(key: object, make: Callable):
+    """What an operator keeps in a Python worker between tasks; it replaces what another one has left there."""
+    if _state.get("key") != key:
+        _state.clear()
+        gc.collect()
+        relax_gc()
+        _state.update(value=make(), key=key)
+    return _state["value"]
+
+
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return load_table(spark, sf_dir, "documents")
 

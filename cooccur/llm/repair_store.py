@@ -26,6 +26,7 @@ columns are not read.
 
 from __future__ import annotations
 
+import json
 import os
 import unicodedata
 import zlib
@@ -39,53 +40,99 @@ from pyspark.sql import functions as F
 
 from cooccur.plans.scratch import materialize
 
-from .common import broadcast_file, chunks, documents, relax_gc
+from .common import broadcast_file, chunks, documents, worker_state
 
-#: End of a document; ids of a shard, about; least occurrences of a pair that is replaced; least share of symbols a round saves.
-END, SHARD_IDS, LEAST_COUNT, LEAST_GAIN, MOST_ROUNDS = 2, 1_000_000, 48, 0.01, 12
+#: End of a document; ids of a shard, about; least occurrences of a pair that is replaced; least share of symbols a round
+#: saves; rounds at most; pairs of a round occur at least this fraction as often as its most frequent.
+END, SHARD_IDS, LEAST_COUNT, LEAST_GAIN, MOST_ROUNDS, STEEP = 2, 1_000_000, 48, 0.02, 12, 32
 #: Documents a partition of the ordered write, about; text bytes that are encoded at a time.
 PARTITION_DOCS, ENCODE_BYTES = 8_000, 2 << 20
 _SYMBOLS = 1 << 16
 
 
+class _Known(dict):
+    """Ids by word; a word not held is noted in ``new`` and given as None."""
+
+    def __init__(self) -> None:
+        super().__init__()
+        self.new: set[str] = set()
+
+    def __missing__(self, word: str) -> None:
+        self.new.add(word)
+
+
 class Encoder:
     """The library's encoding of whole texts, by words where that is the same."""
 
-    def __init__(self, data: bytes, cache: int = 700_000):
+    def __init__(self, data: bytes, cache: int = 900_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_str(data.decode())
         # characters whose lower case depends on others, odd white space, and signs of special tokens
         self.odd = regex.compile(r"[^\u0000-\u001b -\u0084\u0086-ɏͰ-΢Τ-҂Ҋ-ԯ -⯿　-퟿]|[İǄ-ǌǱ-ǳ]|<\|")
-        self.words: dict[str, bytes] = {}
+        self.words = _Known()
         self.cache = cache
-        # a special token that no common text holds parts the words that go to the library together
-        self.mark = next((t.content, i) for i, t in sorted(self.library.get_added_tokens_decoder().items()) if t.special)
-
-    def _learn(self, words: list[str]) -> None:
-        sign, number = self.mark
-        groups = [words[i : i + 500] for i in range(0, len(words), 500)]
-        for group, out in zip(groups, self.library.encode_batch_fast([sign.join(g) for g in groups], add_special_tokens=False), strict=True):
+        # words of letters alone need neither the library's normaliser nor its splitting expression
+        model = json.loads(data)
+        self.pieces = regex.compile(model["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]).findall
+        suffix = model["model"]["end_of_word_suffix"]
+        self.ends = np.zeros(_SYMBOLS, bool)
+        self.ends[[i for token, i in model["model"]["vocab"].items() if token.endswith(suffix)]] = True
+        byte_level = model["pre_tokenizer"]["pretokenizers"][1]
+        model |= {"normalizer": None, "added_tokens": [], "pre_tokenizer": {"type": "Sequence", "pretokenizers": [{"type": "WhitespaceSplit"}, byte_level]}}
+        self.bare = Tokenizer.from_str(json.dumps(model))
+
+    def _learn(self, tokens: set[str]) -> None:
+        """Ids of tokens that white space bounds: letters alone by the bare model, others from their pieces."""
+        known = self.words
+        mixed = {t: self.pieces(t) for t in tokens if not t.isalpha()}
+        parts = set().union(*mixed.values()) - known.keys()
+        plain = [t for t in tokens | parts if t.isalpha()]
+        groups = [plain[i : i + 500] for i in range(0, len(plain), 500)]
+        for group, out in zip(groups, self.bare.encode_batch_fast([" ".join(g) for g in groups], add_special_tokens=False), strict=True):
             ids = np.array(out.ids, np.uint16)
-            cuts = np.flatnonzero(ids == number) * 2
+            stops = (np.flatnonzero(self.ends[ids]) + 1) * 2
             data = ids.tobytes()
-            self.words.update(zip(group, map(data.__getitem__, map(slice, [0, *(cuts + 2).tolist()], [*cuts.tolist(), len(data)])), strict=True))
+            known.update(zip(group, map(data.__getitem__, map(slice, [0, *stops[:-1].tolist()], stops.tolist())), strict=True))
+        for part in parts:
+            if part not in known:
+                known[part] = np.array(self.library.encode(part, add_special_tokens=False).ids, np.uint16).tobytes()
+        for t, own in mixed.items():
+            known[t] = b"".join(map(known.__getitem__, own))
+
+    def _common(self, text: str) -> bool:
+        if text.isascii():
+            return not any(sign in text for sign in ("\x1c", "\x1d", "\x1e", "\x1f", "<|"))
+        return unicodedata.is_normalized("NFC", text) and not self.odd.search(text)
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids of each text as 16-bit integers."""
         known = self.words
         if len(known) > self.cache:
             known.clear()
-        common = [not self.odd.search(t) and unicodedata.is_normalized("NFC", t) for t in texts]
-        split = [t.lower().split() if c else [] for t, c in zip(texts, common, strict=True)]
-        new = set().union(*split) - known.keys()
-        if new:
-            self._learn(list(new))
-        return [
-            b"".join(map(known.__getitem__, words)) if c else np.array(self.library.encode(t, add_special_tokens=False).ids, np.uint16).tobytes()
-            for t, c, words in zip(texts, common, split, strict=True)
-        ]
+        out: list[bytes | None] = [None] * len(texts)
+        waiting = []
+        for i, text in enumerate(texts):
+            if not self._common(text):
+                out[i] = np.array(self.library.encode(text, add_special_tokens=False).ids, np.uint16).tobytes()
+                continue
+            words = text.lower().split()
+            parts = list(map(known.__getitem__, words))
+            if None in parts:
+                waiting.append((i, words, parts))
+            else:
+                out[i] = b"".join(parts)
+        if known.new:
+            new, known.new = known.new, set()
+            self._learn(new)
+        for i, words, parts in waiting:
+            at = -1
+            for _ in range(parts.count(None)):
+                at = parts.index(None, at + 1)
+                parts[at] = known[words[at]]
+            out[i] = b"".join(parts)
+        return out
 
 
 def compress(symbols: np.ndarray, ends: np.ndarray, base: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -107,19 +154,24 @@ def compress(symbols: np.ndarray, ends: np.ndarray, base: int) -> tuple[np.ndarr
         inside.sort()
         first = np.flatnonzero(np.concatenate([[True], inside[1:] != inside[:-1]])) if len(inside) else np.zeros(0, int)
         counts = np.diff(np.append(first, len(inside)))
-        often = counts >= max(LEAST_COUNT, counts.max(initial=0) // 8)
+        often = counts >= max(LEAST_COUNT, counts.max(initial=0) // STEEP)
         pairs, number = inside[first[often]], counts[often]
         if len(pairs) > _SYMBOLS - free:
             best = np.sort(np.argsort(-number, kind="stable")[: _SYMBOLS - free])
             pairs, number = pairs[best], number[best]
         if not len(pairs):
             break
-        left, right = np.zeros(_SYMBOLS, bool), np.zeros(_SYMBOLS, bool)
-        left[pairs >> 16], right[pairs & 0xFFFF] = True, True
-        at = np.flatnonzero(left[seq[:-1]] & right[seq[1:]] & ~last[:-1])
-        place = np.minimum(np.searchsorted(pairs, keys[at]), len(pairs) - 1)
-        hit = pairs[place] == keys[at]
-        at, place = at[hit], place[hit]
+        # a table by left and right symbol, numbered among those of the pairs, gives the pair at a place
+        lefts, rights = (np.unique(x) for x in (pairs >> 16, pairs & 0xFFFF))
+        left, right = np.zeros(_SYMBOLS, np.int32), np.zeros(_SYMBOLS, np.int32)
+        left[lefts], right[rights] = np.arange(1, len(lefts) + 1), np.arange(1, len(rights) + 1)
+        a, b = left[seq[:-1]], right[seq[1:]]
+        at = np.flatnonzero((a > 0) & (b > 0) & ~last[:-1])
+        table = np.full((len(lefts) + 1) * (len(rights) + 1), -1, np.int16 if len(pairs) < 1 << 15 else np.int32)
+        table[left[pairs >> 16].astype(np.int64) * (len(rights) + 1) + right[pairs & 0xFFFF]] = np.arange(len(pairs))
+        place = table[a[at].astype(np.int64) * (len(rights) + 1) + b[at]]
+        hit = place >= 0
+        at, place = at[hit], place[hit].astype(np.int64)
         n = number[place]
         near = np.concatenate([[False], at[1:] == at[:-1] + 1, [False]])
         before, after = np.concatenate([[0], n[:-1]]), np.concatenate([n[1:], [0]])
@@ -205,16 +257,8 @@ class Shard:
         return expand(self.symbols, self.rules, self.expansions, self.base)
 
 
-_encoders: dict[int, Encoder] = {}
-
-
 def _encoder(data) -> Encoder:
-    key = hash(data.value)
-    if key not in _encoders:
-        _encoders.clear()
-        relax_gc()
-        _encoders[key] = Encoder(data.value)
-    return _encoders[key]
+    return worker_state(("encoder", hash(data.value)), lambda: Encoder(data.value))
 
 
 def in_order(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFrame, str]:

@@ -20,7 +20,7 @@ from collections.abc import Callable
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import BoundedCache, broadcast_file, documents, map_texts, relax_gc
+from .common import BoundedCache, broadcast_file, documents, map_texts, worker_state
 
 _AT = (1 << 40) - 1
 
@@ -108,9 +108,6 @@ class TokenCounter:
         return len(parts) - 1 + sum(sum(map(of, self.findall(p))) for p in parts)
 
 
-_counters: dict[int, TokenCounter] = {}
-
-
 def count_tokens(
     docs: DataFrame, vocabulary: str, pattern: str, limit: int = 1024, id_col: str = "doc_id", text_col: str = "text"
 ) -> DataFrame:
@@ -131,12 +128,7 @@ def count_tokens(
 
 def _shared(data, pattern: str) -> TokenCounter:
     """One counter a Python worker: its cache of pieces outlives a task."""
-    key = hash((data.value, pattern))
-    if key not in _counters:
-        _counters.clear()
-        relax_gc()
-        _counters[key] = TokenCounter(data.value, pattern)
-    return _counters[key]
+    return worker_state(("counter", hash((data.value, pattern))), lambda: TokenCounter(data.value, pattern))
 
 
 def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 from cooccur.plans.scratch import materialize
 from cooccur.sources.tables import load_table, spread
 
-from .common import chunks, documents, map_texts
+from .common import chunks, documents, map_texts, worker_state
 from .language_id import fold_of
 from .string_kernel import WIDTH, Landmarks, kernel
 
@@ -95,7 +95,7 @@ class Machine:
 class Scorer:
     """A machine with the margins of words it has met, in bounded memory."""
 
-    def __init__(self, machine: Machine, limit: int = 800_000):
+    def __init__(self, machine: Machine, limit: int = 600_000):
         self.machine, self.limit, self.known = machine, limit, {}
 
     def features(self, texts: list[str]) -> np.ndarray:
@@ -226,9 +226,6 @@ def _spread(candidates: list[str], like: float = 0.75) -> list[str]:
     return chosen
 
 
-_scorers: dict[int, Scorer] = {}
-
-
 def score(docs: DataFrame, machine: Machine | None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Per document: id, ``score`` in 0..1 and ``predicted`` (1 from 0.5 on)."""
     sent = docs.sparkSession.sparkContext.broadcast(machine)  # of LANDMARKS words and their tables
@@ -244,11 +241,7 @@ def score(docs: DataFrame, machine: Machine | None, id_col: str = "doc_id", text
 
 def _scorer(machine: Machine) -> Scorer:
     """One scorer a Python worker and machine."""
-    key = id(machine)
-    if key not in _scorers:
-        _scorers.clear()
-        _scorers[key] = Scorer(machine)
-    return _scorers[key]
+    return worker_state(("scorer", id(machine)), lambda: Scorer(machine))
 
 
 def clean(docs: DataFrame, machine: Machine | None, text_col: str = "text") -> DataFrame:

@@ -30,7 +30,7 @@ import numpy as np
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import BoundedCache, broadcast_file, documents, map_texts, relax_gc
+from .common import BoundedCache, broadcast_file, documents, map_texts, worker_state
 
 #: Ids that are decoded at a time.
 DECODE_PART = 1 << 14
@@ -44,7 +44,7 @@ def parse_ranks(data: bytes) -> dict[bytes, int]:
 class Transducer:
     """Encodes pieces of bytes to ids of the given ranks, left to right."""
 
-    def __init__(self, ranks: dict[bytes, int], arcs: int = 700_000):
+    def __init__(self, ranks: dict[bytes, int], arcs: int = 250_000):
         self.ranks, self.limit = ranks, arcs
         self.step: dict[int, int] = {}
         self.token_at = [-1]
@@ -74,7 +74,7 @@ class Transducer:
         key = (left + 1) << 24 | right
         known = self.fits.get(key)
         if known is None:
-            if len(self.fits) >= 2_000_000:
+            if len(self.fits) >= 1_000_000:
                 self.fits.clear()
             known = self.fits[key] = self._whole(right) and (left < 0 or self._apart(left, right))
         return known
@@ -236,17 +236,9 @@ class Codec:
         return "".join([*parts, stream.close()])
 
 
-_codecs: dict[int, Codec] = {}
-
-
 def codec(data, pattern: str) -> Codec:
     """One codec a Python worker."""
-    key = hash((data.value, pattern))
-    if key not in _codecs:
-        _codecs.clear()
-        relax_gc()
-        _codecs[key] = Codec(data.value, pattern)
-    return _codecs[key]
+    return worker_state(("codec", hash((data.value, pattern))), lambda: Codec(data.value, pattern))
 
 
 def encode(docs: DataFrame, ranks: str, pattern: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
