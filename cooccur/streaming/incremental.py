@@ -18,6 +18,11 @@ def read_stream(spark: SparkSession, folder: str, schema: str, files_a_batch: in
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_a_batch).parquet(folder)
 
 
+def _timed(stream: DataFrame) -> DataFrame:
+    """Watermarks need a timestamp with a zone; one without is read in the session's."""
+    return stream.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
 def cells(stream: DataFrame, spec: NeighbourSpec) -> DataFrame:
     """Incremental cells of a stream of documents; state is one row a cell."""
     return pairs.count(token_table(stream), spec)
@@ -26,15 +31,15 @@ def cells(stream: DataFrame, spec: NeighbourSpec) -> DataFrame:
 def windowed(stream: DataFrame, size: str, slide: str | None = None, late: str = "1 hour", by: str = "event_type") -> DataFrame:
     """Counts in tumbling or sliding windows; rows later than the watermark are dropped, and counted in the query's progress."""
     span = F.window("ts", size, slide) if slide else F.window("ts", size)
-    return stream.withWatermark("ts", late).groupBy(span.alias("span"), by).agg(F.count(F.lit(1)).alias("n"), F.sum("value").alias("value"))
+    return _timed(stream).withWatermark("ts", late).groupBy(span.alias("span"), by).agg(F.count(F.lit(1)).alias("n"), F.sum("value").alias("value"))
 
 
 def sessions(stream: DataFrame, gap: str, late: str = "1 hour", by: str = "user_id") -> DataFrame:
-    return stream.withWatermark("ts", late).groupBy(F.session_window("ts", gap).alias("span"), by).agg(F.count(F.lit(1)).alias("n"))
+    return _timed(stream).withWatermark("ts", late).groupBy(F.session_window("ts", gap).alias("span"), by).agg(F.count(F.lit(1)).alias("n"))
 
 
 def unique(stream: DataFrame, key: str = "event_id", late: str = "1 hour") -> DataFrame:
-    return stream.withWatermark("ts", late).dropDuplicatesWithinWatermark([key])
+    return _timed(stream).withWatermark("ts", late).dropDuplicatesWithinWatermark([key])
 
 
 def transitions(stream: DataFrame) -> DataFrame:
@@ -62,8 +67,8 @@ def enrich(stream: DataFrame, table: DataFrame, stream_key: str, table_key: str)
 
 def join_streams(left: DataFrame, right: DataFrame, key: str, seconds: int, late: str = "1 hour") -> DataFrame:
     """Pairs of two streams of one key whose right time follows within ``seconds``; the bound lets state be dropped."""
-    a = left.withWatermark("ts", late).select(F.col(key).alias("k"), F.col("ts").alias("l_ts"), F.struct(*left.columns).alias("l"))
-    b = right.withWatermark("ts", late).select(F.col(key).alias("r_k"), F.col("ts").alias("r_ts"), F.struct(*right.columns).alias("r"))
+    a = _timed(left).withWatermark("ts", late).select(F.col(key).alias("k"), F.col("ts").alias("l_ts"), F.struct(*left.columns).alias("l"))
+    b = _timed(right).withWatermark("ts", late).select(F.col(key).alias("r_k"), F.col("ts").alias("r_ts"), F.struct(*right.columns).alias("r"))
     return a.join(b, F.expr(f"k = r_k AND r_ts >= l_ts AND r_ts <= l_ts + INTERVAL {int(seconds)} SECONDS")).select("k", "l", "r")
 
 

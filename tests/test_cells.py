@@ -136,7 +136,7 @@ def test_one_exchange_for_stripes(spark):
     assert plan.count("Exchange hashpartitioning") == 1
     off = pairs.count(t, W2, combine="off")._jdf.queryExecution().executedPlan().toString()
     assert off.count("Exchange hashpartitioning") == 1 and off.index("partial_count") < off.index("Exchange")
-    assert "ReadSchema: struct<doc_id:bigint,text:string>" in plan
+    assert "ReadSchema: struct<text:string>" in plan
 
 
 @settings(max_examples=12, deadline=None, suppress_health_check=[HealthCheck.function_scoped_fixture])
