@@ -60,8 +60,12 @@ def spread(df: DataFrame, per_core: int = 2) -> DataFrame:
 
     A table kept in one Parquet row group is read by one task whatever the split
     size.  Tables of at least as many partitions as cores are left alone, so that
-    no large text is shuffled.
+    no large text is shuffled; so are plans with a shuffle of their own, whose
+    partitions aren't known before they run.
     """
     cores = df.sparkSession.sparkContext.defaultParallelism
-    parts = df._jdf.queryExecution().toRdd().getNumPartitions()
+    execution = df._jdf.queryExecution()
+    if "AdaptiveSparkPlan" in execution.executedPlan().toString():
+        return df
+    parts = execution.toRdd().getNumPartitions()
     return df if parts >= cores else df.repartition(cores * per_core)
