@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import gc
 from collections.abc import Callable, Iterator
 
@@ -12,7 +14,9 @@ from pyspark.sql import DataFrame, SparkSession
 from cooccur.sources.tables import load_table, spread
 
 #: Text bytes that a Python worker handles at a time; bounds its memory whatever the batch size.
-CHUNK_BYTES = 8 << 20
+CHUNK_BYTES = 2 << 20
+#: Bytes of an Arrow batch between the JVM and a Python worker; both sides hold a few of them at a time.
+BATCH_BYTES = 8 << 20
 #: Files that are sent to every executor may be no larger.
 MAX_SIDE_FILE = 64 << 20
 
@@ -22,15 +26,28 @@ def relax_gc() -> None:
     gc.set_threshold(500_000, 50, 100)
 
 
+def small_batches(df: DataFrame) -> DataFrame:
+    """The same frame, after bounding the bytes of the session's Arrow batches (a setting that may change at any time)."""
+    df.sparkSession.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", f"{BATCH_BYTES}b")
+    return df
+
+
 _state: dict = {}
 
 
+def drop_state() -> None:
+    """Forget what another operator has left in this Python worker."""
+    worker_state(None, lambda: None)
+
+
 def worker_state(key: object, make: Callable):
     """What an operator keeps in a Python worker between tasks; it replaces what another one has left there."""
-    if _state.get("key") != key:
+    if "key" not in _state or _state["key"] != key:
         _state.clear()
         gc.collect()
         relax_gc()
+        with contextlib.suppress(OSError, AttributeError):  # other C libraries have no such function
+            ctypes.CDLL(None).malloc_trim(0)
         _state.update(value=make(), key=key)
     return _state["value"]
 
@@ -97,7 +114,7 @@ def map_texts(docs: DataFrame, fields: str, kernel: Callable, id_col: str = "doc
                 [batch.column(0), *map(_array, kernel(texts))], names=[id_col, *_names(fields)]
             )
 
-    return spread(docs.select(id_col, text_col)).mapInArrow(run, schema)
+    return spread(small_batches(docs).select(id_col, text_col)).mapInArrow(run, schema)
 
 
 def _array(values):

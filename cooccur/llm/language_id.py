@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 
 from cooccur.plans.scratch import materialize
 
-from .common import documents, map_texts
+from .common import documents, map_texts, small_batches
 
 #: Symbols and longest context; with many languages contexts are a byte shorter, so the table stays bounded.
 SYMBOLS, ORDER, MOST_CELLS = 40, 3, 64_000_000
@@ -146,7 +146,7 @@ def training_sample(docs: DataFrame, key: Column, per_language: int, text_col: s
 
 def train(docs: DataFrame, key: str = "doc_id", per_language: int = PER_LANGUAGE, text_col: str = "text", lang_col: str = "lang") -> CodeLengths | None:
     """Code lengths learned from ``docs``; None if there is no text with a language."""
-    sample = materialize(training_sample(docs, F.col(key), per_language, text_col, lang_col), "ppm-sample")
+    sample = materialize(training_sample(small_batches(docs), F.col(key), per_language, text_col, lang_col), "ppm-sample")
 
     def byte_counts(batches):
         n = np.zeros(256, np.int64)

@@ -136,7 +136,7 @@ def attach(rows: DataFrame, plan: DataFrame, sources: int) -> DataFrame:
     if sources <= BROADCAST_SOURCES:
         return rows.join(F.broadcast(right), _same("source", "plan_source")).drop("plan_source")
     left = rows.withColumn("salt", F.pmod(F.col("h"), F.lit(SALTS)))
-    right = right.withColumn("plan_salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).cast("long"))
+    right = right.withColumn("plan_salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(SALTS - 1).cast("long"))))
     return left.join(right, _same("source", "plan_source") & (F.col("salt") == F.col("plan_salt"))).drop("plan_source", "salt", "plan_salt")
 
 

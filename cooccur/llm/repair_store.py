@@ -11,7 +11,8 @@ File format: Parquet, one row a shard, with columns of little-endian numbers:
 byte each for null), ``lengths`` (ids a document, 32-bit), ``starts`` (first symbol
 a document, 32-bit), ``rules`` (left and right symbol of each nonterminal, 32-bit),
 ``expansions`` (ids of each nonterminal, 32-bit), ``symbols`` (16-bit), ``base``
-(the first nonterminal), ``part`` and ``shard`` (order of the shards).  A document
+(the first nonterminal), ``part`` and ``shard`` (order of the shards), ``ids`` (their number) and ``before`` (ids
+of the part's earlier shards).  A document
 is decoded alone by expanding its run of symbols.
 
 Encoding by the library is kept by word: a text of only common characters is cut
@@ -35,18 +36,18 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pyarrow as pa
 import regex
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from cooccur.plans.scratch import materialize
 
-from .common import broadcast_file, chunks, documents, worker_state
+from .common import broadcast_file, chunks, documents, small_batches, worker_state
 
 #: End of a document; ids of a shard, about; least occurrences of a pair that is replaced; least share of symbols a round
 #: saves; rounds at most; pairs of a round occur at least this fraction as often as its most frequent.
 END, SHARD_IDS, LEAST_COUNT, LEAST_GAIN, MOST_ROUNDS, STEEP = 2, 1_000_000, 48, 0.02, 12, 32
-#: Documents a partition of the ordered write, about; text bytes that are encoded at a time.
-PARTITION_DOCS, ENCODE_BYTES = 8_000, 2 << 20
+#: Documents a partition of the ordered write, about; partitions at most; text bytes that are encoded at a time.
+PARTITION_DOCS, MOST_PARTITIONS, ENCODE_BYTES = 8_000, 20_000, 2 << 20
 _SYMBOLS = 1 << 16
 
 
@@ -86,7 +87,7 @@ class Encoder:
     def _learn(self, tokens: set[str]) -> None:
         """Ids of tokens that white space bounds: letters alone by the bare model, others from their pieces."""
         known = self.words
-        mixed = {t: self.pieces(t) for t in tokens if not t.isalpha()}
+        mixed = {t: (t[:-1], t[-1]) if t[-1] in ".,;:!?" and t[:-1].isalpha() else self.pieces(t) for t in tokens if not t.isalpha()}
         parts = set().union(*mixed.values()) - known.keys()
         plain = [t for t in tokens | parts if t.isalpha()]
         groups = [plain[i : i + 500] for i in range(0, len(plain), 500)]
@@ -212,7 +213,7 @@ def expand(symbols: np.ndarray, rules: np.ndarray, lengths: np.ndarray, base: in
     return flat[np.repeat(start - at, n) + np.arange(int(n.sum()))]
 
 
-def pack(part: int, shard: int, ids: list, encoded: list[bytes], base: int) -> dict:
+def pack(part: int, shard: int, ids: list, encoded: list[bytes], base: int, before: int = 0) -> dict:
     """The row of a shard."""
     end = np.array([END], np.uint16).tobytes()
     seq = np.frombuffer(end.join([*encoded, b""]), np.uint16)
@@ -224,15 +225,15 @@ def pack(part: int, shard: int, ids: list, encoded: list[bytes], base: int) -> d
         "docs": np.array([i or 0 for i in ids], "<i8").tobytes() + bytes(i is None for i in ids),
         "lengths": lengths.tobytes(), "starts": np.concatenate([[0], stops[:-1]]).astype("<u4").tobytes(),
         "rules": rules.astype("<u4").tobytes(), "expansions": np.array([len(e) for e in _expansions(rules, base)], "<u4").tobytes(),
-        "symbols": symbols.astype("<u2").tobytes(), "base": base, "ids": int(lengths.sum()),
+        "symbols": symbols.astype("<u2").tobytes(), "base": base, "ids": int(lengths.sum()), "before": before,
     }
 
 
 _KINDS = {
     "part": pa.int32(), "shard": pa.int32(), "first": pa.int64(), "docs": pa.binary(), "lengths": pa.binary(), "starts": pa.binary(),
-    "rules": pa.binary(), "expansions": pa.binary(), "symbols": pa.binary(), "base": pa.int32(), "ids": pa.int64(),
+    "rules": pa.binary(), "expansions": pa.binary(), "symbols": pa.binary(), "base": pa.int32(), "ids": pa.int64(), "before": pa.int64(),
 }
-_SCHEMA = "part int, shard int, first long, docs binary, lengths binary, starts binary, rules binary, expansions binary, symbols binary, base int, ids long"
+_SCHEMA = "part int, shard int, first long, docs binary, lengths binary, starts binary, rules binary, expansions binary, symbols binary, base int, ids long, before long"
 
 
 class Shard:
@@ -261,16 +262,27 @@ def _encoder(data) -> Encoder:
     return worker_state(("encoder", hash(data.value)), lambda: Encoder(data.value))
 
 
-def in_order(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFrame, str]:
-    """Documents dealt by ranges of id and sorted within; ranges come from the ids alone, so texts are read once."""
+def _place(cuts: list[int], value: Column) -> Column:
+    """How many of the ascending cuts lie below a value, by halving."""
+    table = F.array(*[F.lit(c) for c in cuts]).cast("array<long>")
+
+    def halve(span: Column, _: Column) -> Column:
+        middle = F.shiftright(span["low"] + span["high"], 1)
+        below = F.coalesce((span["low"] < span["high"]) & (F.get(table, middle) < value), F.lit(False))
+        return F.struct(F.when(below, middle + 1).otherwise(span["low"]).alias("low"), F.when(below | (span["low"] >= span["high"]), span["high"]).otherwise(middle).alias("high"))
+
+    start = F.struct(F.lit(0).alias("low"), F.lit(len(cuts)).alias("high"))
+    return F.aggregate(F.sequence(F.lit(0), F.lit(len(cuts).bit_length())), start, halve)["low"]
+
+
+def in_order(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """``(id, text, part)`` dealt by ranges of id and sorted within; ranges come from the ids alone, so texts are read once."""
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    n = docs.select(F.col(id_col)).count()
-    parts = max(1, -(-n // PARTITION_DOCS))
+    parts = min(MOST_PARTITIONS, max(1, -(-docs.select(id_col).count() // PARTITION_DOCS)))
     bounds = rows.agg(F.percentile_approx("id", [i / parts for i in range(1, parts)] or [0.5], 10_000)).first()[0] or []
-    cuts = F.array(*[F.lit(b) for b in sorted(set(bounds))]).cast("array<long>")
-    part = F.coalesce(F.size(F.filter(cuts, lambda b: b < F.col("id"))), F.lit(0)).cast("int")
-    rows = rows.withColumn("part", part)
-    return rows.repartitionById(len(set(bounds)) + 1, F.col("part")).sortWithinPartitions(F.col("id").asc_nulls_first(), F.xxhash64("text"), "text"), "part"
+    cuts = sorted(set(bounds))
+    rows = rows.withColumn("part", F.when(F.col("id").isNull(), 0).otherwise(_place(cuts, F.col("id"))).cast("int"))
+    return rows.repartitionById(len(cuts) + 1, F.col("part")).sortWithinPartitions(F.col("id").asc_nulls_first(), F.xxhash64("text"), "text")
 
 
 def write_shards(docs: DataFrame, vocabulary: str, path: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -281,11 +293,11 @@ def write_shards(docs: DataFrame, vocabulary: str, path: str | None = None, id_c
     data = broadcast_file(docs.sparkSession, vocabulary)
 
     def run(batches) -> Iterator[pa.RecordBatch]:
-        encoder, ids, encoded, held, part, shard = _encoder(data), [], [], 0, None, 0
+        encoder, ids, encoded, held, part, shard, done = _encoder(data), [], [], 0, None, 0, 0
         base = encoder.library.get_vocab_size()
 
         def flush() -> pa.RecordBatch:
-            row = pack(part, shard, ids, encoded, base)
+            row = pack(part, shard, ids, encoded, base, done)
             return pa.RecordBatch.from_arrays([pa.array([row[k]], kind) for k, kind in _KINDS.items()], names=list(_KINDS))
 
         for batch in chunks(batches, limit=ENCODE_BYTES):
@@ -293,7 +305,7 @@ def write_shards(docs: DataFrame, vocabulary: str, path: str | None = None, id_c
             for i, own, p in zip(batch.column(0).to_pylist(), coded, batch.column(2).to_pylist(), strict=True):
                 if ids and (p != part or held >= SHARD_IDS):
                     yield flush()
-                    ids, encoded, held, shard = [], [], 0, shard + 1
+                    ids, encoded, held, shard, done = [], [], 0, shard + 1, done + held if p == part else 0
                 part = p
                 ids.append(i)
                 encoded.append(own)
@@ -301,8 +313,7 @@ def write_shards(docs: DataFrame, vocabulary: str, path: str | None = None, id_c
         if ids:
             yield flush()
 
-    ordered, _ = in_order(docs, id_col, text_col)
-    table = ordered.select("id", "text", "part").mapInArrow(run, _SCHEMA)
+    table = in_order(small_batches(docs), id_col, text_col).select("id", "text", "part").mapInArrow(run, _SCHEMA)
     if path is None:
         return materialize(table, "repair-shards")
     table.write.parquet(path)
@@ -331,17 +342,12 @@ def _decoded(batches) -> Iterator[tuple[dict, list, np.ndarray, np.ndarray]]:
 
 def digest(shards: DataFrame) -> DataFrame:
     """Per document, from the files: ``doc_id, start, n_tokens, ids_crc32``."""
-    parts = shards.groupBy("part").agg(F.sum("ids").alias("ids")).collect()  # one row a partition of the write
-    before, total = {}, 0
+    parts = shards.groupBy("part").agg(F.sum("ids").alias("ids")).collect()  # one row of at most MOST_PARTITIONS
+    offsets, total = {}, 0
     for row in sorted(parts, key=lambda r: r["part"]):
-        before[row["part"]] = total
+        offsets[row["part"]] = total
         total += row["ids"]
-    # shards of a part are few; their sums need only the numbers of ids
-    sizes = {}
-    for row in shards.select("part", "shard", "ids").orderBy("part", "shard").collect():
-        sizes[row["part"], row["shard"]] = before[row["part"]]
-        before[row["part"]] += row["ids"]
-    sent = shards.sparkSession.sparkContext.broadcast(sizes)
+    sent = shards.sparkSession.sparkContext.broadcast(offsets)
 
     def run(batches) -> Iterator[pa.RecordBatch]:
         for row, docs, ids, lengths in _decoded(batches):
@@ -349,7 +355,7 @@ def digest(shards: DataFrame) -> DataFrame:
             starts = stops - lengths
             flat = ids.astype("<u4")
             sums = [zlib.crc32(flat[a:b]) for a, b in zip(starts.tolist(), stops.tolist(), strict=True)]
-            offset = sent.value[row["part"], row["shard"]]
+            offset = sent.value[row["part"]] + row["before"]
             yield pa.RecordBatch.from_arrays(
                 [pa.array(docs, pa.int64()), pa.array(starts + offset), pa.array(lengths), pa.array(sums, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"]
             )

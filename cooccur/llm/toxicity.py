@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 from cooccur.plans.scratch import materialize
 from cooccur.sources.tables import load_table, spread
 
-from .common import chunks, documents, map_texts, worker_state
+from .common import chunks, documents, drop_state, map_texts, small_batches, worker_state
 from .language_id import fold_of
 from .string_kernel import WIDTH, Landmarks, kernel
 
@@ -95,7 +95,7 @@ class Machine:
 class Scorer:
     """A machine with the margins of words it has met, in bounded memory."""
 
-    def __init__(self, machine: Machine, limit: int = 600_000):
+    def __init__(self, machine: Machine, limit: int = 400_000):
         self.machine, self.limit, self.known = machine, limit, {}
 
     def features(self, texts: list[str]) -> np.ndarray:
@@ -177,9 +177,10 @@ def training_sample(docs: DataFrame, labels: DataFrame, per_class: int, id_col:
 
 def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, id_col: str = "doc_id", text_col: str = "text") -> Machine | None:
     """A machine learned from the labelled documents; None without documents of both labels or without any landmark."""
-    sample = materialize(training_sample(docs, labels, per_class, id_col, text_col), "toxicity-sample")
+    sample = materialize(training_sample(small_batches(docs), labels, per_class, id_col, text_col), "toxicity-sample")
 
     def words(batches):
+        drop_state()
         for batch in batches:
             for toxic, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 found = sorted(set().union(words_of(text), *map(words_of, sentences(text))))
@@ -200,6 +201,7 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, id_col
     machine = fit(landmarks, {r["word"]: float(r["bad"]) for r in ranked}, {r["word"]: math.sqrt(r["good"]) for r in clean})
 
     def worst(batches) -> Iterator[pa.RecordBatch]:
+        drop_state()
         scorer = Scorer(machine)
         for batch in batches:
             values = scorer.features([t or "" for t in batch.column(1).to_pylist()])
@@ -256,7 +258,7 @@ def clean(docs: DataFrame, machine: Machine | None, text_col: str = "text") -> D
                 batch = batch.filter(pa.array([v < 0.5 for v in scores]))
             yield batch
 
-    return spread(docs).mapInArrow(run, docs.schema)
+    return spread(small_batches(docs)).mapInArrow(run, docs.schema)
 
 
 def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -44,7 +44,7 @@ def parse_ranks(data: bytes) -> dict[bytes, int]:
 class Transducer:
     """Encodes pieces of bytes to ids of the given ranks, left to right."""
 
-    def __init__(self, ranks: dict[bytes, int], arcs: int = 250_000):
+    def __init__(self, ranks: dict[bytes, int], arcs: int = 150_000):
         self.ranks, self.limit = ranks, arcs
         self.step: dict[int, int] = {}
         self.token_at = [-1]
@@ -74,7 +74,7 @@ class Transducer:
         key = (left + 1) << 24 | right
         known = self.fits.get(key)
         if known is None:
-            if len(self.fits) >= 1_000_000:
+            if len(self.fits) >= 400_000:
                 self.fits.clear()
             known = self.fits[key] = self._whole(right) and (left < 0 or self._apart(left, right))
         return known
@@ -212,7 +212,7 @@ class Utf8Stream:
 class Codec:
     """Texts to ids and back under ranks and a splitting pattern."""
 
-    def __init__(self, data: bytes, pattern: str, cache: int = 600_000):
+    def __init__(self, data: bytes, pattern: str, cache: int = 400_000):
         ranks = parse_ranks(data)
         if max(ranks.values()) >= 1 << 24 or any(bytes([b]) not in ranks for b in range(256)):
             raise ValueError("ranks must hold every byte and stay below 2**24")

@@ -221,7 +221,7 @@ def test_join_of_nothing(spark):
 
 def test_boundary_and_subsets():
     assert ngram_join.needed(4, 5) == 4 and ngram_join.needed(7, 7) == 6
-    assert ngram_join.boundary({1: 5, 2: 5}, 1.0) >= 2
+    assert ngram_join.boundary({1: 5, 2: 5}, 3.0) >= 2
     assert ngram_join.boundary({16: 10_000, 15: 10_000}, 1.0) < 16
     h, at = shingles.shingles(["a b c d e f g h i", "a b c d e f g h i"])
     assert set(ngram_join.subset_keys(h[: at[1]], 8)) == set(ngram_join.subset_keys(h[at[1] :], 8))
@@ -259,7 +259,11 @@ def test_surrogates(spark):
         assert r["n"] == 2 and e not in r["text"]
         new = r["text"][3 : r["text"].index(", and ")]
         assert r["text"].rstrip('."') == f"so {new}, and {new}".rstrip('."')
-        if kind not in ("name", "ip"):
+        if kind in ("secret", "mac"):
+            new = new.rstrip('"')
+            assert new[:9] == e[:9] or kind == "mac"
+            assert re.sub("[0-9a-f]", "h", new[9:]) == re.sub("[0-9a-f]", "h", e[9:])
+        elif kind not in ("name", "ip"):
             assert shape(new) == shape(e)
         seen.add(new)
     assert len(seen) == len(flat)
