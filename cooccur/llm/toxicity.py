@@ -25,6 +25,7 @@ from __future__ import annotations
 import heapq
 import math
 import re
+import uuid
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -86,6 +87,7 @@ class Machine:
 
     def __init__(self, landmarks: Landmarks, weights: np.ndarray, bias: float):
         self.landmarks, self.weights, self.bias = landmarks, weights, bias
+        self.key = uuid.uuid4().hex  # tells machines apart in a worker that outlives them
         self.text_weights, self.text_bias = np.array([1.0] + [0.0] * (WORST + len(STEPS) - 1)), 0.0
 
     def margins(self, words: list[str]) -> np.ndarray:
@@ -243,7 +245,7 @@ def score(docs: DataFrame, machine: Machine | None, id_col: str = "doc_id", text
 
 def _scorer(machine: Machine) -> Scorer:
     """One scorer a Python worker and machine."""
-    return worker_state(("scorer", id(machine)), lambda: Scorer(machine))
+    return worker_state(("scorer", machine.key), lambda: Scorer(machine))
 
 
 def clean(docs: DataFrame, machine: Machine | None, text_col: str = "text") -> DataFrame:
