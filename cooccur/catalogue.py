@@ -317,6 +317,12 @@ query("interval_events", "SELECT l.event_type AS a, r.event_type AS b, count(*)
 query("recent_events", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY CAST(floor(epoch(ts)) AS BIGINT) RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW) AS recent FROM events")(lambda s, d: relational.events_within(load_table(s, d, "events").select("event_id", "user_id", "ts"), "user_id", "ts", 86400).select("event_id", "recent"))
 query("corpus_cube", "SELECT lang, source, count(*) AS docs, CAST(sum(n_chars) AS BIGINT) AS chars, CAST(grouping(lang, source) AS INTEGER) AS level FROM documents GROUP BY CUBE (lang, source)")(lambda s, d: relational.corpus_cube(load_table(s, d, "documents")))
 
+query("page_hosts", "SELECT regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1) AS host, count(*) AS pages FROM pages GROUP BY 1")(lambda s, d: load_table(s, d, "pages").groupBy(F.parse_url("url", F.lit("HOST")).alias("host")).agg(F.count(F.lit(1)).alias("pages")))
+query("event_props", "SELECT event_type, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k, count(*) AS c FROM events GROUP BY ALL")(lambda s, d: load_table(s, d, "events").groupBy("event_type", F.get_json_object("props", "$.k").cast("int").alias("k")).agg(F.count(F.lit(1)).alias("c")))
+query("order_months", "SELECT CAST(year(o_orderdate) AS INTEGER) AS y, CAST(month(o_orderdate) AS INTEGER) AS m, o_orderpriority, count(*) AS c, count(*) FILTER (WHERE o_orderstatus = 'F') AS filled FROM orders GROUP BY ALL")(
+    lambda s, d: load_table(s, d, "orders").groupBy(F.year("o_orderdate").alias("y"), F.month("o_orderdate").alias("m"), "o_orderpriority").agg(F.count(F.lit(1)).alias("c"), F.count_if(F.col("o_orderstatus") == "F").alias("filled"))
+)
+
 # experiments
 query(
     "corpus_sweep",

@@ -97,6 +97,26 @@ def sketch_counts(tokens: DataFrame, words: list[str], eps: float = 0.0005, conf
     return {w: sketch.estimateCount(w) for w in words}
 
 
+def row_quantiles(cells: DataFrame, shares: tuple[float, ...] = (0.5, 0.9, 0.99)) -> DataFrame:
+    """Approximate quantiles of the entries of a row, and the word of the longest."""
+    rows = cells.groupBy("w").agg(F.count(F.lit(1)).alias("n"))
+    return rows.agg(F.percentile_approx("n", list(shares), 10_000).alias("quantiles"), F.max_by("w", "n").alias("longest"), F.stddev("n").alias("stddev"))
+
+
+def code_lines(*functions: Callable) -> dict[str, int]:
+    """Lines of code of each method, blank lines and the docstring left out: reported, not judged."""
+    import ast
+    import inspect
+    import textwrap
+
+    out = {}
+    for fn in functions:
+        node = ast.parse(textwrap.dedent(inspect.getsource(fn))).body[0]
+        body = node.body[1:] if ast.get_docstring(node) else node.body
+        out[fn.__name__] = len({x.lineno for part in body for x in ast.walk(part) if hasattr(x, "lineno")}) + 1
+    return out
+
+
 def timed(make: Callable[[], DataFrame], runs: int = 3) -> float:
     """Median seconds of writing a query's rows to the no-op sink."""
     seconds = []

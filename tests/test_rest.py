@@ -87,6 +87,8 @@ def test_measures(spark):
     assert records == 4 and size > 0
     assert measures.sketch_counts(t, ["a", "b"]) == {"a": 2, "b": 2}
     assert measures.timed(lambda: t, 1) > 0
+    assert all(0 < n < 50 for n in measures.code_lines(pairs.count, stripes.count, stripes.merge).values())
+    assert measures.row_quantiles(pairs.count(t, W2)).first()["quantiles"] == [1, 1, 1]
 
 
 def test_known_counts_of_the_corpus(spark):
