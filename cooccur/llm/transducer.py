@@ -32,6 +32,8 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .common import BoundedCache, broadcast_file, documents, map_texts, worker_state
 
+#: Pieces, arcs and tested pairs that a worker keeps, at most.
+PIECES, ARCS, FITS = 400_000, 150_000, 400_000
 #: Ids that are decoded at a time.
 DECODE_PART = 1 << 14
 
@@ -44,8 +46,8 @@ def parse_ranks(data: bytes) -> dict[bytes, int]:
 class Transducer:
     """Encodes pieces of bytes to ids of the given ranks, left to right."""
 
-    def __init__(self, ranks: dict[bytes, int], arcs: int = 150_000):
-        self.ranks, self.limit = ranks, arcs
+    def __init__(self, ranks: dict[bytes, int], room: int = 1):
+        self.ranks, self.limit, self.most_fits = ranks, ARCS * room, FITS * room
         self.step: dict[int, int] = {}
         self.token_at = [-1]
         for token, rank in ranks.items():
@@ -74,7 +76,7 @@ class Transducer:
         key = (left + 1) << 24 | right
         known = self.fits.get(key)
         if known is None:
-            if len(self.fits) >= 400_000:
+            if len(self.fits) >= self.most_fits:
                 self.fits.clear()
             known = self.fits[key] = self._whole(right) and (left < 0 or self._apart(left, right))
         return known
@@ -212,16 +214,16 @@ class Utf8Stream:
 class Codec:
     """Texts to ids and back under ranks and a splitting pattern."""
 
-    def __init__(self, data: bytes, pattern: str, cache: int = 400_000):
+    def __init__(self, data: bytes, pattern: str, room: int = 1):
         ranks = parse_ranks(data)
         if max(ranks.values()) >= 1 << 24 or any(bytes([b]) not in ranks for b in range(256)):
             raise ValueError("ranks must hold every byte and stay below 2**24")
-        transducer = Transducer(ranks)
+        transducer = Transducer(ranks, room)
         self.table = [b""] * (max(ranks.values()) + 1)
         for token, rank in ranks.items():
             self.table[rank] = token
         self.findall = regex.compile(pattern).findall
-        self.pieces = BoundedCache(lambda p: np.array(transducer.encode(p.encode()), "<u4").tobytes(), cache)
+        self.pieces = BoundedCache(lambda p: np.array(transducer.encode(p.encode()), "<u4").tobytes(), PIECES * room)
 
     def encode(self, text: str) -> bytes:
         """Ids as little-endian unsigned 32-bit integers."""
@@ -236,9 +238,9 @@ class Codec:
         return "".join([*parts, stream.close()])
 
 
-def codec(data, pattern: str) -> Codec:
+def codec(data, pattern: str, room: int = 1) -> Codec:
     """One codec a Python worker."""
-    return worker_state(("codec", hash((data.value, pattern))), lambda: Codec(data.value, pattern))
+    return worker_state(("codec", hash((data.value, pattern)), room), lambda: Codec(data.value, pattern, room))
 
 
 def encode(docs: DataFrame, ranks: str, pattern: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -267,12 +269,15 @@ def decode(encoded: DataFrame, ranks: str, pattern: str, id_col: str = "doc_id")
     return encoded.select(id_col, "ids").mapInArrow(run, f"`{id_col}` {kind}, text string")
 
 
-def round_trip(docs: DataFrame, ranks: str, pattern: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Per document: ``n_tokens`` and SHA-256 of the ids and of the bytes decoded from them, in one pass."""
+def round_trip(docs: DataFrame, ranks: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", room: int = 1) -> DataFrame:
+    """Per document: ``n_tokens`` and SHA-256 of the ids and of the bytes decoded from them, in one pass.
+
+    ``room`` multiplies the bounds of a worker's tables: more memory, less work done again, the same result.
+    """
     data = broadcast_file(docs.sparkSession, ranks)
 
     def kernel(texts: list[str]) -> list:
-        own, rows = codec(data, pattern), []
+        own, rows = codec(data, pattern, room), []
         for text in texts:
             ids = own.encode(text)
             back = own.decode(ids).encode()
@@ -286,7 +291,7 @@ def op7_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     from cooccur import _tokenizer_assets
 
     ranks = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
-    return round_trip(documents(spark, sf_dir), ranks, _tokenizer_assets.PATTERN)
+    return round_trip(documents(spark, sf_dir), ranks, _tokenizer_assets.PATTERN, room=2)
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {"op7_bpe_codec": op7_bpe_codec}
