@@ -291,7 +291,7 @@ def op7_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     from cooccur import _tokenizer_assets
 
     ranks = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
-    return round_trip(documents(spark, sf_dir), ranks, _tokenizer_assets.PATTERN, room=2)
+    return round_trip(documents(spark, sf_dir), ranks, _tokenizer_assets.PATTERN, room=4)
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {"op7_bpe_codec": op7_bpe_codec}
