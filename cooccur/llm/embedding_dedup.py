@@ -7,9 +7,9 @@ where the graph is built, the others' in a second stage over pairs of shards.
 What a search finds is verified by cosine in double precision, found links are
 joined to groups within the pair of shards, and all pairs of a group are then
 verified, so a vector's number of links is symmetric and doesn't end at the beam.
-After each search an audit compares some vectors with all of the shard; while it
-finds fewer than ``RECALL`` of the true links, the beam is doubled and the search
-repeated, at last over the whole shard.  Components join the groups.
+After the search an audit compares every vector with all of the shard, ``AUDIT``
+at a time, and joins the groups of each link that the search missed, so no link is
+lost to the beam or to the graph.  Components join the groups.
 
 Only per-vector counts and spanning links leave a task, never all pairs.
 
@@ -35,8 +35,8 @@ from cooccur.sources.tables import load_table
 from .components import components, forest
 from .hnsw import Graph
 
-#: Least cosine of a link; vectors and bytes of a shard, at most; first beam; audited vectors; share of true links to find.
-COSINE, SHARD, SHARD_BYTES, BEAM, AUDIT, RECALL = 0.93, 8192, 32 << 20, 32, 256, 0.999
+#: Least cosine of a link; vectors and bytes of a shard, at most; beam; vectors audited at a time.
+COSINE, SHARD, SHARD_BYTES, BEAM, AUDIT = 0.93, 8192, 32 << 20, 32, 256
 _SHARDS = "dim int, shard int, n int, ids binary, copies binary, vectors binary, graph binary, counts binary, roots binary"
 
 
@@ -53,34 +53,38 @@ def _verified(x: np.ndarray, y: np.ndarray, i: np.ndarray, j: np.ndarray, least:
     return out
 
 
+def _grouped(a: np.ndarray, b: np.ndarray, size: int) -> np.ndarray:
+    """For each of ``size`` vertices the root of its group; its own number if it has no link."""
+    vertex, root = forest(a, b)
+    group = np.arange(size)
+    group[vertex] = root
+    return group
+
+
 def search_links(queries: np.ndarray, graph: Graph, target: np.ndarray, least: float, same: bool, beam: int = BEAM) -> tuple[np.ndarray, np.ndarray]:
     """Groups of linked vectors by search: for each query and each target the number of its group, -1 for none.
 
-    With ``same`` the queries are the targets.  The beam widens until the audit passes.
+    With ``same`` the queries are the targets.  The audit sees every query.
     """
     n, m = len(queries), len(target)
-    sample = np.unique(np.linspace(0, n - 1, min(n, AUDIT)).astype(int))
-    true = queries[sample] @ target.T >= least
-    if same:
-        true[np.arange(len(sample)), sample] = False
-    while True:
-        ids, sims = graph.search(queries, beam)
-        i, at = np.nonzero((ids >= 0) & (sims >= least - 1e-3))
-        j = ids[i, at]
-        ok = _verified(queries, target, i, j, least)
-        i, j = i[ok], j[ok]
-        a, b = i, j if same else j + n
-        vertex, root = forest(a, b)
-        group = np.arange(n if same else n + m)
-        group[vertex] = root
-        size = np.bincount(group, minlength=len(group))
-        group = np.where(size[group] > 1, group, -1)
-        left, right = group[:n], group if same else group[n:]
-        found = (left[sample][:, None] == right[None, :]) & (right >= 0)[None, :]
-        hits, wanted = int((true & found).sum()), int(true.sum())
-        if hits >= RECALL * wanted or beam >= m:
-            return left, right
-        beam *= 2
+    size, shift = (n, 0) if same else (n + m, n)
+    ids, sims = graph.search(queries, beam)
+    i, at = np.nonzero((ids >= 0) & (sims >= least - 1e-3))
+    j = ids[i, at]
+    ok = _verified(queries, target, i, j, least)
+    a, b = [i[ok]], [j[ok] + shift]
+    group = _grouped(a[0], b[0], size)
+    for s in range(0, n, AUDIT):
+        rows, cols = np.nonzero((queries[s : s + AUDIT] @ target.T >= least) & (group[s : min(s + AUDIT, n), None] != group[None, shift : shift + m]))
+        if len(rows):
+            vertex, root = forest(rows + s, cols + shift)
+            a.append(vertex)
+            b.append(root)
+    if len(a) > 1:
+        group = _grouped(np.concatenate(a), np.concatenate(b), size)
+    members = np.bincount(group, minlength=size)
+    group = np.where(members[group] > 1, group, -1)
+    return group[:n], group if same else group[n:]
 
 
 def count_links(x: np.ndarray, y: np.ndarray, left: np.ndarray, right: np.ndarray, weight: np.ndarray, least: float) -> np.ndarray:

@@ -115,6 +115,29 @@ def test_embeddings(spark, shard):
     assert embedding_dedup.near_duplicates(df.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("same", [True, False])
+def test_audit_finds_what_the_search_misses(same):
+    draw = np.random.default_rng(5)
+    dense = draw.normal(size=32) + 0.02 * draw.normal(size=(600, 32))
+    rare = draw.normal(size=(200, 32))
+    x = embedding_dedup.unit(np.vstack([dense, rare, rare + 0.01 * draw.normal(size=rare.shape)]))
+
+    class Blind:
+        """Finds the links of the dense group only."""
+
+        def search(self, q, beam):
+            ids = np.full((len(q), 600), -1)
+            ids[:600] = np.arange(600)
+            return ids, np.where(ids >= 0, 1.0, -3.0)
+
+    left, right = embedding_dedup.search_links(x, Blind(), x, embedding_dedup.COSINE, same)
+    true = x @ x.T >= embedding_dedup.COSINE
+    if same:
+        np.fill_diagonal(true, False)
+    assert true[600:].any(axis=1).all()
+    assert (left[:, None] == right[None, :])[true].all() and (left >= 0).all()
+
+
 def test_components(spark):
     draw = random.Random(9)
     links = [(draw.randrange(300), draw.randrange(300)) for _ in range(180)] + [(i, i + 1) for i in range(400, 460)] + [(500, 500 + i) for i in range(1, 90)]
