@@ -5,9 +5,10 @@ hold as a subsequence, ``DECAY`` to the power of the letters that the two
 occurrences span.  Gaps and inserted letters lower it but don't end it.  Values
 are normalised, so a word has 1 with itself.
 
-Two words whose subsequences with at most one gap letter between neighbours share
-fewer than ``COMMON`` triples have the value 0 by definition; that keeps the
-kernel sparse and lets almost all words be settled by table lookups.
+Two words whose subsequences with at most ``GAP`` letters between neighbours share
+fewer than ``COMMON`` triples, or fewer than one of them has, have the value 0 by
+definition; that keeps the kernel sparse and lets almost all words be settled by
+table lookups.  Words of fewer than ``LENGTH`` letters have no subsequence.
 """
 
 from __future__ import annotations
@@ -16,17 +17,17 @@ import unicodedata
 
 import numpy as np
 
-#: Letters of a subsequence, weight of each spanned letter, and close triples that two words must share.
-LENGTH, DECAY, COMMON = 3, 0.6, 2
+#: Letters of a subsequence, weight of each spanned letter, close triples that two words must share, and their gaps at most.
+LENGTH, DECAY, COMMON, GAP = 3, 0.6, 2, 2
 #: Words are read in windows of this many letters, half of it apart.
 WIDTH = 16
-_CODES = 32
+_CODES = 64
 
 
 def letter_code(letter: str) -> int:
-    """1..26 for Latin letters without their marks, 27..31 for any other."""
+    """1..26 for Latin letters without their marks, 27..63 for any other: apart within 37 letters in a row, as in most alphabets."""
     base = unicodedata.normalize("NFD", letter)[0]
-    return ord(base) - 96 if "a" <= base <= "z" else 27 + ord(base) % 5
+    return ord(base) - 96 if "a" <= base <= "z" else 27 + ord(base) % 37
 
 
 class LetterCodes(dict):
@@ -50,10 +51,10 @@ def matrix(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
 
 def triples(codes: np.ndarray) -> np.ndarray:
     """Numbers of the close triples of each word, 0 where a position has none."""
-    w = np.pad(codes, ((0, 0), (0, 4)))
+    w = np.pad(codes, ((0, 0), (0, 2 * GAP + 2)))
     n = codes.shape[1]
     parts = []
-    for i, j in ((1, 2), (1, 3), (2, 3), (2, 4)):
+    for i, j in ((i, j) for i in range(1, GAP + 2) for j in range(i + 1, i + GAP + 2)):
         a, b, c = w[:, :n], w[:, i : n + i], w[:, j : n + j]
         parts.append(np.where(c > 0, (a * _CODES + b) * _CODES + c, 0))
     return np.concatenate(parts, axis=1)
@@ -89,8 +90,11 @@ class Landmarks:
         self.own = kernel(self.codes, self.codes)
         n = -(-len(words) // 64)
         self.masks = np.zeros((_CODES**3, n), np.uint64)
+        self.short = np.zeros(n, np.uint64)  # landmarks with fewer triples than COMMON
         for i, row in enumerate(triples(self.codes)):
             self.masks[row[row > 0], i // 64] |= np.uint64(1 << (i % 64))
+            if len(np.unique(row[row > 0])) < COMMON:
+                self.short[i // 64] |= np.uint64(1 << (i % 64))
         self.masks[0] = 0
 
     def values(self, words: list[str]) -> np.ndarray:
@@ -104,12 +108,15 @@ class Landmarks:
         out = np.zeros((len(words), len(self.words)))
         if not pieces:
             return out
-        marks = self.masks[triples(codes)]
+        close = triples(codes)
+        marks = self.masks[close]
         once = np.zeros(marks[:, 0].shape, np.uint64)
         twice = once.copy()
         for k in range(marks.shape[1]):
             twice |= once & marks[:, k]
             once |= marks[:, k]
+        few = (close > 0).sum(axis=1) < COMMON
+        twice |= once & np.where(few[:, None], ~np.uint64(0), self.short)
         bits = np.unpackbits(twice.view(np.uint8), axis=1, bitorder="little")[:, : len(self.words)]
         rows, cols = np.nonzero(bits)
         if len(rows):

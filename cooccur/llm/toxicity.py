@@ -43,7 +43,7 @@ from .string_kernel import WIDTH, Landmarks, kernel
 #: Training documents of a label, about; landmarks; positive and negative words of the training, at most.
 PER_CLASS, LANDMARKS, POSITIVES, NEGATIVES = 3000, 128, 2000, 20_000
 #: Letters of a landmark, at least; worst words whose margins decide on a text.
-LEAST_LETTERS, WORST = 4, 4
+LEAST_LETTERS, WORST = 3, 4
 #: A text's words are counted above each of these margins.
 STEPS = (0.0, 0.3, 0.5, 0.7, 0.8)
 #: A landmark occurs in this many toxic training documents at least and is this many times as frequent there.

@@ -191,6 +191,16 @@ def test_kernel_against_enumeration():
     assert np.allclose(got, [slow(a, b) for a, b in words])
 
 
+def test_kernel_of_short_words_gaps_and_scripts():
+    marks = string_kernel.Landmarks(["ass", "scum", "дурак"])
+    got = marks.values(["ass", "asses", "scxxum", "дурак", "китов", "ab", ""])
+    assert np.isclose(got[0, 0], 1) and got[1, 0] > 0 and got[2, 1] > 0 and np.isclose(got[3, 2], 1)
+    assert not got[4:].any()
+    alphabet = [chr(c) for c in range(0x430, 0x450) if chr(c) != "й"]
+    assert len(set(map(string_kernel.letter_code, alphabet))) == len(alphabet)
+    assert toxicity.LEAST_LETTERS == string_kernel.LENGTH
+
+
 def test_toxicity(spark):
     draw = random.Random(2)
     plain = ["table river stone window garden paper music letter".split()[draw.randrange(8)] + draw.choice("aeiou") for _ in range(60)]
