@@ -61,6 +61,15 @@ def test_association(spark):
     assert all(r["llr"] > -1e-9 for r in assoc.log_likelihood(cells).collect())
 
 
+def test_cosine_over_wide_columns(spark):
+    rows = [(f"w{i}", "all", 1 + i % 3) for i in range(1100)] + [("w0", "x", 2), ("w1", "x", 5), ("w2", "x", 1)]
+    near, wide = assoc.cosine_topk(spark.createDataFrame(rows, "w string, u string, c long").where("w in ('w0', 'w1', 'w2') or c = 1"), 2, block=50)
+    few, _ = assoc.cosine_topk(spark.createDataFrame(rows, "w string, u string, c long"), 1)
+    got = {(r["w"], r["v"]): r["cosine"] for r in near.where("w in ('w0', 'w1', 'w2')").collect()}
+    assert wide.count() == 0 and got["w0", "w1"] == pytest.approx(12 / math.sqrt(5 * 29))
+    assert few.count() == 1100
+
+
 def test_vocabulary(spark, tmp_path):
     t = frame(spark, [list("abca"), list("bb"), []])
     v = vocab.build(t)
