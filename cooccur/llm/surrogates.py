@@ -17,9 +17,10 @@ domain, so addresses of one domain stay together.
 Names take surrogates from lists by script and, for first names, the gender that
 the title gives; first and last names map apart, so ``Mr. A. Smith`` and ``Mr.
 Smith`` still agree.  A list name is given to one real name only: collisions are
-found by slot, the loser tries its next slot, and a name without one is permuted
-by letters, again if that gives a list name.  The table has at most as many rows
-as the lists.
+found by slot, the loser tries its next slot, and a name without one is permuted,
+vowels among vowels and consonants among consonants, and takes an ending of its
+list that no list name has, so it keeps script and gender.  The table has at most
+as many rows as the lists.
 
 Defined cases: a null text stays null with 0 entities; an empty text stays empty;
 texts of any length are read whole; a text without entities is unchanged; repeated
@@ -53,6 +54,9 @@ NAMES = {
     "cyrillic f": "Алла Вера Галина Дарья Елена Зоя Ирина Кира Мария Нина Ольга Софья".split(),
     "cyrillic last": "Белов Волков Громов Дубов Зимин Козлов Лебедев Морозов Орлов Павлов Соколов Титов".split(),
 }
+# Ending by list of a name beyond the list; letters that stand for one another in it.
+ENDINGS = {"latin m": "ius", "latin f": "ella", "latin last": "sen", "cyrillic m": "мир", "cyrillic f": "мила", "cyrillic last": "енко"}
+SOUNDS = ("aeiouy", "bcdfghjklmnpqrstvwxz", "AEIOUY", "BCDFGHJKLMNPQRSTVWXZ", "аеиоуыэюя", "бвгджзйклмнпрстфхцчшщъь", "АЕИОУЫЭЮЯ", "БВГДЖЗЙКЛМНПРСТФХЦЧШЩЪЬ")
 # First and last code point of runs of letters and digits that are permuted within themselves.
 RUNS = (
     (0x30, 0x39), (0x41, 0x5A), (0x61, 0x7A), (0xC0, 0xD6), (0xD8, 0xDE), (0xDF, 0xF6), (0xF8, 0xFF),
@@ -94,8 +98,8 @@ def _unit(low: Column, size: Column, place: Column) -> Column:
     return F.struct(low.cast("int").alias("low"), size.cast("int").alias("size"), place.cast("int").alias("place"))
 
 
-def _units(text: Column, hexadecimal: Column) -> Column:
-    """Characters as (first code point of the run, its size, place in it); run -1 is hexadecimal digits, size 1 is fixed."""
+def _units(text: Column, hexadecimal: Column, sounds: bool = False) -> Column:
+    """Characters as (first code point of the run, its size, place in it); run -1 is hexadecimal digits, those below are ``SOUNDS``, size 1 is fixed."""
     lit = F.lit
 
     def one(c: Column) -> Column:
@@ -103,6 +107,9 @@ def _units(text: Column, hexadecimal: Column) -> Column:
         unit = _unit(code, lit(1), lit(0))
         for low, high in reversed(RUNS):
             unit = F.when(code.between(low, high), _unit(lit(low), lit(high - low + 1), code - low)).otherwise(unit)
+        for k, letters in enumerate(SOUNDS if sounds else ()):
+            place = F.instr(lit(letters), c) - 1
+            unit = F.when(place >= 0, _unit(lit(-2 - k), lit(len(letters)), place)).otherwise(unit)
         place = F.instr(lit("0123456789abcdef"), c) - 1
         return F.when(hexadecimal & (place >= 0), _unit(lit(-1), lit(16), place)).otherwise(unit)
 
@@ -123,20 +130,23 @@ def _shuffle(units: Column, key: Column, tweak: Column) -> Column:
     return F.aggregate(F.sequence(F.lit(0), F.lit(ROUNDS - 1)), units, one_round)
 
 
-def _text(units: Column) -> Column:
+def _text(units: Column, sounds: bool = False) -> Column:
     def one(u: Column) -> Column:
         code = F.unhex(F.lpad(F.hex((u["low"] + u["place"]).cast("long")), 8, "0"))
-        return F.when(u["low"] < 0, F.lit("0123456789abcdef").substr(u["place"] + 1, F.lit(1))).otherwise(F.decode(code, "UTF-32"))
+        out = F.decode(code, "UTF-32")
+        for k, letters in enumerate(("0123456789abcdef", *(SOUNDS if sounds else ()))):
+            out = F.when(u["low"] == -1 - k, F.lit(letters).substr(u["place"] + 1, F.lit(1))).otherwise(out)
+        return out
 
     return F.array_join(F.transform(units, one), "")
 
 
-def permuted(text: Column, key: Column, tweak: Column, keep: Column | None = None, hexadecimal: Column | None = None) -> Column:
+def permuted(text: Column, key: Column, tweak: Column, keep: Column | None = None, hexadecimal: Column | None = None, sounds: bool = False) -> Column:
     """A text of the same form; its first ``keep`` characters stay."""
-    units = _units(text, F.lit(False) if hexadecimal is None else hexadecimal)
+    units = _units(text, F.lit(False) if hexadecimal is None else hexadecimal, sounds)
     if keep is not None:
         units = F.transform(units, lambda u, i: F.when(i < keep, _unit(u["low"] + u["place"], F.lit(1), F.lit(0))).otherwise(u))
-    return _text(_shuffle(units, key, tweak))
+    return _text(_shuffle(units, key, tweak), sounds)
 
 
 def _is_hex(text: Column) -> Column:
@@ -183,12 +193,15 @@ def _name_parts(entity: Column) -> Column:
 
 
 def _name(entity: Column, key: Column, table: Column) -> Column:
-    listed = F.array(*[F.lit(n) for group in NAMES.values() for n in group])
+    endings = F.create_map(*[F.lit(x) for pair in ENDINGS.items() for x in pair])
 
     def one(part: Column) -> Column:
         known = F.element_at(table, F.concat_ws(":", part["list"], part["word"]))
-        once = permuted(part["word"], key, F.lit("name"))
-        return F.coalesce(known, F.when(F.array_contains(listed, once), permuted(once, key, F.lit("name"))).otherwise(once))
+        word, ending = part["word"], F.element_at(endings, part["list"])
+        ending = F.when(F.upper(word) == word, F.upper(ending)).otherwise(ending)
+        # a name in another script has no list of its own and takes no ending
+        ending = F.when(word.rlike(r"^[\p{IsLatin}\p{IsCyrillic}]"), ending).otherwise("")
+        return F.coalesce(known, F.concat(permuted(word, key, F.lit("name"), sounds=True), ending))
 
     title = F.regexp_extract(entity, rf"^({_TITLE}\.?\s{{1,3}})", 1)
     joints = F.regexp_extract_all(F.regexp_replace(entity, rf"^{_TITLE}\.?\s{{1,3}}", ""), F.lit("[ \\-]"), 0)

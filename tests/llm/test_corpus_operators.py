@@ -339,6 +339,19 @@ def test_names_beyond_the_list(spark):
     assert len({r["text"] for r in out}) == 60
 
 
+def test_names_beyond_the_list_keep_script_and_gender(spark):
+    for name, ending in surrogates.ENDINGS.items():
+        assert not any(n.endswith(ending) for n in surrogates.NAMES[name])
+    stems = [a + b for a in ("ab", "el", "or", "mi") for b in ("ran", "sto", "vek", "dul", "pim", "gor")]
+    real = [("Mr.", "latin m", s.title()) for s in stems] + [("Mrs.", "latin f", s.title()) for s in stems]
+    real += [("г-жа", "cyrillic f", "Ба" + a + b) for a in "влмнр" for b in "аеио"]
+    df = spark.createDataFrame([(i, f"{t} {n} Smith") for i, (t, _, n) in enumerate(real)], "doc_id long, text string")
+    out = [r["text"] for r in surrogates.replace(df).orderBy("doc_id").collect()]
+    firsts = [t.split()[1] for t in out]
+    assert all(n in surrogates.NAMES[name] or n.endswith(surrogates.ENDINGS[name]) for n, (_, name, _) in zip(firsts, real, strict=True))
+    assert len(set(out)) == len(real) and surrogates.collisions(df).count() == 0
+
+
 def test_same_length_permutation_is_one_to_one(spark):
     df = spark.range(1000).select(F.lpad(F.col("id").cast("string"), 3, "0").alias("d"))
     assert df.select(surrogates.permuted(F.col("d"), F.lit("k"), F.lit("t")).alias("p")).distinct().count() == 1000
