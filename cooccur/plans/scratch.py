@@ -36,7 +36,15 @@ def materialize(df: DataFrame, tag: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{scratch_root(spark)}/{tag}-{uuid.uuid4().hex[:12]}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    table = spark.read.schema(df.schema).parquet(path)
+    table.scratch_path = path
+    return table
+
+
+def discard(*tables: DataFrame) -> None:
+    """Delete tables that ``materialize`` returned; nothing may be read from them, or planned on them, afterwards."""
+    for table in tables:
+        _remove(table.sparkSession, table.scratch_path)
 
 
 def _remove(spark: SparkSession, path: str) -> None:
