@@ -1,11 +1,12 @@
 """Connected components of links between 64-bit vertices, by contraction of whole graphs.
 
-Each round every vertex points to its smallest neighbour if that is smaller, the
+Tasks first replace their links by spanning ones.  While more are left than a task
+may hold, every vertex points to its smallest neighbour if that is smaller, the
 pointers are shortened until they reach roots, and links between roots form the
-next, smaller graph.  Tables of a round are written to the scratch folder, so a
-lost executor costs a stage and plans stay short.  Aggregates combine before the
-shuffle, and joins are between stored tables, which lets the planner split a
-vertex with very many links.
+next, smaller graph; the rest is one task's work.  Tables of a round are written to
+the scratch folder, so a lost executor costs a stage and plans stay short.
+Aggregates combine before the shuffle, and joins are between stored tables, which
+lets the planner split a vertex with very many links.
 """
 
 from __future__ import annotations
@@ -15,9 +16,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from cooccur.plans.scratch import materialize
+from cooccur.plans.scratch import discard, materialize
 
-#: Links a task merges at a time before they are shuffled.
+#: Links that a task merges at a time before they are shuffled; as many end in one task.
 LOCAL = 1_000_000
 
 
@@ -62,23 +63,27 @@ def components(links: DataFrame) -> DataFrame:
     links = links.where(F.col("a") != F.col("b")).select("a", "b").mapInArrow(_local, "a long, b long")
     links = materialize(links, "cc-links")
     known: DataFrame | None = None
-    while links.limit(1).count():
+    while links.count() > LOCAL:
         both = links.select(F.col("a").alias("v"), F.col("b").alias("u")).union(links.select("b", "a"))
         step = materialize(both.groupBy("v").agg(F.min("u").alias("u")).select("v", F.least("v", "u").alias("root")), "cc-step")
         step = _shorten(step)
-        if known is None:
-            known = step
-        else:
-            to = step.select(F.col("v").alias("root"), F.col("root").alias("next"))
-            known = materialize(known.join(to, "root", "left").select("v", F.coalesce("next", "root").alias("root")), "cc-known")
+        known = step if known is None else _moved(known, step)
         ends = links
         for end in ("a", "b"):
             ends = ends.join(step.select(F.col("v").alias(end), F.col("root").alias(f"{end}_root")), end)
         ends = ends.where("a_root <> b_root").select(F.least("a_root", "b_root").alias("a"), F.greatest("a_root", "b_root").alias("b"))
-        links = materialize(ends.distinct(), "cc-links")
-    if known is None:
-        known = links.select(F.col("a").alias("v"), F.col("b").alias("root"))
-    return known
+        closed, links = links, materialize(ends.distinct().mapInArrow(_local, "a long, b long"), "cc-links")
+        discard(closed)
+    # each row is a vertex and the smallest of its component, but for that one itself
+    last = materialize(links.repartition(1).mapInArrow(_local, "a long, b long"), "cc-last")
+    step = last.select(F.col("b").alias("v"), F.col("a").alias("root")).union(last.select("a", "a").distinct())
+    return step if known is None else _moved(known, step)
+
+
+def _moved(known: DataFrame, step: DataFrame) -> DataFrame:
+    """Known pointers led on by a round's pointers between roots."""
+    to = step.select(F.col("v").alias("root"), F.col("root").alias("next"))
+    return materialize(known.join(to, "root", "left").select("v", F.coalesce("next", "root").alias("root")), "cc-known")
 
 
 def _shorten(step: DataFrame) -> DataFrame:

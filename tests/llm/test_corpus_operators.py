@@ -138,7 +138,9 @@ def test_audit_finds_what_the_search_misses(same):
     assert (left[:, None] == right[None, :])[true].all() and (left >= 0).all()
 
 
-def test_components(spark):
+@pytest.mark.parametrize("local", [10**6, 20])
+def test_components(spark, monkeypatch, local):
+    monkeypatch.setattr(components, "LOCAL", local)
     draw = random.Random(9)
     links = [(draw.randrange(300), draw.randrange(300)) for _ in range(180)] + [(i, i + 1) for i in range(400, 460)] + [(500, 500 + i) for i in range(1, 90)]
     got = {r["v"]: r["root"] for r in components.components(spark.createDataFrame(links, "a long, b long").repartition(5)).collect()}
@@ -221,7 +223,7 @@ def test_join(spark, seed):
 
 def test_join_with_leaders_and_frequent_shingles(spark, monkeypatch):
     """A group of copies of one base that link with it but often not with each other, and thresholds made low."""
-    monkeypatch.setattr(ngram_join, "PAIRS_AN_ENTRY", 0)
+    monkeypatch.setattr(ngram_join, "WORTH", 10**9)
     monkeypatch.setattr(ngram_join, "FREQUENT", 3)
     draw = random.Random(7)
     base = [f"b{k}" for k in range(60)]
