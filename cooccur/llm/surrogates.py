@@ -2,10 +2,11 @@
 
 Entities are found by one expression over the whole text: e-mail addresses, phone,
 card and social-security numbers, IP and MAC addresses, bank accounts, access keys
-and secrets, and names after a title.  A surrogate keeps its entity's form: an
-upper-case Cyrillic letter becomes one, a digit a digit; separators, country codes,
-key prefixes and the top-level domain stay; octets stay octets; a card number with
-a right check digit keeps one, a wrong one stays wrong.
+and secrets, and names after a title.  Numbers of a card's form are cards only if
+their check digit is right.  A surrogate keeps its entity's form: an upper-case
+Cyrillic letter becomes one, a digit a digit; separators, country codes, key
+prefixes and the top-level domain stay; octets stay octets; a card number keeps a
+right check digit.  Letters of any script stand for letters of their script and case.
 
 The surrogate is a keyed permutation of all entities of one form: characters at
 even and odd places shift in turn by amounts that the key and the other places
@@ -15,7 +16,7 @@ The domain of an address is permuted by itself and its local part under the
 domain, so addresses of one domain stay together.
 
 Names take surrogates from lists by script and, for first names, the gender that
-the title gives; first and last names map apart, so ``Mr. A. Smith`` and ``Mr.
+the title gives, if it gives one; first and last names map apart, so ``Mr. A. Smith`` and ``Mr.
 Smith`` still agree.  A list name is given to one real name only: collisions are
 found by slot, the loser tries its next slot, and a name without one is permuted,
 vowels among vowels and consonants among consonants, and takes an ending of its
@@ -30,6 +31,8 @@ every other column, and its two new columns are named by the caller.
 
 from __future__ import annotations
 
+import itertools
+import unicodedata
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -45,25 +48,55 @@ ROUNDS = 4
 TITLES = {
     "m": ["Mister", "Mr", "Herr", "Monsieur", "Señor", "Sr", "Господин", "господин", "Г-н", "г-н"],
     "f": ["Missis", "Mrs", "Miss", "Ms", "Frau", "Madame", "Mme", "Mlle", "Señorita", "Señora", "Sra", "Srta", "Госпожа", "госпожа", "Г-жа", "г-жа"],
+    "n": ["Doctor", "Dr", "Professor", "Prof", "Доктор", "Д-р", "д-р", "Профессор", "Проф"],
 }
 NAMES = {
     "latin m": "Adam Albert Anton Daniel David Edwin Felix Henry Hugo Jacob Julian Leo Martin Oscar Paul Peter Robert Simon Thomas Victor".split(),
     "latin f": "Alice Anna Clara Diana Elena Emma Eva Flora Helen Irene Julia Laura Lucia Maria Nina Olivia Rosa Sara Sofia Vera".split(),
+    "latin n": "Alex Casey Charlie Dana Jamie Jordan Kim Morgan Noel Pat Robin Sam".split(),
     "latin last": "Adler Baker Bruno Castle Doran Ellis Fischer Garner Hobbs Keller Lambert Marlow Norton Palmer Quinn Rowan Sander Turner Vogel Weaver".split(),
     "cyrillic m": "Андрей Борис Виктор Глеб Денис Егор Иван Кирилл Максим Олег Павел Роман".split(),
     "cyrillic f": "Алла Вера Галина Дарья Елена Зоя Ирина Кира Мария Нина Ольга Софья".split(),
+    "cyrillic n": "Валя Женя Саша Слава Шура Паша".split(),
     "cyrillic last": "Белов Волков Громов Дубов Зимин Козлов Лебедев Морозов Орлов Павлов Соколов Титов".split(),
 }
 # Ending by list of a name beyond the list; letters that stand for one another in it.
-ENDINGS = {"latin m": "ius", "latin f": "ella", "latin last": "sen", "cyrillic m": "мир", "cyrillic f": "мила", "cyrillic last": "енко"}
+ENDINGS = {"latin m": "ius", "latin f": "ella", "latin n": "is", "latin last": "sen", "cyrillic m": "мир", "cyrillic f": "мила", "cyrillic n": "ко", "cyrillic last": "енко"}
 SOUNDS = ("aeiouy", "bcdfghjklmnpqrstvwxz", "AEIOUY", "BCDFGHJKLMNPQRSTVWXZ", "аеиоуыэюя", "бвгджзйклмнпрстфхцчшщъь", "АЕИОУЫЭЮЯ", "БВГДЖЗЙКЛМНПРСТФХЦЧШЩЪЬ")
-# First and last code point of runs of letters and digits that are permuted within themselves.
-RUNS = (
-    (0x30, 0x39), (0x41, 0x5A), (0x61, 0x7A), (0xC0, 0xD6), (0xD8, 0xDE), (0xDF, 0xF6), (0xF8, 0xFF),
-    (0x391, 0x3A1), (0x3A3, 0x3A9), (0x3B1, 0x3C9), (0x410, 0x42F), (0x430, 0x44F), (0x531, 0x556), (0x561, 0x586),
-    (0x5D0, 0x5EA), (0x621, 0x63A), (0x641, 0x64A), (0x660, 0x669), (0x904, 0x939), (0x10D0, 0x10F0),
-    (0x3041, 0x3096), (0x30A1, 0x30FA), (0x4E00, 0x9FA5), (0xAC00, 0xD7A3),
-)
+#: Runs of digits and letters that are permuted within themselves: first and last code point.
+PLAIN_RUNS = ((0x30, 0x39), (0x41, 0x5A), (0x61, 0x7A))
+
+
+def _alphabets() -> tuple[list[tuple[int, int, int]], list[str]]:
+    """Letters and digits beyond ASCII: runs (first, last, step) of one script and category, and by category the letters in no run.
+
+    Step 2 is for scripts whose upper-case and lower-case letters take turns.
+    """
+    members: dict[tuple[str, str], list[int]] = {}
+    for code in itertools.chain(range(0x80, 0xD800), range(0xE000, 0x33480)):
+        category = unicodedata.category(chr(code))
+        if category[0] == "L" or category == "Nd":
+            members.setdefault((unicodedata.name(chr(code), "").split(" ")[0], category), []).append(code)
+    runs, alone = [], {}
+    for (_, category), codes in sorted(members.items()):
+        i = 0
+        while i < len(codes):
+            for step in (1, 2):
+                j = i
+                while j + 1 < len(codes) and codes[j + 1] - codes[j] == step:
+                    j += 1
+                if j > i:
+                    break
+            if j > i:
+                runs.append((codes[i], codes[j], step))
+            else:
+                alone[category] = alone.get(category, "") + chr(codes[i])
+            i = j + 1
+    return runs, [letters for _, letters in sorted(alone.items()) if len(letters) > 1]
+
+
+RUNS, ALONE = _alphabets()
+_CODE_BITS = 21
 
 _ALL_TITLES = sorted((t for group in TITLES.values() for t in group), key=len, reverse=True)
 _TITLE = rf"(?<![\p{{L}}\p{{N}}])(?:{'|'.join(_ALL_TITLES)})(?![\p{{L}}\p{{N}}])"
@@ -94,24 +127,46 @@ def _number(*parts: Column) -> Column:
     return F.conv(F.substring(F.sha2(F.concat_ws("\x1f", *parts), 256), 1, 15), 16, 10).cast("long")
 
 
-def _unit(low: Column, size: Column, place: Column) -> Column:
-    return F.struct(low.cast("int").alias("low"), size.cast("int").alias("size"), place.cast("int").alias("place"))
+def _unit(low: Column, size: Column, place: Column, step: Column | int = 1) -> Column:
+    step = F.lit(step) if isinstance(step, int) else step
+    return F.struct(low.cast("int").alias("low"), size.cast("int").alias("size"), place.cast("int").alias("place"), step.cast("int").alias("step"))
+
+
+def _beyond(c: Column, code: Column) -> Column:
+    """The unit of a character beyond ASCII; itself alone if it is no letter or digit."""
+    packed = ",".join(str((step << _CODE_BITS | last) << _CODE_BITS | first) for first, last, step in RUNS)
+    mask = F.lit((1 << _CODE_BITS) - 1)
+    first, last = (lambda r: r.bitwiseAND(mask)), (lambda r: F.shiftright(r, _CODE_BITS).bitwiseAND(mask))
+    step = lambda r: F.shiftright(r, 2 * _CODE_BITS)
+    holds = F.filter(F.split(F.lit(packed), ",").cast("array<bigint>"), lambda r: (first(r) <= code) & (code <= last(r)) & (F.pmod(code - first(r), step(r)) == 0))
+    run = F.transform(holds, lambda r: _unit(first(r), (last(r) - first(r)) / step(r) + 1, (code - first(r)) / step(r), step(r)))
+    unit = F.coalesce(F.get(run, F.lit(0)), _unit(code, F.lit(1), F.lit(0)))
+    for k, letters in enumerate(ALONE):
+        place = F.instr(F.lit(letters), c) - 1
+        unit = F.when(place >= 0, _unit(F.lit(_FIRST_ALONE - k), F.lit(len(letters)), place)).otherwise(unit)
+    return unit
+
+
+#: ``low`` of units of no run: hexadecimal digits, letters of ``SOUNDS``, letters of ``ALONE``.
+_HEX, _FIRST_SOUND = -1, -2
+_FIRST_ALONE = _FIRST_SOUND - len(SOUNDS)
 
 
 def _units(text: Column, hexadecimal: Column, sounds: bool = False) -> Column:
-    """Characters as (first code point of the run, its size, place in it); run -1 is hexadecimal digits, those below are ``SOUNDS``, size 1 is fixed."""
+    """Characters as (first code point of the run, its size, place in it, step of the run); size 1 is fixed."""
     lit = F.lit
 
     def one(c: Column) -> Column:
         code = F.ascii(c)
         unit = _unit(code, lit(1), lit(0))
-        for low, high in reversed(RUNS):
+        for low, high in reversed(PLAIN_RUNS):
             unit = F.when(code.between(low, high), _unit(lit(low), lit(high - low + 1), code - low)).otherwise(unit)
+        unit = F.when(code >= 128, _beyond(c, code)).otherwise(unit)
         for k, letters in enumerate(SOUNDS if sounds else ()):
             place = F.instr(lit(letters), c) - 1
-            unit = F.when(place >= 0, _unit(lit(-2 - k), lit(len(letters)), place)).otherwise(unit)
+            unit = F.when(place >= 0, _unit(lit(_FIRST_SOUND - k), lit(len(letters)), place)).otherwise(unit)
         place = F.instr(lit("0123456789abcdef"), c) - 1
-        return F.when(hexadecimal & (place >= 0), _unit(lit(-1), lit(16), place)).otherwise(unit)
+        return F.when(hexadecimal & (place >= 0), _unit(lit(_HEX), lit(16), place)).otherwise(unit)
 
     return F.transform(F.split(text, ""), one)
 
@@ -123,20 +178,20 @@ def _shuffle(units: Column, key: Column, tweak: Column) -> Column:
         def shift(u: Column, i: Column) -> Column:
             others = F.array_join(F.transform(F.filter(held, lambda x, k: F.pmod(k + r, F.lit(2)) == 1), lambda x: x["place"].cast("string")), ",")
             moved = F.pmod(u["place"] + _number(key, tweak, r.cast("string"), i.cast("string"), others), u["size"].cast("long"))
-            return F.when((F.pmod(i + r, F.lit(2)) == 0) & (u["size"] > 1), _unit(u["low"], u["size"], moved)).otherwise(u)
+            return F.when((F.pmod(i + r, F.lit(2)) == 0) & (u["size"] > 1), _unit(u["low"], u["size"], moved, u["step"])).otherwise(u)
 
         return F.transform(held, shift)
 
     return F.aggregate(F.sequence(F.lit(0), F.lit(ROUNDS - 1)), units, one_round)
 
 
-def _text(units: Column, sounds: bool = False) -> Column:
+def _text(units: Column) -> Column:
     def one(u: Column) -> Column:
-        code = F.unhex(F.lpad(F.hex((u["low"] + u["place"]).cast("long")), 8, "0"))
+        code = F.unhex(F.lpad(F.hex((u["low"] + u["place"] * u["step"]).cast("long")), 8, "0"))
         out = F.decode(code, "UTF-32")
-        for k, letters in enumerate(("0123456789abcdef", *(SOUNDS if sounds else ()))):
-            out = F.when(u["low"] == -1 - k, F.lit(letters).substr(u["place"] + 1, F.lit(1))).otherwise(out)
-        return out
+        for k, letters in enumerate(("0123456789abcdef", *SOUNDS, *ALONE)):
+            out = F.when(u["low"] == _HEX - k, F.lit(letters).substr(u["place"] + 1, F.lit(1))).otherwise(out)
+        return F.when(u["low"] >= 0, F.decode(code, "UTF-32")).otherwise(out)
 
     return F.array_join(F.transform(units, one), "")
 
@@ -145,8 +200,8 @@ def permuted(text: Column, key: Column, tweak: Column, keep: Column | None = Non
     """A text of the same form; its first ``keep`` characters stay."""
     units = _units(text, F.lit(False) if hexadecimal is None else hexadecimal, sounds)
     if keep is not None:
-        units = F.transform(units, lambda u, i: F.when(i < keep, _unit(u["low"] + u["place"], F.lit(1), F.lit(0))).otherwise(u))
-    return _text(_shuffle(units, key, tweak), sounds)
+        units = F.transform(units, lambda u, i: F.when(i < keep, _unit(u["low"] + u["place"] * u["step"], F.lit(1), F.lit(0))).otherwise(u))
+    return _text(_shuffle(units, key, tweak))
 
 
 def _is_hex(text: Column) -> Column:
@@ -178,12 +233,19 @@ def _card(e: Column, key: Column) -> Column:
     return F.concat(new, F.pmod(last + _check_sum(plain[0]) - _check_sum(plain[1]), F.lit(10)).cast("string"))
 
 
+def is_entity(found: Column) -> Column:
+    """Whether what the expression found is one: a card's check digit must be right."""
+    digits = F.regexp_replace(found, "[^0-9]", "")
+    right = F.pmod(F.substring(digits, -1, 1).cast("int") + _check_sum(F.substring(digits, F.lit(1), F.length(digits) - 1)), F.lit(10)) == 0
+    return ~found.rlike(rf"^(?:{KINDS['card']})$") | right
+
+
 def _script(word: Column) -> Column:
     return F.when(word.rlike(r"^\p{IsCyrillic}"), "cyrillic").otherwise("latin")
 
 
 def _gender(entity: Column) -> Column:
-    return F.when(entity.rlike(rf"^(?:{'|'.join(TITLES['f'])})(?!\p{{L}})"), "f").otherwise("m")
+    return F.when(entity.rlike(rf"^(?:{'|'.join(TITLES['f'])})(?!\p{{L}})"), "f").when(entity.rlike(rf"^(?:{'|'.join(TITLES['n'])})(?!\p{{L}})"), "n").otherwise("m")
 
 
 def _name_parts(entity: Column) -> Column:
@@ -237,7 +299,7 @@ def surrogate(entity: Column, key: Column, table: Column) -> Column:
 
 
 def entities(text: Column) -> Column:
-    """All entities of a text in order, an empty array for most texts after the cheap test."""
+    """All that the expression finds in a text, in order; an empty array for most texts after the cheap test."""
     found = F.regexp_extract_all(text, F.lit(PATTERN), F.lit(0))
     return F.when(text.rlike(HINT), found).otherwise(F.array().cast("array<string>"))
 
@@ -270,11 +332,11 @@ def replace(docs: DataFrame, key: str = KEY, text_col: str = "text", out_col: st
     table = F.create_map(*[F.lit(x) for pair in given.items() for x in pair]) if given else F.create_map().cast("map<string,string>")
     text, secret = F.col(text_col), F.lit(key)
     pieces = F.split(text, PATTERN, -1)
-    new = F.transform(entities(text), lambda e: surrogate(e, secret, table))
+    new = F.transform(entities(text), lambda e: F.when(is_entity(e), surrogate(e, secret, table)).otherwise(e))
     joined = F.array_join(F.zip_with(pieces, F.array_append(new, F.lit("")), lambda p, e: F.concat(p, e)), "")
     out = F.when(text.rlike(HINT), joined).otherwise(text)
     if count_col is not None:
-        docs = docs.withColumn(count_col, F.coalesce(F.size(entities(text)), F.lit(0)).cast("long"))
+        docs = docs.withColumn(count_col, F.coalesce(F.size(F.filter(entities(text), is_entity)), F.lit(0)).cast("long"))
     return docs.withColumn(out_col, out)
 
 
@@ -282,7 +344,7 @@ def collisions(docs: DataFrame, key: str = KEY, text_col: str = "text") -> DataF
     """Audit: surrogates that two different entities of a kind share, with the entities; empty if all is well."""
     given = name_table(docs, key, text_col)
     table = F.create_map(*[F.lit(x) for pair in given.items() for x in pair]) if given else F.create_map().cast("map<string,string>")
-    found = docs.select(F.explode(entities(F.col(text_col))).alias("entity")).distinct()
+    found = docs.select(F.explode(F.filter(entities(F.col(text_col)), is_entity)).alias("entity")).distinct()
     found = found.select("entity", kind_of(F.col("entity")).alias("kind"), surrogate(F.col("entity"), F.lit(key), table).alias("surrogate"))
     return found.groupBy("kind", "surrogate").agg(F.count(F.lit(1)).alias("n"), F.min("entity").alias("first"), F.max("entity").alias("last")).where("n > 1")
 
