@@ -15,9 +15,10 @@ a document, 32-bit), ``rules`` (left and right symbol of each nonterminal, 32-bi
 of the part's earlier shards).  A document
 is decoded alone by expanding its run of symbols.
 
-Encoding by the library is kept by word: a text of only common characters is cut
-at white space, where the library's own rules cut too, and words met before are
-not encoded again; any other text goes to the library whole.
+Encoding by the library is kept by word: texts of only common characters are cut
+at white space, where the library's own rules cut too, a batch at a time; only its
+distinct words are looked up, those met before are not encoded again, and ids are
+put in place by array operations.  Any other text goes to the library whole.
 
 Defined cases: a null or empty text has the end id alone; whole texts are
 encoded; null document ids come first; rows that repeat an id stand side by side
@@ -27,6 +28,7 @@ columns are not read.
 
 from __future__ import annotations
 
+import itertools
 import json
 import os
 import unicodedata
@@ -35,6 +37,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute
 import regex
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -47,19 +50,36 @@ from .common import broadcast_file, chunks, documents, small_batches, worker_sta
 #: saves; rounds at most; pairs of a round occur at least this fraction as often as its most frequent.
 END, SHARD_IDS, LEAST_COUNT, LEAST_GAIN, MOST_ROUNDS, STEEP = 2, 1_000_000, 48, 0.02, 12, 32
 #: Documents a partition of the ordered write, about; partitions at most; text bytes that are encoded at a time.
-PARTITION_DOCS, MOST_PARTITIONS, ENCODE_BYTES = 8_000, 20_000, 2 << 20
+PARTITION_DOCS, MOST_PARTITIONS, ENCODE_BYTES = 8_000, 20_000, 8 << 20
 _SYMBOLS = 1 << 16
 
 
-class _Known(dict):
-    """Ids by word; a word not held is noted in ``new`` and given as None."""
+def _gather(flat: np.ndarray, first: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """Runs of ``flat`` end to end, given where they begin and their sizes."""
+    stop = np.cumsum(sizes)
+    return flat[np.repeat(first - stop + sizes, sizes) + np.arange(int(stop[-1]) if len(stop) else 0)]
 
-    def __init__(self) -> None:
-        super().__init__()
-        self.new: set[str] = set()
 
-    def __missing__(self, word: str) -> None:
-        self.new.add(word)
+class _Words:
+    """Ids of words, end to end, and the place of each word's."""
+
+    def __init__(self) -> None:
+        self.place: dict[str, int] = {}
+        self.flat, self.used = np.zeros(1 << 16, np.uint16), 0
+        self.first, self.sizes = np.zeros(1 << 14, np.int64), np.zeros(1 << 14, np.int64)
+
+    def add(self, words: list[str], ids: np.ndarray, sizes: np.ndarray) -> None:
+        """Words not held yet, each once."""
+        n, stop = len(self.place), len(self.place) + len(words)
+        while stop > len(self.sizes):
+            self.first, self.sizes = (np.concatenate([x, np.zeros_like(x)]) for x in (self.first, self.sizes))
+        while self.used + len(ids) > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
+        self.flat[self.used : self.used + len(ids)] = ids
+        self.sizes[n:stop] = sizes
+        self.first[n:stop] = self.used + np.cumsum(sizes) - sizes
+        self.place.update(zip(words, range(n, stop), strict=True))
+        self.used += len(ids)
 
 
 class Encoder:
@@ -72,8 +92,7 @@ class Encoder:
         self.library = Tokenizer.from_str(data.decode())
         # characters whose lower case depends on others, odd white space, and signs of special tokens
         self.odd = regex.compile(r"[^\u0000-\u001b -\u0084\u0086-ɏͰ-΢Τ-҂Ҋ-ԯ -⯿　-퟿]|[İǄ-ǌǱ-ǳ]|<\|")
-        self.words = _Known()
-        self.cache = cache
+        self.words, self.cache = _Words(), cache
         # words of letters alone need neither the library's normaliser nor its splitting expression
         model = json.loads(data)
         self.pieces = regex.compile(model["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]).findall
@@ -84,23 +103,32 @@ class Encoder:
         model |= {"normalizer": None, "added_tokens": [], "pre_tokenizer": {"type": "Sequence", "pretokenizers": [{"type": "WhitespaceSplit"}, byte_level]}}
         self.bare = Tokenizer.from_str(json.dumps(model))
 
-    def _learn(self, tokens: set[str]) -> None:
-        """Ids of tokens that white space bounds: letters alone by the bare model, others from their pieces."""
-        known = self.words
-        mixed = {t: (t[:-1], t[-1]) if t[-1] in ".,;:!?" and t[:-1].isalpha() else self.pieces(t) for t in tokens if not t.isalpha()}
-        parts = set().union(*mixed.values()) - known.keys()
-        plain = [t for t in tokens | parts if t.isalpha()]
-        groups = [plain[i : i + 500] for i in range(0, len(plain), 500)]
-        for group, out in zip(groups, self.bare.encode_batch_fast([" ".join(g) for g in groups], add_special_tokens=False), strict=True):
-            ids = np.array(out.ids, np.uint16)
-            stops = (np.flatnonzero(self.ends[ids]) + 1) * 2
-            data = ids.tobytes()
-            known.update(zip(group, map(data.__getitem__, map(slice, [0, *stops[:-1].tolist()], stops.tolist())), strict=True))
-        for part in parts:
-            if part not in known:
-                known[part] = np.array(self.library.encode(part, add_special_tokens=False).ids, np.uint16).tobytes()
-        for t, own in mixed.items():
-            known[t] = b"".join(map(known.__getitem__, own))
+    def _plain(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of words of letters with at most one sign after them, end to end, and how many each has."""
+        if not len(words):
+            return np.zeros(0, np.uint16), np.zeros(0, np.int64)
+        spaced = pa.compute.replace_substring_regex(words, r"([.,;:!?])$", r" \1")
+        pieces = 1 + pa.compute.subtract(pa.compute.binary_length(spaced), pa.compute.binary_length(words)).to_numpy()
+        cuts = np.append(np.arange(0, len(words), 500), len(words))
+        lines = pa.compute.binary_join(pa.ListArray.from_arrays(pa.array(cuts, pa.int32()), spaced), " ").to_pylist()
+        ids = np.concatenate([np.array(out.ids, np.uint16) for out in self.bare.encode_batch_fast(lines, add_special_tokens=False)])
+        stops = np.flatnonzero(self.ends[ids]) + 1  # of the pieces
+        return ids, np.diff(stops[np.cumsum(pieces) - 1], prepend=0)
+
+    def _mixed(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """The same of any other words, from their pieces."""
+        pieces = [self.pieces(w) for w in words]
+        known = dict.fromkeys(p for own in pieces for p in own)
+        for p in known:
+            known[p] = self.library.encode(p, add_special_tokens=False).ids
+        flat = [i for own in pieces for p in own for i in known[p]]
+        return np.array(flat, np.uint16), np.array([sum(len(known[p]) for p in own) for own in pieces], np.int64)
+
+    def _learn(self, words: pa.Array) -> None:
+        simple = pa.compute.match_substring_regex(words, r"^\p{L}+[.,;:!?]?$")
+        plain, rest = words.filter(simple), words.filter(pa.compute.invert(simple)).to_pylist()
+        self.words.add(plain.to_pylist(), *self._plain(plain))
+        self.words.add(rest, *self._mixed(rest))
 
     def _common(self, text: str) -> bool:
         if text.isascii():
@@ -109,30 +137,31 @@ class Encoder:
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids of each text as 16-bit integers."""
-        known = self.words
-        if len(known) > self.cache:
-            known.clear()
-        out: list[bytes | None] = [None] * len(texts)
-        waiting = []
-        for i, text in enumerate(texts):
-            if not self._common(text):
+        out = [b""] * len(texts)
+        common = list(map(self._common, texts))
+        for i, (text, usual) in enumerate(zip(texts, common, strict=True)):
+            if not usual:
                 out[i] = np.array(self.library.encode(text, add_special_tokens=False).ids, np.uint16).tobytes()
-                continue
-            words = text.lower().split()
-            parts = list(map(known.__getitem__, words))
-            if None in parts:
-                waiting.append((i, words, parts))
-            else:
-                out[i] = b"".join(parts)
-        if known.new:
-            new, known.new = known.new, set()
-            self._learn(new)
-        for i, words, parts in waiting:
-            at = -1
-            for _ in range(parts.count(None)):
-                at = parts.index(None, at + 1)
-                parts[at] = known[words[at]]
-            out[i] = b"".join(parts)
+        at = np.flatnonzero(common)
+        if not len(at):
+            return out
+        lists = pa.compute.utf8_split_whitespace(pa.compute.utf8_lower(pa.array([texts[i] for i in at], pa.string())))
+        words = lists.flatten().dictionary_encode()
+        if len(self.words.place) > self.cache:
+            self.words = _Words()
+        distinct = words.dictionary.to_pylist()
+        find = lambda own: np.fromiter(map(self.words.place.get, own, itertools.repeat(-1)), np.int64, len(own))
+        place = find(distinct)
+        new = np.flatnonzero(place < 0)
+        if len(new):
+            self._learn(words.dictionary.take(pa.array(new)))
+            place[new] = find([distinct[i] for i in new.tolist()])
+        place = place[words.indices.to_numpy(zero_copy_only=False)]
+        sizes = self.words.sizes[place]
+        ids = _gather(self.words.flat, self.words.first[place], sizes).tobytes()
+        ends = np.concatenate([[0], np.cumsum(sizes)])[lists.offsets.to_numpy()] * 2
+        for i, a, b in zip(at.tolist(), ends[:-1].tolist(), ends[1:].tolist(), strict=True):
+            out[i] = ids[a:b]
         return out
 
 
