@@ -93,7 +93,7 @@ class Encoder:
         # characters whose lower case depends on others, odd white space, and signs of special tokens
         self.odd = regex.compile(r"[^\u0000-\u001b -\u0084\u0086-ɏͰ-΢Τ-҂Ҋ-ԯ -⯿　-퟿]|[İǄ-ǌǱ-ǳ]|<\|")
         self.words, self.cache = _Words(), cache
-        # words of letters alone need neither the library's normaliser nor its splitting expression
+        # pieces need neither the library's normaliser nor its splitting expression
         model = json.loads(data)
         self.pieces = regex.compile(model["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]).findall
         suffix = model["model"]["end_of_word_suffix"]
@@ -103,32 +103,20 @@ class Encoder:
         model |= {"normalizer": None, "added_tokens": [], "pre_tokenizer": {"type": "Sequence", "pretokenizers": [{"type": "WhitespaceSplit"}, byte_level]}}
         self.bare = Tokenizer.from_str(json.dumps(model))
 
-    def _plain(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of words of letters with at most one sign after them, end to end, and how many each has."""
-        if not len(words):
-            return np.zeros(0, np.uint16), np.zeros(0, np.int64)
-        spaced = pa.compute.replace_substring_regex(words, r"([.,;:!?])$", r" \1")
-        pieces = 1 + pa.compute.subtract(pa.compute.binary_length(spaced), pa.compute.binary_length(words)).to_numpy()
-        cuts = np.append(np.arange(0, len(words), 500), len(words))
-        lines = pa.compute.binary_join(pa.ListArray.from_arrays(pa.array(cuts, pa.int32()), spaced), " ").to_pylist()
-        ids = np.concatenate([np.array(out.ids, np.uint16) for out in self.bare.encode_batch_fast(lines, add_special_tokens=False)])
-        stops = np.flatnonzero(self.ends[ids]) + 1  # of the pieces
-        return ids, np.diff(stops[np.cumsum(pieces) - 1], prepend=0)
-
-    def _mixed(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """The same of any other words, from their pieces."""
-        pieces = [self.pieces(w) for w in words]
-        known = dict.fromkeys(p for own in pieces for p in own)
-        for p in known:
-            known[p] = self.library.encode(p, add_special_tokens=False).ids
-        flat = [i for own in pieces for p in own for i in known[p]]
-        return np.array(flat, np.uint16), np.array([sum(len(known[p]) for p in own) for own in pieces], np.int64)
-
     def _learn(self, words: pa.Array) -> None:
+        """Ids of words not met yet, by their pieces: letters with at most one sign after them are cut here, others by the library's expression."""
         simple = pa.compute.match_substring_regex(words, r"^\p{L}+[.,;:!?]?$")
         plain, rest = words.filter(simple), words.filter(pa.compute.invert(simple)).to_pylist()
-        self.words.add(plain.to_pylist(), *self._plain(plain))
-        self.words.add(rest, *self._mixed(rest))
+        spaced = pa.compute.replace_substring_regex(plain, r"([.,;:!?])$", r" \1")
+        two = pa.compute.subtract(pa.compute.binary_length(spaced), pa.compute.binary_length(plain)).to_numpy()
+        others = [self.pieces(w) for w in rest]
+        pieces = np.concatenate([1 + two, np.fromiter(map(len, others), np.int64, len(rest))]).astype(np.int64)
+        spaced = pa.concat_arrays([spaced, pa.array(map(" ".join, others), pa.string())])
+        cuts = np.append(np.arange(0, len(spaced), 500), len(spaced))
+        lines = pa.compute.binary_join(pa.ListArray.from_arrays(pa.array(cuts, pa.int32()), spaced), " ").to_pylist()
+        ids = np.concatenate([np.array(out.ids, np.uint16) for out in self.bare.encode_batch_fast(lines, add_special_tokens=False)])
+        stops = np.concatenate([[0], np.flatnonzero(self.ends[ids]) + 1])  # of the pieces
+        self.words.add(plain.to_pylist() + rest, ids, np.diff(stops[np.cumsum(pieces)], prepend=0))
 
     def _common(self, text: str) -> bool:
         if text.isascii():
