@@ -1,18 +1,23 @@
 """Operator 4: language identification by prediction by partial matching.
 
-For each language a variable-order tree of byte contexts (up to three bytes) holds
-how often each symbol followed each context in training text.  A symbol is coded
-in the longest context that was seen; where it never followed that context, an
-escape is coded and the next shorter context is tried, down to a uniform code.
-The escape's share is the number of distinct symbols of the context (method C).
-Statistics are frozen after training, so the code length of every symbol in every
-context is a fixed number: the trees are flattened into one table of code lengths
-and a text's exact length under each language is a sum of lookups.  The language
-with the shortest code is predicted; the score is its posterior under equal priors.
-
-Bytes are first mapped to symbols: ASCII letters to lower case, digits and white
-space to one symbol each, the most frequent others to themselves and the rest to
-one.  What a mapping hides costs the same in every language.
+For each language a variable-order tree of byte contexts, up to ``ORDER`` bytes, holds
+how often each byte followed each context in training text.  A byte is coded in the
+longest context that was seen; where it never followed that context, an escape is
+coded and the next shorter context is tried, down to a uniform code of all bytes.
+The escape's share is the number of distinct bytes of the context (method C); bytes
+that longer contexts have ruled out are not excluded from shorter ones.  Statistics
+are frozen after training, so the code length of every byte in every context is a
+fixed number, and a text's exact length under each language is a sum of lookups.  The
+language with the shortest code is predicted; the score is its posterior under equal
+priors.
+
+A tree is kept as sorted arrays, one a depth, of the contexts and of the contexts
+with a byte that were seen; so memory follows the training text, whatever the number
+of languages or the script.  Scoring sorts the contexts of a block of text once and
+looks up distinct ones alone.
+
+Bytes are first folded: ASCII letters to lower case, digits to one and white space
+to one; all other bytes stay.
 
 Training reads whole texts of a bounded sample: about ``per_language`` documents
 of each language, chosen by a hash of their ids.
@@ -20,7 +25,8 @@ of each language, chosen by a hash of their ids.
 Defined cases: a null or empty text and one without a letter is ``und`` with
 score 0; so is every text if nothing could be learned; rows with a null language
 aren't learned from; ties go to the language first by code point; repeated rows
-each get their row; an empty table gives an empty result; other columns are not read.
+each get their row; texts of any length are read whole, a block at a time; an empty
+table gives an empty result; other columns are not read.
 """
 
 from __future__ import annotations
@@ -34,102 +40,117 @@ from pyspark.sql import functions as F
 
 from cooccur.plans.scratch import materialize
 
-from .common import documents, map_texts, small_batches
+from .common import chunks, documents, map_texts, small_batches
 
-#: Symbols and longest context; with many languages contexts are a byte shorter, so the table stays bounded.
-SYMBOLS, ORDER, MOST_CELLS = 40, 3, 64_000_000
+#: Bytes of the longest context.
+ORDER = 3
 #: Training documents of a language, about.
 PER_LANGUAGE = 1500
-#: Characters handled at a time when scoring.
-SCORE_PART = 1 << 20
+#: Positions that are scored at a time, a power of 2.
+BLOCK = 1 << 20
 
 
-def fold() -> tuple[int, ...]:
-    """Each byte's stand-in before symbols are chosen."""
-    table = list(range(256))
-    for b in range(ord("A"), ord("Z") + 1):
-        table[b] = b + 32
-    for b in range(ord("0"), ord("9") + 1):
-        table[b] = ord("0")
-    for b in (*range(9, 14), 32):
-        table[b] = 32
-    return tuple(table)
+def fold() -> np.ndarray:
+    """Each byte's stand-in."""
+    table = np.arange(256, dtype=np.uint8)
+    table[ord("A") : ord("Z") + 1] += 32
+    table[ord("0") : ord("9") + 1] = ord("0")
+    table[[*range(9, 14), 32]] = 32
+    return table
 
 
-def symbols_of(frequencies: np.ndarray) -> np.ndarray:
-    """Symbol of each byte: the most frequent folded bytes have their own, symbol 0 is the rest."""
-    folded = np.bincount(fold(), frequencies, 256)
-    order = sorted(range(256), key=lambda b: (-folded[b], b))[: SYMBOLS - 1]
-    own = np.zeros(256, np.int32)
-    for s, b in enumerate(sorted(order), 1):
-        own[b] = s
-    return own[list(fold())]
+_FOLD = fold()
 
 
-def _codes(texts: list[str], symbols: np.ndarray, order: int) -> tuple[np.ndarray, np.ndarray]:
-    """Context-and-symbol number of every byte of the texts, and where each text starts.
+def grams(texts: list[str]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Of each byte of the texts its context and itself as one number, and which text it is in, a block at a time.
 
-    Each text follows ``order`` spaces; the numbers of those spaces come along and
-    are left out by ``starts`` and ``sums``.
+    Each text follows ``ORDER`` spaces.
     """
-    lead = b" " * order
-    data = [lead + t.encode() for t in texts]
-    starts = np.zeros(len(data), np.int64)
-    np.cumsum([len(d) for d in data[:-1]], out=starts[1:])
-    s = symbols[np.frombuffer(b"".join(data), np.uint8)]
-    code = s.copy()
-    for k in range(1, order + 1):
-        code[k:] += s[:-k] * SYMBOLS**k
-    return code, starts
+    lead = b" " * ORDER
+    data = [lead + t.encode("utf-8", "surrogatepass") for t in texts]
+    ends = np.cumsum([len(d) for d in data])
+    raw = _FOLD[np.frombuffer(b"".join(data), np.uint8)]
+    own = np.ones(len(raw), bool)
+    for k in range(ORDER):
+        own[np.concatenate([[0], ends[:-1]])[: len(data)] + k] = False
+    for a in range(0, len(raw), BLOCK):
+        b = min(a + BLOCK, len(raw))
+        code = np.zeros(b - a, np.uint64)
+        for k in range(ORDER + 1):
+            part = raw[max(a - k, 0) : max(b - k, 0)]
+            code[len(code) - len(part) :] |= part.astype(np.uint64) << np.uint64(8 * k)
+        at = np.flatnonzero(own[a:b])
+        yield code[at], np.searchsorted(ends, at + a, "right")
+
+
+class Tree:
+    """Frozen code lengths in bits of one language, from its grams and how often each occurs."""
+
+    def __init__(self, codes: np.ndarray, n: np.ndarray):
+        self.seen: list[tuple[np.ndarray, np.ndarray]] = []  # by depth: context with byte, bits
+        self.escape: list[tuple[np.ndarray, np.ndarray]] = []  # by depth: context, bits
+        for k in range(ORDER + 1):
+            gram, where = np.unique(codes & np.uint64((1 << 8 * (k + 1)) - 1), return_inverse=True)
+            count = np.bincount(where, n, len(gram))
+            context, where = np.unique(gram >> np.uint64(8), return_inverse=True)
+            total, kinds = np.bincount(where, count, len(context)), np.bincount(where, minlength=len(context))
+            self.seen.append((gram, np.log2((total + kinds)[where] / count)))
+            self.escape.append((context, np.log2((total + kinds) / kinds)))
+
+    def bits(self, codes: np.ndarray) -> np.ndarray:
+        """Code length of each gram, a byte after its context."""
+        out, open_ = np.zeros(len(codes)), np.arange(len(codes))
+        for k in range(ORDER, -1, -1):
+            own = codes[open_] & np.uint64((1 << 8 * (k + 1)) - 1)
+            hit, value = _look(*self.seen[k], own)
+            out[open_[hit]] += value[hit]
+            open_, own = open_[~hit], own[~hit]
+            met, value = _look(*self.escape[k], own >> np.uint64(8))
+            out[open_[met]] += value[met]
+        out[open_] += 8.0
+        return out
+
+
+def _look(keys: np.ndarray, values: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Which of the wanted are among the sorted keys, and the values there."""
+    if not len(keys):
+        return np.zeros(len(wanted), bool), np.zeros(len(wanted))
+    at = np.minimum(np.searchsorted(keys, wanted), len(keys) - 1)
+    return keys[at] == wanted, values[at]
 
 
 class CodeLengths:
-    """Frozen code lengths in bits: ``table[context and symbol, language]``."""
-
-    def __init__(self, languages: list[str], symbols: np.ndarray, counts: list[np.ndarray], order: int):
-        self.languages, self.symbols, self.order = languages, symbols, order
-        self.table = np.stack([self._lengths(c) for c in counts], axis=1)
-
-    def _lengths(self, counts: np.ndarray) -> np.ndarray:
-        chance = np.full(SYMBOLS, 1.0 / SYMBOLS)
-        for k in range(self.order + 1):
-            n = counts.reshape(-1, SYMBOLS**k, SYMBOLS).sum(axis=0).astype(np.float64)
-            total, kinds = n.sum(axis=1, keepdims=True), (n > 0).sum(axis=1, keepdims=True)
-            shorter = np.broadcast_to(chance.reshape(-1, SYMBOLS), (SYMBOLS ** max(0, k - 1), SYMBOLS))
-            shorter = np.tile(shorter, (SYMBOLS if k else 1, 1))
-            seen = np.where(n > 0, n, kinds * shorter) / np.maximum(total + kinds, 1)
-            chance = np.where(total > 0, seen, shorter)
-        return (-np.log2(chance)).astype(np.float32).ravel()
+    """The trees of all languages."""
+
+    def __init__(self, languages: list[str], trees: list[Tree]):
+        self.languages, self.trees = languages, trees
 
     def lengths(self, texts: list[str]) -> np.ndarray:
         """Bits of each text under each language."""
-        code, starts = _codes(texts, self.symbols, self.order)
-        bits = self.table[code]
-        for k in range(self.order):
-            bits[starts + k] = 0
-        return np.add.reduceat(bits, starts, axis=0, dtype=np.float64)
+        out = np.zeros((len(texts), len(self.trees)))
+        low = np.uint64(BLOCK - 1)
+        for codes, text in grams(texts):
+            order = codes << np.uint64(BLOCK.bit_length() - 1) | np.arange(len(codes), dtype=np.uint64)
+            order.sort()
+            codes, text = order >> np.uint64(BLOCK.bit_length() - 1), text[(order & low).astype(np.int64)]
+            first = np.flatnonzero(np.diff(codes, prepend=~codes[:1]))
+            times = np.diff(np.append(first, len(codes)))
+            distinct = codes[first]
+            for i, tree in enumerate(self.trees):
+                out[:, i] += np.bincount(text, np.repeat(tree.bits(distinct), times), len(texts))
+        return out
 
     def predict(self, texts: list[str]) -> tuple[list[str], list[float]]:
-        names, scores = [], []
-        for a, b in _runs(texts):
-            bits = self.lengths(texts[a:b])
-            best = bits.argmin(axis=1)
-            gap = np.minimum(bits - bits.min(axis=1, keepdims=True), 1000)
-            sure = 1 / np.exp2(-gap).sum(axis=1)
-            for text, i, p in zip(texts[a:b], best.tolist(), sure.tolist(), strict=True):
-                letter = any(map(str.isalpha, text))
-                names.append(self.languages[i] if letter else "und")
-                scores.append(p if letter else 0.0)
-        return names, scores
-
-
-def _runs(texts: list[str], limit: int = SCORE_PART) -> Iterator[tuple[int, int]]:
-    start = held = 0
-    for i, t in enumerate(texts):
-        held += len(t) + ORDER
-        if held >= limit or i == len(texts) - 1:
-            yield start, i + 1
-            start, held = i + 1, 0
+        if not texts:
+            return [], []
+        bits = self.lengths(texts)
+        best = bits.argmin(axis=1)
+        gap = np.minimum(bits - bits.min(axis=1, keepdims=True), 1000)
+        sure = 1 / np.exp2(-gap).sum(axis=1)
+        letter = [any(map(str.isalpha, t)) for t in texts]
+        names = [self.languages[i] if has else "und" for i, has in zip(best.tolist(), letter, strict=True)]
+        return names, [p if has else 0.0 for p, has in zip(sure.tolist(), letter, strict=True)]
 
 
 def training_sample(docs: DataFrame, key: Column, per_language: int, text_col: str, lang_col: str) -> DataFrame:
@@ -148,48 +169,29 @@ def train(docs: DataFrame, key: str = "doc_id", per_language: int = PER_LANGUAGE
     """Code lengths learned from ``docs``; None if there is no text with a language."""
     sample = materialize(training_sample(small_batches(docs), F.col(key), per_language, text_col, lang_col), "ppm-sample")
 
-    def byte_counts(batches):
-        n = np.zeros(256, np.int64)
-        for batch in batches:
-            for text in batch.column(1).to_pylist():
-                n += np.bincount(np.frombuffer(text.encode(), np.uint8), minlength=256)
-        yield pa.RecordBatch.from_arrays([pa.array(range(256), pa.int32()), pa.array(n)], names=["byte", "n"])
-
-    frequencies = np.zeros(256)
-    for row in sample.mapInArrow(byte_counts, "byte int, n long").groupBy("byte").agg(F.sum("n").alias("n")).collect():
-        frequencies[row["byte"]] = row["n"]
-    symbols = symbols_of(frequencies)
     languages = sorted((r["lang"] for r in sample.select("lang").distinct().collect()), key=str.encode)
     if not languages:
         return None
-    order = ORDER if SYMBOLS ** (ORDER + 1) * len(languages) <= MOST_CELLS else ORDER - 1
     place = {lang: i for i, lang in enumerate(languages)}
 
-    def grams(batches):
-        held: dict[int, np.ndarray] = {}
-        for batch in batches:
-            langs = batch.column(0).to_pylist()
-            for lang, text in zip(langs, batch.column(1).to_pylist(), strict=True):
-                code, _ = _codes([text], symbols, order)
-                values, n = np.unique(code[order:], return_counts=True)
-                sums = held.setdefault(place[lang], np.zeros(SYMBOLS ** (order + 1), np.int32))
-                sums[values] += n.astype(np.int32)
-        for lang, sums in held.items():
-            at = np.flatnonzero(sums)
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), lang, np.int32)), pa.array(at), pa.array(sums[at].astype(np.int64))], names=["lang", "code", "n"])
-
-    counts = [np.zeros(SYMBOLS ** (order + 1), np.int64) for _ in languages]
+    def count(batches):
+        for batch in chunks(batches):
+            langs, texts = np.array([place[lang] for lang in batch.column(0).to_pylist()]), batch.column(1).to_pylist()
+            for codes, text in grams(texts):
+                own = langs[text]
+                for lang in np.unique(own).tolist():
+                    values, n = np.unique(codes[own == lang], return_counts=True)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(values), lang, np.int32)), pa.array(values.astype(np.int64)), pa.array(n)], names=["lang", "code", "n"])
+
     # one row for each language and gram that occurs in the bounded sample
-    table = sample.mapInArrow(grams, "lang int, code long, n long").groupBy("lang", "code").agg(F.sum("n").alias("n")).toArrow()
+    table = sample.mapInArrow(count, "lang int, code long, n long").groupBy("lang", "code").agg(F.sum("n").alias("n")).toArrow()
     langs, codes, ns = (table.column(i).to_numpy() for i in range(3))
-    for i in range(len(languages)):
-        counts[i][codes[langs == i]] = ns[langs == i]
-    return CodeLengths(languages, symbols, counts, order)
+    return CodeLengths(languages, [Tree(codes[langs == i].astype(np.uint64), ns[langs == i]) for i in range(len(languages))])
 
 
 def identify(docs: DataFrame, model: CodeLengths | None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Per document: id, ``lang_pred`` and ``score``."""
-    sent = docs.sparkSession.sparkContext.broadcast(model)  # of MOST_CELLS numbers at most
+    sent = docs.sparkSession.sparkContext.broadcast(model)  # of the grams of the bounded sample at most
 
     def kernel(texts: list[str]) -> list:
         if sent.value is None:

@@ -1,6 +1,7 @@
 """Operators 3, 4, 5, 6, 7 and 10 against the public libraries, round trips and held-out accuracy."""
 
 import hashlib
+import math
 import random
 import zlib
 
@@ -169,10 +170,81 @@ def test_language(spark):
     assert nothing is None and {r["lang_pred"] for r in language_id.identify(odd_rows(spark), nothing).collect()} == {"und"}
 
 
+def plain_matcher(training, text):
+    """Bits of a text by prediction by partial matching, told byte by byte with dictionaries."""
+    order, folded = language_id.ORDER, lambda t: bytes(language_id.fold()[b] for b in b" " * language_id.ORDER + t.encode())
+    counts = {}
+    for t in map(folded, training):
+        for i in range(order, len(t)):
+            for k in range(order + 1):
+                own = counts.setdefault(t[i - k : i], {})
+                own[t[i]] = own.get(t[i], 0) + 1
+    data, bits = folded(text), 0.0
+    for i in range(order, len(data)):
+        for k in range(order, -1, -1):
+            own = counts.get(data[i - k : i])
+            if own is None:
+                continue
+            total = sum(own.values()) + len(own)
+            if data[i] in own:
+                bits -= math.log2(own[data[i]] / total)
+                break
+            bits -= math.log2(len(own) / total)
+        else:
+            bits += 8
+    return bits
+
+
+def tree_of(training):
+    codes = np.concatenate([c for c, _ in language_id.grams(training)])
+    return language_id.Tree(*np.unique(codes, return_counts=True))
+
+
+@pytest.mark.parametrize("block", [16, 1 << 20])
+def test_code_lengths_against_a_plain_matcher(monkeypatch, block):
+    monkeypatch.setattr(language_id, "BLOCK", block)
+    draw = random.Random(4)
+    made = lambda letters, n: ["".join(draw.choice(letters) for _ in range(draw.randrange(60))) for _ in range(n)]
+    training = [made("abcABC 12\n", 12), made("абвéz ", 9), ["", "a"]]
+    model = language_id.CodeLengths(["x", "y", "z"], [tree_of(t) for t in training])
+    texts = ["", "a", "é漢🙂", *made("abcабвé 1漢", 40), "abc " * 60]
+    got = model.lengths(texts)
+    for text, row in zip(texts, got, strict=True):
+        assert np.allclose(row, [plain_matcher(t, text) for t in training])
+    names, scores = model.predict(texts)
+    for text, name, score in zip(texts, names, scores, strict=True):
+        want = [plain_matcher(t, text) for t in training]
+        if any(map(str.isalpha, text)):
+            assert want["xyz".index(name)] == pytest.approx(min(want)) and score == pytest.approx(1 / sum(2.0 ** (min(want) - w) for w in want))
+        else:
+            assert (name, score) == ("und", 0.0)
+    assert model.predict([]) == ([], [])
+
+
 def test_code_lengths_are_probabilities():
-    model = language_id.CodeLengths(["x"], language_id.symbols_of(np.ones(256)), [np.random.default_rng(0).poisson(0.01, language_id.SYMBOLS**4)], 3)
-    total = np.exp2(-model.table[:, 0].reshape(-1, language_id.SYMBOLS).astype(float)).sum(axis=1)
-    assert (total <= 1 + 1e-4).all() and (total > 0.2).all()
+    tree = tree_of(["the cat sat on the mat", "тот кот"])
+    for context in (b"the", b"he ", b"zzz", "от".encode()[:3]):
+        number = int.from_bytes(context, "big")
+        codes = np.array([number << 8 | b for b in range(256)], np.uint64)
+        assert 0.2 < np.exp2(-tree.bits(codes)).sum() <= 1 + 1e-9
+
+
+def test_languages_of_many_scripts_stay_apart(spark):
+    """Forty made languages, more bytes than any one alphabet, each learned from a few texts; null languages, repeated rows and a long text."""
+    draw = random.Random(8)
+    letters = [chr(c) for c in range(0x400, 0x1000) if chr(c).isalpha()]
+    alphabets = ["".join(letters[i : i + 20]) for i in range(0, 800, 20)]
+    rows = [(i * 40 + j, " ".join("".join(draw.choice(letters) for _ in range(5)) for _ in range(30)), f"l{j:02d}") for i in range(6) for j, letters in enumerate(alphabets)]
+    rows += [(9000, "no language", None), (9001, None, "l00")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    model = language_id.train(docs)
+    assert len(model.trees) == 40
+    new = [(j, " ".join("".join(draw.choice(letters) for _ in range(5)) for _ in range(6)), f"l{j:02d}") for j, letters in enumerate(alphabets)]
+    new += [(100, (alphabets[7] + " ") * 60_000, "l07"), new[0], new[0]]
+    got = language_id.identify(spark.createDataFrame(new, "doc_id long, text string, lang string"), model).collect()
+    want = {i: lang for i, _, lang in new}
+    assert len(got) == len(new) and [(r["doc_id"], r["lang_pred"]) for r in got if r["lang_pred"] != want[r["doc_id"]]] == []
+    assert language_id.identify(docs.limit(0), model).count() == 0
 
 
 def test_kernel_against_enumeration():
