@@ -1,23 +1,32 @@
 """Operator 3: toxicity by a subsequence-kernel support vector machine with Nyström landmarks.
 
-Texts are read as sentences of words.  A word is its letters alone, in lower
-case, with look-alike digits turned into letters; single letters in a row are
-joined, so ``i.d.i.0.t`` and ``i d i o t`` are both one word, and the kernel
-tolerates letters put between or left out.  Landmarks are words that training
-documents marked toxic hold far more often than others; kernel values against
-them, whitened by the landmarks' own kernel matrix, are the Nyström features of a
-linear support vector machine over words, trained on the words of the labelled
-sentences, each weighted by the documents that hold it.  A second machine of the
-same loss, trained on the other half of the sample, turns the margins of a text's
-worst words into the margin of the text.
+Texts are read as sentences of words; a sentence ends at a line's end or after a word
+that ends in a full stop, an exclamation or a question mark.  A word is its letters
+alone, in lower case, with look-alike digits turned into letters; single letters in a
+row are joined, so ``i.d.i.0.t`` and ``i d i o t`` are both one word, the latter a
+sentence of its own, and the kernel tolerates letters put between or left out.
+
+The kernel of a sentence and a landmark word is the largest of its words' kernels.
+Landmarks are words that training documents marked toxic hold far more often than
+others.  A sentence's kernels with them, whitened by the landmarks' own kernel matrix
+(its negative part left out, as the sparse kernel isn't definite), are the Nyström
+features of a linear support vector machine with squared hinge loss.  It is trained on
+sentences, each with its document's label.  Not every sentence of a toxic document is
+toxic: the machine starts from each one's sentence nearest to a landmark, and then
+takes in turn those that it finds toxic itself, one of each document at least.  A text's words get margins as sentences
+of one word; a second machine of the same loss, trained on the other half of the
+sample, turns the margins of the worst ones, and how many lie above given steps, into
+the margin of the text.
 
 Training reads whole texts of a bounded sample of labelled documents, about
-``PER_CLASS`` of each label, chosen by a hash of their ids.
+``PER_CLASS`` of each label, chosen by a hash of their ids, and of their sentences
+that resemble any landmark at most ``MOST_SENTENCES``, chosen by a hash.
 
 Defined cases: a null or empty text scores as a text without any landmark's
 likeness; repeated rows each get their row; labels that are null are ignored, and
 a document with both labels counts as toxic; if either label is missing every text
-scores 0; an empty table gives an empty result; other columns are not read.
+scores 0; texts of any length are read whole; an empty table gives an empty result;
+other columns are not read.
 """
 
 from __future__ import annotations
@@ -40,10 +49,10 @@ from .common import chunks, documents, drop_state, map_texts, small_batches, wor
 from .language_id import fold_of
 from .string_kernel import WIDTH, Landmarks, kernel
 
-#: Training documents of a label, about; landmarks; positive and negative words of the training, at most.
-PER_CLASS, LANDMARKS, POSITIVES, NEGATIVES = 3000, 128, 2000, 20_000
-#: Letters of a landmark, at least; worst words whose margins decide on a text.
-LEAST_LETTERS, WORST = 3, 4
+#: Training documents of a label, about; landmarks and words that they are chosen from, at most; sentences of the training, at most.
+PER_CLASS, LANDMARKS, CANDIDATES, MOST_SENTENCES = 3000, 128, 2000, 200_000
+#: Letters of a landmark, at least; worst words whose margins decide on a text; turns in which toxic sentences are chosen.
+LEAST_LETTERS, WORST, TURNS = 3, 4, 6
 #: A text's words are counted above each of these margins.
 STEPS = (0.0, 0.3, 0.5, 0.7, 0.8)
 #: A landmark occurs in this many toxic training documents at least and is this many times as frequent there.
@@ -53,11 +62,25 @@ SLOPE = 4.0
 #: Digits and signs that stand for letters inside words.
 LOOK_ALIKE = str.maketrans("013457@$", "oieastas")
 
-_sentence = re.compile(r"[.!?]+\s|\n")
+_ends = (".", "!", "?")
 _single = re.compile(r"(?<!\S)(?:[^\W\d_][\s.\-_*]+){2,}[^\W\d_](?!\S)")
 _other = re.compile(r"[\W\d_]+")
 
 
+def sentences(text: str) -> list[list[str]]:
+    """Words of each sentence of a text, as they stand there; joined runs of single letters come last."""
+    out = []
+    for line in text.split("\n"):
+        own: list[str] = []
+        for word in line.split():
+            own.append(word)
+            if word.endswith(_ends):
+                out.append(own)
+                own = []
+        out.append(own)
+    return [s for s in out if s] + [[_other.sub("", m.group())] for m in _single.finditer(text)]
+
+
 def words_of(text: str) -> set[str]:
     """The distinct normalised words of a text, joined runs of single letters among them."""
     found = {plain(w) for w in set(text.split())}
@@ -78,22 +101,31 @@ def plain(word: str) -> str:
     return core.lower()
 
 
-def sentences(text: str) -> list[str]:
-    return [s for s in _sentence.split(text) if s.strip()]
-
-
 class Machine:
-    """A trained scorer of words and texts."""
+    """A trained scorer of sentences and texts."""
 
     def __init__(self, landmarks: Landmarks, weights: np.ndarray, bias: float):
         self.landmarks, self.weights, self.bias = landmarks, weights, bias
         self.key = uuid.uuid4().hex  # tells machines apart in a worker that outlives them
         self.text_weights, self.text_bias = np.array([1.0] + [0.0] * (WORST + len(STEPS) - 1)), 0.0
 
+
     def margins(self, words: list[str]) -> np.ndarray:
+        """Of words, each a sentence by itself."""
         return self.landmarks.values(words) @ self.weights + self.bias
 
 
+def pooled(marks: Landmarks, texts: list[str]) -> tuple[np.ndarray, list[int]]:
+    """Landmark kernels of each sentence that has any, and which text it is in."""
+    own = [(i, {w for w in map(plain, words) if w}) for i, text in enumerate(texts) for words in sentences(text)]
+    distinct = sorted(set().union(*(words for _, words in own)))
+    values = np.concatenate([marks.values(distinct[a : a + 4000]) for a in range(0, max(1, len(distinct)), 4000)])
+    near = {w: i for i, (w, some) in enumerate(zip(distinct, values.any(axis=1).tolist(), strict=True)) if some}
+    rows = [(i, [near[w] for w in words if w in near]) for i, words in own]
+    rows = [(i, at) for i, at in rows if at]
+    return np.array([values[at].max(axis=0) for _, at in rows]).reshape(len(rows), len(marks.words)).astype(np.float32), [i for i, _ in rows]
+
+
 class Scorer:
     """A machine with the margins of words it has met, in bounded memory."""
 
@@ -124,27 +156,41 @@ class Scorer:
         return (1 / (1 + np.exp(-SLOPE * np.clip(m, -50, 50)))).tolist()
 
 
-def fit(landmarks: list[str], positive: dict[str, float], negative: dict[str, float]) -> Machine:
-    """A machine over words from weighted positive and negative words."""
-    marks = Landmarks(landmarks)
-    n = len(landmarks)
-    gram = np.zeros((n, n))
-    for i in range(n):
-        row = kernel(np.repeat(marks.codes[i : i + 1], n, axis=0), marks.codes)
-        gram[i] = row / np.sqrt(marks.own[i] * marks.own)
-    values, vectors = np.linalg.eigh(gram)
+def nystrom(marks: Landmarks) -> np.ndarray:
+    """What whitens kernels with the landmarks: the inverse square root of their own kernel matrix, its negative part left out."""
+    gram = marks.values(marks.words)
+    values, vectors = np.linalg.eigh((gram + gram.T) / 2)
     keep = values > 1e-6
-    whiten = vectors[:, keep] / np.sqrt(values[keep])
-    x = np.vstack([marks.values(list(positive)), marks.values(list(negative)), np.zeros((1, n))]) @ whiten
-    y = np.concatenate([np.ones(len(positive)), -np.ones(len(negative) + 1)])
-    share = np.array([*positive.values(), *negative.values(), max(negative.values(), default=1.0)], float)
-    share[y > 0] *= 0.5 / share[y > 0].sum()
-    share[y < 0] *= 0.5 / share[y < 0].sum()
-    weights, bias = _squared_hinge(x, y, share)
+    return vectors[:, keep] / np.sqrt(values[keep])
+
+
+def fit(landmarks: list[str], pooled: np.ndarray, bag: np.ndarray, clean: int) -> Machine:
+    """A machine from sentences' kernels; ``bag`` numbers the toxic document of a sentence, -1 for sentences of the ``clean`` other ones."""
+    marks = Landmarks(landmarks)
+    whiten = nystrom(marks)
+    x = np.vstack([pooled @ whiten, np.zeros((1, whiten.shape[1]))])  # the last: all sentences of clean documents like no landmark
+    bag = np.append(bag, -1)
+    of, inside = bag[bag >= 0], np.flatnonzero(bag >= 0)
+    worth = pooled.max(axis=1)[inside] if len(inside) else np.zeros(0)
+    chosen: np.ndarray | None = None
+    weights, bias = np.zeros(x.shape[1]), -1.0
+    for _ in range(TURNS):
+        order = np.lexsort((-worth, of))
+        best = inside[order[np.flatnonzero(np.diff(of[order], prepend=-1))]]
+        pick = np.union1d(best, inside[worth > 0]) if chosen is not None else best
+        if chosen is not None and np.array_equal(pick, chosen):
+            break
+        chosen = pick
+        rows = np.concatenate([pick, np.flatnonzero(bag < 0)])
+        y = np.where(bag[rows] >= 0, 1.0, -1.0)
+        share = np.where(y > 0, 0.5 / max(1, len(pick)), 0.5 / max(1, len(rows) - len(pick) - 1 + clean))
+        share[-1] *= clean
+        weights, bias = _squared_hinge(x[rows], y, share)
+        worth = x[inside] @ weights + bias
     return Machine(marks, whiten @ weights, bias)
 
 
-def _squared_hinge(x: np.ndarray, y: np.ndarray, share: np.ndarray, ridge: float = 1e-3, steps: int = 30) -> tuple[np.ndarray, float]:
+def _squared_hinge(x: np.ndarray, y: np.ndarray, share: np.ndarray, ridge: float = 1e-4, steps: int = 30) -> tuple[np.ndarray, float]:
     """Newton's method on the regularised squared hinge loss."""
     x = np.hstack([x, np.ones((len(x), 1))])
     penalty = np.full(x.shape[1], ridge)
@@ -185,7 +231,7 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, id_col
         drop_state()
         for batch in batches:
             for toxic, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                found = sorted(set().union(words_of(text), *map(words_of, sentences(text))))
+                found = sorted(words_of(text))
                 yield pa.RecordBatch.from_arrays([pa.array([toxic] * len(found), pa.int32()), pa.array(found, pa.string())], names=["toxic", "word"])
 
     first = sample.where("half = 0").select("toxic", "text")
@@ -195,12 +241,25 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, id_col
     seen = materialize(first.mapInArrow(words, "toxic int, word string").groupBy("word").agg(F.count_if(F.col("toxic") == 1).alias("bad"), F.count_if(F.col("toxic") == 0).alias("good")), "toxicity-words")
     lift = (F.col("bad") / sizes[1]) / ((F.col("good") + 0.5) / sizes[0])
     marked = (F.col("bad") >= LEAST_DOCS) & (lift >= LIFT) & (F.length("word") >= LEAST_LETTERS)
-    ranked = seen.where(marked).select("word", "bad", (F.col("bad") * F.log(lift)).alias("worth")).orderBy(F.desc("worth"), "word").limit(POSITIVES).collect()
+    ranked = seen.where(marked).select("word", (F.col("bad") * F.log(lift)).alias("worth")).orderBy(F.desc("worth"), "word").limit(CANDIDATES).collect()
     landmarks = _spread([r["word"][:WIDTH] for r in ranked])
     if not landmarks:
         return None
-    clean = seen.where((F.col("good") > 0) & ~marked).orderBy(F.xxhash64("word"), "word").limit(NEGATIVES).select("word", "good").collect()
-    machine = fit(landmarks, {r["word"]: float(r["bad"]) for r in ranked}, {r["word"]: math.sqrt(r["good"]) for r in clean})
+
+    def of_sentences(batches) -> Iterator[pa.RecordBatch]:
+        drop_state()
+        marks = Landmarks(landmarks)
+        for batch in chunks(batches):
+            values, text = pooled(marks, batch.column(1).to_pylist())
+            text = np.array(text, np.int64)
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(text)), batch.column(2).take(pa.array(text)), pa.array(map(bytes, values), pa.binary())], names=["toxic", "doc", "kernels"])
+
+    marked = first.select("toxic", "text", F.xxhash64("text").alias("doc")).mapInArrow(of_sentences, "toxic int, doc long, kernels binary")
+    marked = marked.orderBy(F.xxhash64("kernels", "doc"), "toxic").limit(MOST_SENTENCES).toArrow()
+    values = np.frombuffer(b"".join(marked.column(2).to_pylist()), np.float32).reshape(-1, len(landmarks)).astype(float)
+    toxic = marked.column(0).to_numpy() == 1
+    bag = np.where(toxic, np.unique(marked.column(1).to_numpy(), return_inverse=True)[1], -1)
+    machine = fit(landmarks, values, bag, sizes[0])
 
     def worst(batches) -> Iterator[pa.RecordBatch]:
         drop_state()
@@ -213,7 +272,7 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, id_col
     y = np.array([1.0 if r["toxic"] else -1.0 for r in rows])
     if len(set(y)) == 2:
         x = np.array([r["worst"] for r in rows])
-        machine.text_weights, machine.text_bias = _squared_hinge(x, y, np.full(len(y), 1 / len(y)), 1e-4)
+        machine.text_weights, machine.text_bias = _squared_hinge(x, y, np.full(len(y), 1 / len(y)))
     return machine
 
 

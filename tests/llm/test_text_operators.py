@@ -273,6 +273,70 @@ def test_kernel_of_short_words_gaps_and_scripts():
     assert toxicity.LEAST_LETTERS == string_kernel.LENGTH
 
 
+def plain_values(word, mark):
+    """Normalised kernel of a word of up to WIDTH letters and a landmark, by enumeration; 0 where too few close triples are shared."""
+    from itertools import combinations
+
+    def places(w):
+        return [(p, tuple(map(string_kernel.letter_code, (w[i] for i in p)))) for p in combinations(range(len(w)), string_kernel.LENGTH)]
+
+    def close(w):
+        return {t for p, t in places(w) if all(b - a <= string_kernel.GAP + 1 for a, b in zip(p, p[1:]))}
+
+    def product(s, t):
+        return sum(string_kernel.DECAY ** (p[-1] - p[0] + q[-1] - q[0] + 2) for p, a in places(s) for q, b in places(t) if a == b)
+
+    a, b = close(word), close(mark)
+    if len(a & b) < min(string_kernel.COMMON, len(a), len(b)) or not a & b:
+        return 0.0
+    return product(word, mark) / math.sqrt(product(word, word) * product(mark, mark))
+
+
+def test_sentence_kernels_against_enumeration():
+    names = ["moron", "scum", "дурак"]
+    marks = string_kernel.Landmarks(names)
+    texts = ["You mo-ron! A clean line\nand the sc_um of. it", "", "дуррак, s c u m", "nothing here"]
+    assert toxicity.sentences("a b. c\nd! e") == [["a", "b."], ["c"], ["d!"], ["e"]]
+    got, of = toxicity.pooled(marks, texts)
+    want = []
+    for i, text in enumerate(texts):
+        for sentence in toxicity.sentences(text):
+            row = [max((plain_values(w, m) for w in map(toxicity.plain, sentence) if w), default=0.0) for m in names]
+            if any(row):
+                want.append((i, row))
+    assert of == [i for i, _ in want] and np.allclose(got, [row for _, row in want], atol=1e-6)
+    whiten = toxicity.nystrom(marks)
+    assert np.allclose(whiten.T @ marks.values(names) @ whiten, np.eye(whiten.shape[1]))
+
+
+def test_machine_learns_from_sentences_of_toxic_documents():
+    """Each toxic document has one bad sentence among many others; the machine finds which."""
+    draw = random.Random(1)
+    names = ["blockhead", "nitwit", "garden"]
+    marks = string_kernel.Landmarks(names)
+    rows, bag = [], []
+    for d in range(60):
+        toxic = d % 2
+        for k in range(6):
+            word = draw.choice(["blockhead", "nitwit"]) if toxic and k == 2 else draw.choice(["garden", "gardens", "window"])
+            values, _ = toxicity.pooled(marks, [word])
+            rows += list(values)
+            bag += [d if toxic else -1] * len(values)
+    machine = toxicity.fit(names, np.array(rows), np.array(bag), 30)
+    good, bad = machine.margins(["garden", "window"]), machine.margins(["blockhead", "nitwit", "nitt-wit".replace("-", "")])
+    assert (good < 0).all() and (bad > 0).all()
+
+
+def test_toxicity_of_odd_tables(spark):
+    docs = spark.createDataFrame([(i, f"word{i % 5} " + ("nasty " if i % 2 else "kind ") + "end.", "x") for i in range(80)], "doc_id long, text string, score string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(80)] + [(1, None), (3, 1), (None, 1)], "doc_id long, toxic int")
+    machine = toxicity.train(docs, labels)
+    new = spark.createDataFrame([(1, "nasty " * 60_000), (2, "kind " * 60_000), (1, "nasty."), (1, "nasty."), (None, "nasty word")], "doc_id long, text string")
+    assert sorted(r["predicted"] for r in toxicity.score(new, machine).collect()) == [0, 1, 1, 1, 1]
+    assert toxicity.score(docs.limit(0), machine).count() == 0 and toxicity.clean(docs.limit(0), machine).count() == 0
+    assert toxicity.train(docs.limit(0), labels) is None and toxicity.train(docs, labels.limit(0)) is None
+
+
 def test_toxicity(spark):
     draw = random.Random(2)
     plain = ["table river stone window garden paper music letter".split()[draw.randrange(8)] + draw.choice("aeiou") for _ in range(60)]
