@@ -296,7 +296,7 @@ def test_sentence_kernels_against_enumeration():
     names = ["moron", "scum", "дурак"]
     marks = string_kernel.Landmarks(names)
     texts = ["You mo-ron! A clean line\nand the sc_um of. it", "", "дуррак, s c u m", "nothing here"]
-    assert toxicity.sentences("a b. c\nd! e") == [["a", "b."], ["c"], ["d!"], ["e"]]
+    assert toxicity.sentences("aa bb. cc\ndd! ee") == [["aa", "bb."], ["cc"], ["dd!"], ["ee"]]
     got, of = toxicity.pooled(marks, texts)
     want = []
     for i, text in enumerate(texts):
