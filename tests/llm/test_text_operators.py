@@ -312,7 +312,7 @@ def test_sentence_kernels_against_enumeration():
 def test_machine_learns_from_sentences_of_toxic_documents():
     """Each toxic document has one bad sentence among many others; the machine finds which."""
     draw = random.Random(1)
-    names = ["blockhead", "nitwit", "garden"]
+    names = ["blockhead", "nitwit", "gardener"]
     marks = string_kernel.Landmarks(names)
     rows, bag = [], []
     for d in range(60):
@@ -323,7 +323,7 @@ def test_machine_learns_from_sentences_of_toxic_documents():
             rows += list(values)
             bag += [d if toxic else -1] * len(values)
     machine = toxicity.fit(names, np.array(rows), np.array(bag), 30)
-    good, bad = machine.margins(["garden", "window"]), machine.margins(["blockhead", "nitwit", "nitt-wit".replace("-", "")])
+    good, bad = machine.margins(["garden", "window"]), machine.margins(["blockhead", "nitwit", "nittwit"])
     assert (good < 0).all() and (bad > 0).all()
 
 
