@@ -32,6 +32,13 @@ def small_batches(df: DataFrame) -> DataFrame:
     return df
 
 
+def trim() -> None:
+    """Give memory that this Python worker has freed back to the system; other workers and the JVM share the executor's."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # other C libraries have no such function
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 _state: dict = {}
 
 
@@ -46,8 +53,7 @@ def worker_state(key: object, make: Callable):
         _state.clear()
         gc.collect()
         relax_gc()
-        with contextlib.suppress(OSError, AttributeError):  # other C libraries have no such function
-            ctypes.CDLL(None).malloc_trim(0)
+        trim()
         _state.update(value=make(), key=key)
     return _state["value"]
 

@@ -328,7 +328,7 @@ def test_machine_learns_from_sentences_of_toxic_documents():
 
 
 def test_toxicity_of_odd_tables(spark):
-    docs = spark.createDataFrame([(i, f"word{i % 5} " + ("nasty " if i % 2 else "kind ") + "end.", "x") for i in range(80)], "doc_id long, text string, score string")
+    docs = spark.createDataFrame([(i, f"page{'abcdefgh'[i % 8]}{'klmnopqrst'[i // 8]} " + ("nasty " if i % 2 else "kind ") + "end.", "x") for i in range(80)], "doc_id long, text string, score string")
     labels = spark.createDataFrame([(i, i % 2) for i in range(80)] + [(1, None), (3, 1), (None, 1)], "doc_id long, toxic int")
     machine = toxicity.train(docs, labels)
     new = spark.createDataFrame([(1, "nasty " * 60_000), (2, "kind " * 60_000), (1, "nasty."), (1, "nasty."), (None, "nasty word")], "doc_id long, text string")
