@@ -12,15 +12,15 @@ others.  A sentence's kernels with them, whitened by the landmarks' own kernel m
 (its negative part left out, as the sparse kernel isn't definite), are the Nyström
 features of a linear support vector machine with squared hinge loss.  It is trained on
 sentences, each with its document's label.  Not every sentence of a toxic document is
-toxic: the machine starts from each one's sentence nearest to a landmark, and then
+toxic: the machine starts from those nearest to a landmark, and then
 takes in turn those that it finds toxic itself, one of each document at least.  A text's words get margins as sentences
 of one word; a second machine of the same loss, trained on the other half of the
 sample, turns the margins of the worst ones, and how many lie above given steps, into
 the margin of the text.
 
 Training reads whole texts of a bounded sample of labelled documents, about
-``PER_CLASS`` of each label, chosen by a hash of their ids, and of their sentences
-that resemble any landmark at most ``MOST_SENTENCES``, chosen by a hash.
+``PER_CLASS`` of each label, chosen by a hash of their ids, and of each document the
+``SENTENCES`` nearest to any landmark; so one task can hold them all.
 
 Defined cases: a null or empty text scores as a text without any landmark's
 likeness; repeated rows each get their row; labels that are null are ignored, and
@@ -49,10 +49,12 @@ from .common import chunks, documents, drop_state, map_texts, small_batches, wor
 from .language_id import fold_of
 from .string_kernel import WIDTH, Landmarks, kernel
 
-#: Training documents of a label, about; landmarks and words that they are chosen from, at most; sentences of the training, at most.
-PER_CLASS, LANDMARKS, CANDIDATES, MOST_SENTENCES = 3000, 128, 2000, 200_000
+#: Training documents of a label, about; landmarks and words that they are chosen from, at most; sentences of a training document.
+PER_CLASS, LANDMARKS, CANDIDATES, SENTENCES = 3000, 128, 2000, 32
 #: Letters of a landmark, at least; worst words whose margins decide on a text; turns in which toxic sentences are chosen.
-LEAST_LETTERS, WORST, TURNS = 3, 4, 6
+LEAST_LETTERS, WORST, TURNS = 3, 4, 3
+#: Kernel with a landmark above which a toxic document's sentence counts as toxic at the start.
+NEAR = 0.9
 #: A text's words are counted above each of these margins.
 STEPS = (0.0, 0.3, 0.5, 0.7, 0.8)
 #: A landmark occurs in this many toxic training documents at least and is this many times as frequent there.
@@ -168,7 +170,7 @@ def fit(landmarks: list[str], pooled: np.ndarray, bag: np.ndarray, clean: int) -
     """A machine from sentences' kernels; ``bag`` numbers the toxic document of a sentence, -1 for sentences of the ``clean`` other ones."""
     marks = Landmarks(landmarks)
     whiten = nystrom(marks)
-    x = np.vstack([pooled @ whiten, np.zeros((1, whiten.shape[1]))])  # the last: all sentences of clean documents like no landmark
+    x = np.vstack([pooled.astype(np.float32) @ whiten.astype(np.float32), np.zeros((1, whiten.shape[1]), np.float32)])  # the last: all sentences of clean documents like no landmark
     bag = np.append(bag, -1)
     of, inside = bag[bag >= 0], np.flatnonzero(bag >= 0)
     worth = pooled.max(axis=1)[inside] if len(inside) else np.zeros(0)
@@ -177,7 +179,7 @@ def fit(landmarks: list[str], pooled: np.ndarray, bag: np.ndarray, clean: int) -
     for _ in range(TURNS):
         order = np.lexsort((-worth, of))
         best = inside[order[np.flatnonzero(np.diff(of[order], prepend=-1))]]
-        pick = np.union1d(best, inside[worth > 0]) if chosen is not None else best
+        pick = np.union1d(best, inside[worth > (0 if chosen is not None else NEAR)])
         if chosen is not None and np.array_equal(pick, chosen):
             break
         chosen = pick
@@ -192,18 +194,18 @@ def fit(landmarks: list[str], pooled: np.ndarray, bag: np.ndarray, clean: int) -
 
 def _squared_hinge(x: np.ndarray, y: np.ndarray, share: np.ndarray, ridge: float = 1e-4, steps: int = 30) -> tuple[np.ndarray, float]:
     """Newton's method on the regularised squared hinge loss."""
-    x = np.hstack([x, np.ones((len(x), 1))])
+    x = np.hstack([x, np.ones((len(x), 1), x.dtype)])
     penalty = np.full(x.shape[1], ridge)
     penalty[-1] = 1e-8
     w = np.zeros(x.shape[1])
     for _ in range(steps):
         short = 1 - y * (x @ w)
         on = short > 0
-        a = x[on] * share[on, None]
+        a = x[on] * share[on, None].astype(x.dtype)
         grad = penalty * w - a.T @ (y[on] * short[on])
         move = np.linalg.solve(np.diag(penalty) + a.T @ x[on], grad)
         w = w - move
-        if np.abs(move).max() < 1e-9:
+        if np.abs(move).max() < 1e-6:
             break
     return w[:-1], float(w[-1])
 
@@ -252,14 +254,26 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, id_col
         for batch in chunks(batches):
             values, text = pooled(marks, batch.column(1).to_pylist())
             text = np.array(text, np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(text)), batch.column(2).take(pa.array(text)), pa.array(map(bytes, values), pa.binary())], names=["toxic", "doc", "kernels"])
-
-    marked = first.select("toxic", "text", F.xxhash64("text").alias("doc")).mapInArrow(of_sentences, "toxic int, doc long, kernels binary")
-    marked = marked.orderBy(F.xxhash64("kernels", "doc"), "toxic").limit(MOST_SENTENCES).toArrow()
-    values = np.frombuffer(b"".join(marked.column(2).to_pylist()), np.float32).reshape(-1, len(landmarks)).astype(float)
-    toxic = marked.column(0).to_numpy() == 1
-    bag = np.where(toxic, np.unique(marked.column(1).to_numpy(), return_inverse=True)[1], -1)
-    machine = fit(landmarks, values, bag, sizes[0])
+            order = np.lexsort((-values.max(axis=1, initial=0), text))
+            own = text[order]
+            nearest = order[np.arange(len(own)) - np.searchsorted(own, own) < SENTENCES]
+            at = pa.array(text[nearest])
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(at), batch.column(2).take(at), pa.array(map(bytes, values[nearest]), pa.binary())], names=["toxic", "doc", "kernels"])
+
+    clean_docs = sizes[0]
+
+    def learn(batches) -> Iterator[pa.RecordBatch]:
+        table = pa.Table.from_batches(batches, pa.schema([("toxic", pa.int32()), ("doc", pa.int64()), ("kernels", pa.binary())]))
+        values = np.frombuffer(b"".join(table.column(2).to_pylist()), np.float32).reshape(-1, len(landmarks))
+        _, bag = np.unique(table.column(1).to_numpy(), return_inverse=True)
+        found = fit(landmarks, values, np.where(table.column(0).to_numpy() == 1, bag, -1), clean_docs)
+        yield pa.RecordBatch.from_arrays([pa.array([found.weights.tobytes()], pa.binary()), pa.array([found.bias])], names=["weights", "bias"])
+
+    rows = first.select("toxic", "text", F.xxhash64("text").alias("doc")).mapInArrow(of_sentences, "toxic int, doc long, kernels binary")
+    # at most SENTENCES rows for each document of the bounded sample
+    rows = rows.repartition(1).sortWithinPartitions("toxic", "doc", "kernels")
+    found = rows.mapInArrow(learn, "weights binary, bias double").first()
+    machine = Machine(Landmarks(landmarks), np.frombuffer(found["weights"]), found["bias"])
 
     def worst(batches) -> Iterator[pa.RecordBatch]:
         drop_state()
