@@ -5,10 +5,12 @@ hold as a subsequence, ``DECAY`` to the power of the letters that the two
 occurrences span.  Gaps and inserted letters lower it but don't end it.  Values
 are normalised, so a word has 1 with itself.
 
-Two words whose subsequences with at most ``GAP`` letters between neighbours share
-fewer than ``COMMON`` triples, or fewer than one of them has, have the value 0 by
-definition; that keeps the kernel sparse and lets almost all words be settled by
-table lookups.  Words of fewer than ``LENGTH`` letters have no subsequence.
+A word whose triples with at most ``GAP`` letters between neighbours include, place by
+place, fewer than one in ``SHARE`` of a landmark's, and ``COMMON`` at least, has the
+value 0 with it by definition; so have all words that share no triple.  Of a landmark
+or a word with fewer triples than that all are asked for.  This keeps the kernel sparse
+and lets most words be settled by table lookups.  Words of fewer than ``LENGTH``
+letters have no subsequence.
 """
 
 from __future__ import annotations
@@ -17,8 +19,11 @@ import unicodedata
 
 import numpy as np
 
-#: Letters of a subsequence, weight of each spanned letter, close triples that two words must share, and their gaps at most.
-LENGTH, DECAY, COMMON, GAP = 3, 0.6, 2, 2
+#: Letters of a subsequence, weight of each spanned letter, close triples that a word must share with a landmark, as a number
+#: and as a share of the landmark's, and their gaps at most.
+LENGTH, DECAY, COMMON, SHARE, GAP = 3, 0.6, 2, 5, 2
+#: Places of the counters of shared triples.
+_LEVELS = 5
 #: Words are read in windows of this many letters, half of it apart.
 WIDTH = 16
 _CODES = 64
@@ -90,13 +95,30 @@ class Landmarks:
         self.own = kernel(self.codes, self.codes)
         n = -(-len(words) // 64)
         self.masks = np.zeros((_CODES**3, n), np.uint64)
-        self.short = np.zeros(n, np.uint64)  # landmarks with fewer triples than COMMON
+        self.need = np.zeros(len(words), np.int64)
         for i, row in enumerate(triples(self.codes)):
             self.masks[row[row > 0], i // 64] |= np.uint64(1 << (i % 64))
-            if len(np.unique(row[row > 0])) < COMMON:
-                self.short[i // 64] |= np.uint64(1 << (i % 64))
+            held = len(np.unique(row[row > 0]))
+            self.need[i] = min(held, max(COMMON, held // SHARE))
         self.masks[0] = 0
 
+    def _shared(self, close: np.ndarray) -> np.ndarray:
+        """How many of each word's close triples each landmark holds, by counters of a bit a landmark; at most 2 ** _LEVELS."""
+        marks = self.masks[close]
+        level = np.zeros((_LEVELS + 1, *marks[:, 0].shape), np.uint64)
+        for k in range(marks.shape[1]):
+            carry = marks[:, k]
+            for c in level[:-1]:
+                both = c & carry
+                c ^= carry
+                carry = both
+            level[-1] |= carry
+        out = np.zeros((len(close), len(self.words)), np.uint8)
+        for k, c in enumerate(level):
+            bits = np.unpackbits(c.view(np.uint8), axis=1, bitorder="little")[:, : len(self.words)]
+            out = np.where(bits > 0, np.uint8(1 << _LEVELS), out) if k == _LEVELS else out + (bits << np.uint8(k))
+        return out
+
     def values(self, words: list[str]) -> np.ndarray:
         """Words by landmarks; a word longer than WIDTH has the largest value of its windows."""
         pieces, of = [], []
@@ -109,15 +131,9 @@ class Landmarks:
         if not pieces:
             return out
         close = triples(codes)
-        marks = self.masks[close]
-        once = np.zeros(marks[:, 0].shape, np.uint64)
-        twice = once.copy()
-        for k in range(marks.shape[1]):
-            twice |= once & marks[:, k]
-            once |= marks[:, k]
-        few = (close > 0).sum(axis=1) < COMMON
-        twice |= once & np.where(few[:, None], ~np.uint64(0), self.short)
-        bits = np.unpackbits(twice.view(np.uint8), axis=1, bitorder="little")[:, : len(self.words)]
+        shared, own = self._shared(close), (close > 0).sum(axis=1)
+        need = np.where(own[:, None] < COMMON, np.maximum(own[:, None], 1), self.need[None, :])
+        bits = (shared > 0) & (shared >= need)
         rows, cols = np.nonzero(bits)
         if len(rows):
             near = np.unique(rows)

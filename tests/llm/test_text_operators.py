@@ -281,22 +281,26 @@ def plain_values(word, mark):
         return [(p, tuple(map(string_kernel.letter_code, (w[i] for i in p)))) for p in combinations(range(len(w)), string_kernel.LENGTH)]
 
     def close(w):
-        return {t for p, t in places(w) if all(b - a <= string_kernel.GAP + 1 for a, b in zip(p, p[1:]))}
+        return [t for p, t in places(w) if all(b - a <= string_kernel.GAP + 1 for a, b in zip(p, p[1:]))]
 
     def product(s, t):
         return sum(string_kernel.DECAY ** (p[-1] - p[0] + q[-1] - q[0] + 2) for p, a in places(s) for q, b in places(t) if a == b)
 
-    a, b = close(word), close(mark)
-    if len(a & b) < min(string_kernel.COMMON, len(a), len(b)) or not a & b:
+    a, b = close(word), set(close(mark))
+    shared = sum(t in b for t in a)
+    need = min(len(b), max(string_kernel.COMMON, len(b) // string_kernel.SHARE))
+    if not shared or shared < (len(a) if len(a) < string_kernel.COMMON else need):
         return 0.0
     return product(word, mark) / math.sqrt(product(word, word) * product(mark, mark))
 
 
 def test_sentence_kernels_against_enumeration():
+    draw = random.Random(6)
     names = ["moron", "scum", "дурак"]
     marks = string_kernel.Landmarks(names)
     texts = ["You mo-ron! A clean line\nand the sc_um of. it", "", "дуррак, s c u m", "nothing here"]
     assert toxicity.sentences("aa bb. cc\ndd! ee") == [["aa", "bb."], ["cc"], ["dd!"], ["ee"]]
+    texts += ["".join(draw.choice("scumordn") for _ in range(draw.randrange(9))) for _ in range(300)]
     got, of = toxicity.pooled(marks, texts)
     want = []
     for i, text in enumerate(texts):
