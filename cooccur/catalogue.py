@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -11,7 +12,10 @@ from cooccur.functions import context, textprep
 from cooccur.functions.context import NeighbourSpec
 from cooccur.operators import assoc, baselines, estimate, keyed, pairs, relational, stripes, vocab
 from cooccur.plans import cost, experiments, measures, scaling, strategy
+from cooccur.plans.scratch import materialize, scratch_root
+from cooccur.sources import packed
 from cooccur.sources.tables import load_table, spread
+from cooccur.streaming import incremental
 
 Query = Callable[[SparkSession, str], DataFrame]
 W2 = NeighbourSpec.window(2)
@@ -97,10 +101,11 @@ _cells_of("stripes_document_w2_cells", full(2), lambda t: stripes.count(t, W2, p
 _cells_of("stripes_w6_cells", full(6), lambda t: stripes.count(t, NeighbourSpec.window(6)))
 _cells_of("stripes_blocked_cells", full(2), lambda t: stripes.count_blocked(t, W2, 16).groupBy("w", "u").agg(F.sum("c").alias("c")))
 _cells_of("strategy_auto_cells", full(2), lambda t: strategy.count(t, W2))
+_cells_of("stripes_hot_cells", full(2), lambda t: stripes.count(t, W2, combine="buffer", hot=[r["w"] for r in vocab.build(t).where("term_id < 8").select(F.col("term").alias("w")).collect()]))
 _cells_of("self_join_cells", full(2), lambda t: baselines.self_join(textprep.positions(t), W2))
 _cells_of("offset_join_cells", full(2), lambda t: baselines.offset_join(textprep.positions(t), W2))
 _cells_of("lead_form_cells", full(2), lambda t: baselines.lead_form(textprep.positions(t), 2))
-_cells_of("stripes_round_trip", full(2), lambda t: stripes.to_cells(stripes.rows(pairs.count(t, W2))))
+_cells_of("stripes_round_trip", full(2), lambda t: stripes.to_cells(stripes.rows(pairs.count(t, W2), 5000)).union(stripes.long_cells(pairs.count(t, W2), 5000)))
 _cells_of(
     "keyed_skeleton_cells", full(2),
     lambda t: keyed.run(
@@ -115,6 +120,43 @@ def stopped_cells(s, d):
     return pairs.count(textprep.token_table(spread(load_table(s, d, "documents").select("doc_id", "text")), stopwords=textprep.STOPWORDS_EN), W2)
 
 
+query("stopped_stripes_cells", _sql["stopped_cells"])(lambda s, d: stripes.count(textprep.token_table(spread(load_table(s, d, "documents").select("doc_id", "text")), stopwords=textprep.STOPWORDS_EN), W2, combine="buffer"))
+
+
+def _packed(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
+    """Code arrays and vocabulary of the documents, packed anew in the scratch folder."""
+    path = f"{scratch_root(s)}/packed-{uuid.uuid4().hex[:8]}"
+    vocabulary = packed.pack(tokens(s, d), path)
+    return packed.coded_tokens(s, path), vocabulary
+
+
+@query("pairs_on_codes", full(2))
+def pairs_on_codes(s, d):
+    codes, vocabulary = _packed(s, d)
+    return packed.decoded_cells(pairs.count(codes, W2), vocabulary)
+
+
+@query("stripes_on_codes", full(2))
+def stripes_on_codes(s, d):
+    codes, vocabulary = _packed(s, d)
+    return packed.decoded_cells(stripes.count(codes, W2, combine="buffer"), vocabulary)
+
+
+@query("packed_corpus", f"WITH {LEN} SELECT count(*) AS documents, CAST(sum(n) AS BIGINT) AS tokens FROM len WHERE n > 0")
+def packed_corpus(s, d):
+    return _packed(s, d)[0].agg(F.count(F.lit(1)).alias("documents"), F.sum(F.size("tokens").cast("long")).alias("tokens"))
+
+
+@query("packed_sizes")
+def packed_sizes(s, d):
+    """Bytes of the texts, and of their codes and vocabulary in files."""
+    path = f"{scratch_root(s)}/packed-{uuid.uuid4().hex[:8]}"
+    packed.pack(tokens(s, d), path)
+    raw = load_table(s, d, "documents").agg(F.sum(F.octet_length("text"))).first()[0]
+    rows = [("text", raw), ("codes", packed.folder_bytes(s, f"{path}/documents")), ("vocabulary", packed.folder_bytes(s, f"{path}/vocabulary"))]
+    return s.createDataFrame(rows, "part string, bytes long")
+
+
 @query("benchmark_in_memory", f"WITH {BENCH}, {cells_sql(2, 2)} SELECT w, u, c FROM cells")
 def benchmark_in_memory(s, d):
     cells = baselines.in_memory_matrix(tokens(s, d, "benchmark"), W2)
@@ -138,6 +180,7 @@ SENTENCE = r"[.!?]+\s+|\n+"
 query("sentence_context", unit_sql(SENTENCE, "benchmark", "item_id"))(lambda s, d: context.unit_cells(textprep.unit_table(load_table(s, d, "benchmark"), "sentence", "item_id")))
 query("sentence_rows", _rows_of(unit_sql(SENTENCE)))(lambda s, d: _row_sums(context.unit_cells(textprep.unit_table(spread(load_table(s, d, "documents").select("doc_id", "text")), "sentence"))))
 query("line_presence_context", unit_sql(r"\n", "benchmark", "item_id", presence=True))(lambda s, d: context.unit_cells(textprep.unit_table(load_table(s, d, "benchmark"), "line", "item_id"), "presence"))
+query("line_presence_rows", _rows_of(unit_sql(r"\n", presence=True)))(lambda s, d: _row_sums(context.unit_cells(textprep.unit_table(spread(load_table(s, d, "documents").select("doc_id", "text")), "line"), "presence")))
 query("turn_rows", _rows_of(unit_sql("", "conversations", "(conv_id, turn)", presence=True)))(lambda s, d: _row_sums(context.unit_cells(textprep.unit_table(load_table(s, d, "conversations").select(F.struct("conv_id", "turn").alias("doc_id"), "text"), "document"), "presence")))
 
 query("tokens", f"WITH {POS} SELECT doc_id, CAST(i - 1 AS INTEGER) AS pos, w AS term FROM pos")(lambda s, d: textprep.positions(tokens(s, d)))
@@ -149,8 +192,6 @@ query("vocab_coverage", f"WITH {POS}, f AS (SELECT w AS term, count(*) AS freq F
 
 @query("encoded_roundtrip", f"WITH {POS} SELECT doc_id, CAST(i - 1 AS INTEGER) AS pos, w AS term FROM pos")
 def encoded_roundtrip(s, d):
-    from cooccur.plans.scratch import materialize
-
     t = tokens(s, d)
     v = materialize(vocab.build(t), "vocab")
     return textprep.positions(vocab.decode(vocab.encode(t, v), v))
@@ -198,7 +239,13 @@ query("vocabulary_size_sketch")(lambda s, d: measures.vocabulary_size(tokens(s,
 query("marginals", CELLS + "SELECT w, CAST(sum(c) AS BIGINT) AS c FROM cells GROUP BY w")(lambda s, d: estimate.marginals(pairs.count(tokens(s, d), W2)))
 MLE = CELLS + "SELECT w, u, round(c / sum(c) OVER (PARTITION BY w), 9) AS p FROM cells"
 query("mle_words", MLE)(lambda s, d: estimate.mle_from_cells(pairs.count(tokens(s, d), W2)).withColumn("p", F.round("p", 9)))
-query("mle_from_stripes", MLE)(lambda s, d: estimate.mle_from_stripes(stripes.rows(stripes.count(tokens(s, d), W2))).withColumn("p", F.round("p", 9)))
+@query("mle_from_stripes", MLE)
+def mle_from_stripes(s, d):
+    """Rows of at most 5,000 entries are held as maps, the others stay cells."""
+    cells = materialize(stripes.count(tokens(s, d), W2, combine="buffer"), "stripe-cells")
+    return estimate.mle_from_stripes(stripes.rows(cells, 5000), stripes.long_cells(cells, 5000)).withColumn("p", F.round("p", 9))
+
+
 BIGRAMS = f"WITH {POS}, {cells_sql(0, 1, 'b')}, uni AS (SELECT w AS u, count(*) AS n FROM pos GROUP BY w), tot AS (SELECT count(*) AS total FROM pos) "
 
 
@@ -215,6 +262,24 @@ def backoff_bigrams(s, d):
     return estimate.backoff_scores(wanted, estimate.bigrams(t), estimate.unigrams(t)).withColumn("score", F.round("score", 9))
 
 
+_THREE = "{0} AS (SELECT a.w AS a, b.w AS w, c.w AS u, count(*) AS c FROM {1} a JOIN {1} b ON a.doc_id = b.doc_id AND b.i = a.i + 1 JOIN {1} c ON a.doc_id = c.doc_id AND c.i = a.i + 2 GROUP BY ALL)"
+
+
+@query(
+    "backoff_trigrams",
+    f"WITH {BENCH}, {_THREE.format('q', 'pos')}, " + POS.replace("tok AS", "tok2 AS").replace("FROM tok)", "FROM tok2)").replace("pos AS", "pos2 AS") + ", " + _THREE.format("t3", "pos2")
+    + ", h3 AS (SELECT a, w, sum(c) AS h FROM t3 GROUP BY a, w), t2 AS (SELECT a.w, c.w AS u, count(*) AS c FROM pos2 a JOIN pos2 c ON a.doc_id = c.doc_id AND c.i = a.i + 1 GROUP BY a.w, c.w), h2 AS (SELECT w, sum(c) AS h FROM t2 GROUP BY w)"
+    + ", t1 AS (SELECT w AS u, count(*) AS n FROM pos2 GROUP BY w), total AS (SELECT count(*) AS total FROM pos2) "
+    + "SELECT q.a, q.w, q.u, round(CASE WHEN t3.c IS NOT NULL THEN t3.c / h3.h WHEN t2.c IS NOT NULL THEN 0.4::DOUBLE * (t2.c / h2.h) ELSE 0.4::DOUBLE * (0.4::DOUBLE * coalesce(n, 0) / total) END, 9) AS score "
+    + "FROM q LEFT JOIN t3 ON q.a = t3.a AND q.w = t3.w AND q.u = t3.u LEFT JOIN h3 ON q.a = h3.a AND q.w = h3.w LEFT JOIN t2 ON q.w = t2.w AND q.u = t2.u LEFT JOIN h2 ON q.w = h2.w LEFT JOIN t1 ON q.u = t1.u, total",
+)
+def backoff_trigrams(s, d):
+    """Trigrams of the benchmark items scored by the counts of the documents."""
+    g = estimate.ngrams(tokens(s, d, "benchmark"), 3)
+    wanted = g.select(F.get("g", F.lit(0)).alias("a"), F.get("g", F.lit(1)).alias("w"), F.get("g", F.lit(2)).alias("u"))
+    return estimate.backoff_trigrams(wanted, tokens(s, d)).withColumn("score", F.round("score", 9))
+
+
 @query("additive_smoothing", CELLS + f", v AS (SELECT count(DISTINCT w) AS n FROM pos) SELECT w, u, round((c + 0.5::DOUBLE) / (sum(c) OVER (PARTITION BY w) + 0.5::DOUBLE * n), 9) AS p FROM cells, v")
 def additive_smoothing(s, d):
     t = tokens(s, d)
@@ -317,6 +382,16 @@ query("interval_events", "SELECT l.event_type AS a, r.event_type AS b, count(*)
 query("recent_events", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY CAST(floor(epoch(ts)) AS BIGINT) RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW) AS recent FROM events")(lambda s, d: relational.events_within(load_table(s, d, "events").select("event_id", "user_id", "ts"), "user_id", "ts", 86400).select("event_id", "recent"))
 query("corpus_cube", "SELECT lang, source, count(*) AS docs, CAST(sum(n_chars) AS BIGINT) AS chars, CAST(grouping(lang, source) AS INTEGER) AS level FROM documents GROUP BY CUBE (lang, source)")(lambda s, d: relational.corpus_cube(load_table(s, d, "documents")))
 
+query("corpus_grouping_sets", "SELECT lang, source, count(*) AS docs, CAST(grouping(lang, source) AS INTEGER) AS level FROM documents GROUP BY GROUPING SETS ((lang, source), (lang), ())")(
+    lambda s, d: load_table(s, d, "documents").groupingSets([["lang", "source"], ["lang"], []], "lang", "source").agg(F.count(F.lit(1)).alias("docs"), F.grouping_id().cast("int").alias("level"))
+)
+_BANDS = "PARTITION BY p_brand ORDER BY p_retailprice, p_partkey"
+query("part_price_bands", f"SELECT p_partkey, CAST(ntile(4) OVER ({_BANDS}) AS INTEGER) AS band, round(percent_rank() OVER ({_BANDS}), 9) AS rank, round(cume_dist() OVER ({_BANDS}), 9) AS share, nth_value(p_partkey, 2) OVER ({_BANDS}) AS second FROM part")(
+    lambda s, d: load_table(s, d, "part").select("p_partkey", *relational.bands("p_brand", "p_retailprice", "p_partkey"))
+)
+_TERMS = r"SELECT DISTINCT unnest(regexp_extract_all(lower(text), '[\p{L}\p{N}]+')) AS term FROM "
+query("terms_in_both", _TERMS + "documents INTERSECT " + _TERMS + "benchmark")(lambda s, d: vocab.build(tokens(s, d)).select("term").intersect(vocab.build(tokens(s, d, "benchmark")).select("term")))
+query("terms_of_benchmark_alone", _TERMS + "benchmark EXCEPT " + _TERMS + "documents")(lambda s, d: vocab.build(tokens(s, d, "benchmark")).select("term").exceptAll(vocab.build(tokens(s, d)).select("term")))
 query("page_hosts", "SELECT regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1) AS host, count(*) AS pages FROM pages GROUP BY 1")(lambda s, d: load_table(s, d, "pages").groupBy(F.parse_url("url", F.lit("HOST")).alias("host")).agg(F.count(F.lit(1)).alias("pages")))
 query("event_props", "SELECT event_type, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k, count(*) AS c FROM events GROUP BY ALL")(lambda s, d: load_table(s, d, "events").groupBy("event_type", F.get_json_object("props", "$.k").cast("int").alias("k")).agg(F.count(F.lit(1)).alias("c")))
 query("order_months", "SELECT CAST(year(o_orderdate) AS INTEGER) AS y, CAST(month(o_orderdate) AS INTEGER) AS m, o_orderpriority, count(*) AS c, count(*) FILTER (WHERE o_orderstatus = 'F') AS filled FROM orders GROUP BY ALL")(
@@ -335,11 +410,28 @@ query(
     + " UNION ALL ".join(f"SELECT {m} AS m, CAST(sum({emitted_sql(m, m)}) AS BIGINT) AS emissions FROM len" for m in range(1, 7))
     + ") SELECT m, emissions, count(*) AS cells FROM e JOIN f ON k <= m GROUP BY m, emissions",
 )(lambda s, d: experiments.window_sweep(tokens(s, d), 6))
+query(
+    "intermediate_data",
+    f"WITH {POS}, len AS (SELECT CAST(len(t) AS BIGINT) AS n FROM tok), near AS (SELECT a.doc_id, a.i, a.w, b.w AS u FROM pos a JOIN pos b ON a.doc_id = b.doc_id AND b.i <> a.i AND b.i - a.i BETWEEN -2 AND 2), "
+    f"e AS (SELECT CAST(sum({emitted_sql(2, 2)}) AS BIGINT) AS r FROM len), c AS (SELECT count(*) AS r FROM (SELECT DISTINCT doc_id % {SPLITS} AS split, w, u FROM near)), "
+    f"s AS (SELECT count(*) AS r, CAST(sum(n) AS BIGINT) AS x FROM (SELECT count(DISTINCT u) AS n FROM near GROUP BY doc_id, i)), k AS (SELECT count(*) AS r FROM (SELECT DISTINCT doc_id % {SPLITS} AS split, w FROM near)), "
+    "z AS (SELECT 'pairs' AS form, r AS records, r * 12 AS bytes FROM e UNION ALL SELECT 'pairs combined', r, r * 12 FROM c UNION ALL SELECT 'stripes', r, r * 8 + x * 8 FROM s UNION ALL SELECT 'stripes combined', k.r, k.r * 8 + c.r * 8 FROM k, c) "
+    "SELECT form, records, bytes, round(bytes / (SELECT r * 12 FROM e), 9) AS ratio FROM z",
+)(lambda s, d: experiments.intermediate_data(tokens(s, d), W2, SPLITS).withColumn("ratio", F.round("ratio", 9)))
+_SWEEP_SQL = ", ".join(f"({p})" for p in PCTS)
+query(
+    "extrapolated_emissions",
+    f"WITH {LEN}, e AS (SELECT pct, CAST(sum({emitted_sql(2, 2)}) AS BIGINT) AS emissions FROM len JOIN documents USING (doc_id) JOIN (VALUES {_SWEEP_SQL}) p(pct) ON doc_id % 100 < pct WHERE lang = 'en' GROUP BY pct), "
+    "f AS (SELECT regr_slope(emissions, pct) * 100 + regr_intercept(emissions, pct) AS told FROM e WHERE pct <= 50) SELECT round(told, 3) AS told, emissions AS true, round(abs(told - emissions) / emissions, 9) AS error FROM f, e WHERE pct = 100",
+)(lambda s, d: experiments.extrapolated(experiments.corpus_sweep(spread(load_table(s, d, "documents").where("lang = 'en'").select("doc_id", "text")), PCTS), 50).select(F.round("told", 3).alias("told"), "true", F.round("error", 9).alias("error")))
 query("linear_fit_emissions", f"WITH {LEN}, r AS (SELECT n, {emitted_sql(2, 2)} AS e FROM len) SELECT round(regr_slope(e, n), 6) AS slope, round(regr_intercept(e, n), 6) AS intercept, round(regr_r2(e, n), 6) AS r2 FROM r")(
     lambda s, d: scaling.linear_fit(tokens(s, d).select(F.size("tokens").cast("long").alias("n")).withColumn("e", measures._emitted(F.col("n"), W2)), "n", "e").select(*[F.round(c, 6).alias(c) for c in ("slope", "intercept", "r2")])
 )
-query("timings")(lambda s, d: experiments.timings(load_table(s, d, "documents").select("doc_id", "text")))
-query("speedup_timings")(lambda s, d: scaling.speedup(experiments.timings(load_table(s, d, "benchmark").select(F.col("item_id").alias("doc_id"), "text"), ("pairs", "stripes")).select(F.when(F.col("algo") == "pairs", 1).otherwise(2).alias("workers"), "seconds")))
+query("timings")(lambda s, d: experiments.timings(load_table(s, d, "documents").select("doc_id", "text"), runs=1))
+query("share_timings")(lambda s, d: experiments.priced(experiments.timings(load_table(s, d, "documents").select("doc_id", "text"), ("pairs", "stripes_buffered"), pcts=(25, 50, 75, 100), runs=1)))
+query("window_timings")(lambda s, d: experiments.priced(experiments.timings(load_table(s, d, "documents").select("doc_id", "text"), ("stripes_buffered",), windows=(2, 3, 4, 5, 6), runs=1)))
+query("share_timing_fits")(lambda s, d: scaling.linear_fit(experiments.timings(load_table(s, d, "documents").select("doc_id", "text"), ("pairs", "stripes_buffered"), pcts=(25, 50, 75, 100), runs=1), "emissions", "seconds", "algo"))
+query("window_timing_fits")(lambda s, d: scaling.linear_fit(experiments.timings(load_table(s, d, "documents").select("doc_id", "text"), ("stripes_buffered",), windows=(2, 3, 4, 5, 6), runs=1), "m", "seconds", "algo"))
 
 # money: a task of the cluster a million emissions long takes its share of an hour
 _RUNS = "SELECT CAST(20 + 20 * (nationkey % 4) AS INTEGER) AS workers, CAST(1000 + 100 * nationkey AS BIGINT) AS seconds FROM (SELECT n_nationkey AS nationkey FROM nation)"
@@ -355,6 +447,12 @@ query("instance_cost_whole_hours", f"SELECT workers, seconds, round((workers + 1
 query("storage_placement", "SELECT gb, runs, months, round(gb * runs * 0.10::DOUBLE, 6) AS send_usd, round(gb * (0.10::DOUBLE + months * 0.15::DOUBLE), 6) AS keep_usd, CASE WHEN gb * runs * 0.10::DOUBLE > gb * (0.10::DOUBLE + months * 0.15::DOUBLE) THEN 'keep' ELSE 'send' END AS choice FROM (SELECT 4.69::DOUBLE AS gb, CAST(n_nationkey + 1 AS INTEGER) AS runs, CAST(1 + n_nationkey % 5 AS INTEGER) AS months FROM nation)")(
     lambda s, d: cost.placement(load_table(s, d, "nation").select(F.lit(4.69).alias("gb"), (F.col("n_nationkey") + 1).cast("int").alias("runs"), (1 + F.col("n_nationkey") % 5).cast("int").alias("months")))
 )
+query("larger_job_price", "SELECT 400 AS workers, CAST(28800 AS BIGINT) AS seconds, round(400 * 0.10::DOUBLE * 8, 6) AS usd")(
+    lambda s, d: cost.instance_cost(s.createDataFrame([(400, 28800)], "workers int, seconds long"), masters=0)
+)
+query("transfer_and_storage", "SELECT source, CAST(sum(strlen(text)) AS BIGINT) AS bytes, round(sum(strlen(text)) / 1e9 * 0.10::DOUBLE, 9) AS in_usd, round(sum(strlen(text)) / 1e9 * 0.17::DOUBLE, 9) AS out_usd, round(sum(strlen(text)) / 1e9 * 0.15::DOUBLE, 9) AS month_usd FROM documents GROUP BY source")(
+    lambda s, d: cost.data_cost(load_table(s, d, "documents").groupBy("source").agg(F.sum(F.octet_length("text").cast("long")).alias("bytes")))
+)
 query("bill_rollup", f"WITH r AS ({_RUNS}), i AS (SELECT 'instances' AS component, CAST(workers AS VARCHAR) AS item, round((workers + 1) * 0.10::DOUBLE * (CAST(seconds AS DOUBLE) / 3600), 6) AS usd FROM r UNION ALL SELECT 'storage', n_name, round(4.69::DOUBLE * n_regionkey * 0.15::DOUBLE, 6) FROM nation) SELECT component, item, round(sum(usd), 6) AS usd, CAST(grouping(component, item) AS INTEGER) AS level FROM i GROUP BY ROLLUP (component, item)")(
     lambda s, d: cost.bill(
         cost.instance_cost(_runs(s, d)).select(F.lit("instances").alias("component"), F.col("workers").cast("string").alias("item"), "usd")
@@ -367,17 +465,21 @@ query("speedup_table", f"WITH r AS (SELECT DISTINCT workers, seconds FROM ({_RUN
 @query("stream_totals", "SELECT event_type, count(*) AS n FROM events GROUP BY event_type")
 def stream_totals(s, d):
     """The table of events read as a stream, its counts by type updated batch by batch."""
-    import uuid
-
-    from cooccur.plans.scratch import scratch_root
-    from cooccur.streaming import incremental
-
     schema = load_table(s, d, "events").schema
     stream = s.readStream.schema(schema).parquet(f"{d.rstrip('/')}/events.parquet*").select("event_type")
     name = f"stream_totals_{uuid.uuid4().hex[:8]}"
     return incremental.drain(stream.groupBy("event_type").agg(F.count(F.lit(1)).alias("n")), name, f"{scratch_root(s)}/{name}")
 
 
+@query("stream_merged_cells", full(2))
+def stream_merged_cells(s, d):
+    """The documents read as a stream, its cells merged into a stored matrix batch by batch."""
+    folder = f"{scratch_root(s)}/stream-{uuid.uuid4().hex[:8]}"
+    schema = load_table(s, d, "documents").schema
+    stream = s.readStream.schema(schema).parquet(f"{d.rstrip('/')}/documents.parquet*").select("doc_id", "text")
+    return incremental.merge_into(stream, W2, f"{folder}/cells", f"{folder}/checkpoint")
+
+
 def queries() -> dict[str, Query]:
     return dict(_queries)
 

@@ -11,14 +11,15 @@ def marginals(cells: DataFrame) -> DataFrame:
 
 
 def mle_from_cells(cells: DataFrame) -> DataFrame:
-    """``(w, u, p)``: each count over its row's total."""
-    return cells.select("w", "u", (F.col("c") / F.sum("c").over(Window.partitionBy("w"))).alias("p"))
+    """``(w, u, p)``: each count over its row's total, by a sum and a join, which the planner can split where a row is long."""
+    return cells.join(marginals(cells).withColumnRenamed("c", "total"), "w").select("w", "u", (F.col("c") / F.col("total")).alias("p"))
 
 
-def mle_from_stripes(row_form: DataFrame) -> DataFrame:
-    """The same from rows with their marginal: no further exchange."""
+def mle_from_stripes(row_form: DataFrame, long_cells: DataFrame | None = None) -> DataFrame:
+    """The same from rows with their marginal: no further exchange; rows kept as ``long_cells`` take the way of cells."""
     share = F.transform_values("h", lambda u, c: c / F.col("c"))
-    return row_form.select("w", F.explode(share).alias("u", "p"))
+    out = row_form.select("w", F.explode(share).alias("u", "p"))
+    return out if long_cells is None else out.union(mle_from_cells(long_cells))
 
 
 def mle(df: DataFrame, a: Column, b: Column, weight: Column | None = None) -> DataFrame:
@@ -35,6 +36,15 @@ def ngrams(tokens: DataFrame, n: int) -> DataFrame:
     return tokens.select(F.explode_outer(grams).alias("g")).where("g IS NOT NULL").groupBy("g").agg(F.count(F.lit(1)).alias("c"))
 
 
+def backoff_trigrams(wanted: DataFrame, tokens: DataFrame, alpha: float = 0.4) -> DataFrame:
+    """Back-off scores of trigrams ``(a, w, u)``: relative frequency if seen, else ``alpha`` times the score of the bigram."""
+    three = ngrams(tokens, 3).select(F.get("g", F.lit(0)).alias("a"), F.get("g", F.lit(1)).alias("w"), F.get("g", F.lit(2)).alias("u"), "c")
+    history = three.groupBy("a", "w").agg(F.sum("c").alias("h"))
+    two = backoff_scores(wanted.select("w", "u").distinct(), bigrams(tokens), unigrams(tokens), alpha)
+    rows = wanted.join(three, ["a", "w", "u"], "left").join(history, ["a", "w"], "left").join(two, ["w", "u"])
+    return rows.select("a", "w", "u", F.when(F.col("c").isNotNull(), F.col("c") / F.col("h")).otherwise(alpha * F.col("score")).alias("score"))
+
+
 def unigrams(tokens: DataFrame) -> DataFrame:
     return tokens.select(F.explode_outer("tokens").alias("u")).where("u IS NOT NULL").groupBy("u").agg(F.count(F.lit(1)).alias("c"))
 

@@ -56,3 +56,9 @@ def corpus_cube(docs: DataFrame) -> DataFrame:
 
 def joint(df: DataFrame, a: Column, b: Column) -> DataFrame:
     return df.groupBy(a.alias("a"), b.alias("b")).agg(F.count(F.lit(1)).alias("c"))
+
+
+def bands(by: str, value: str, key: str, n: int = 4) -> list[Column]:
+    """Within each group: the band of n of equal size, the relative rank, the share at or below, and the second key in order."""
+    w = Window.partitionBy(by).orderBy(value, key)
+    return [F.ntile(n).over(w).alias("band"), F.round(F.percent_rank().over(w), 9).alias("rank"), F.round(F.cume_dist().over(w), 9).alias("share"), F.nth_value(key, 2).over(w).alias("second")]

@@ -1,18 +1,25 @@
-"""Cell counting keyed by matrix row."""
+"""Cell counting keyed by matrix row.
+
+Stripes that are merged within a task are made from integer codes of the task's own
+words in array operations; only rows of words leave it.
+"""
 
 from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from cooccur.functions.context import NeighbourSpec, occurrences
 
-#: Entries that a task of the buffering combiner holds before it sends its stripes on.
-BUFFER = 400_000
-_STRIPE = "w string, h array<struct<u:string,c:bigint>>"
+#: Entries that a task of the buffering combiner holds before it sends its stripes on; tokens that are counted at a time.
+BUFFER, PART = 4_000_000, 1 << 20
+#: Least occurrences of a word whose row is dealt over tasks, least share of all tokens as 1 in so many, and blocks of its row.
+HOT_COUNT, HOT_SHARE, HOT_BLOCKS = 1_000_000, 4096, 64
+_CODE = 22
 
 
 def stripe(neighbours: Column) -> Column:
@@ -20,84 +27,181 @@ def stripe(neighbours: Column) -> Column:
     return F.transform(F.array_distinct(neighbours), lambda u: F.struct(u.alias("u"), F.size(F.filter(neighbours, lambda x: x == u)).cast("long").alias("c")))
 
 
-def local(tokens: DataFrame, spec: NeighbourSpec, per: str = "occurrence") -> DataFrame:
-    """``(w, h)``: a stripe a position that has a neighbour, or one a distinct word of a document."""
+def _schema(tokens: DataFrame) -> str:
+    """Stripes of the tokens' kind: words, or integer codes of a packed corpus."""
+    kind = tokens.schema["tokens"].dataType.elementType.simpleString()
+    return f"w {kind}, h array<struct<u:{kind},c:bigint>>"
+
+
+def local(tokens: DataFrame, spec: NeighbourSpec, per: str = "occurrence", budget: int = BUFFER) -> DataFrame:
+    """``(w, h)``: a stripe a position that has a neighbour, one a distinct word of a document, or of what a task's buffer holds."""
     if per == "occurrence":
         rows = occurrences(tokens, spec).where(F.size("n") > 0)
         return rows.select("w", stripe(F.col("n")).alias("h"))
-    if per != "document":
-        raise ValueError("stripes are kept per 'occurrence' or per 'document'")
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for words in batch.column(0).to_pylist():
-                held: dict[str, dict[str, int]] = {}
-                for i, w in enumerate(words or []):
-                    row = held.setdefault(w, {})
-                    for k in spec.offsets:
-                        if 0 <= i + k < len(words):
-                            row[words[i + k]] = row.get(words[i + k], 0) + 1
-                yield _stripes({w: h for w, h in held.items() if h})
-
-    return tokens.select("tokens").mapInArrow(run, _STRIPE)
-
-
-def _stripes(held: dict[str, dict[str, int]]) -> pa.RecordBatch:
-    rows = [[{"u": u, "c": c} for u, c in h.items()] for h in held.values()]
-    kind = pa.list_(pa.struct([("u", pa.string()), ("c", pa.int64())]))
-    return pa.RecordBatch.from_arrays([pa.array(list(held), pa.string()), pa.array(rows, kind)], names=["w", "h"])
+    if per == "document":
+        return tokens.select("tokens").mapInArrow(lambda batches: _by_document(batches, spec), _schema(tokens))
+    if per != "task":
+        raise ValueError("stripes are kept per 'occurrence', per 'document' or per 'task'")
+    return tokens.select("tokens").mapInArrow(lambda batches: _by_task(batches, spec, budget), _schema(tokens))
+
+
+def _parts(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray, pa.Array]]:
+    """Codes of the tokens of a few documents (null: -1), which document each is in, and the words of the codes."""
+    for batch in batches:
+        column = batch.column(0)
+        lengths = column.value_lengths().fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
+        start = held = 0
+        for i, n in enumerate(lengths.tolist()):
+            held += n
+            if held >= PART or i == len(lengths) - 1:
+                words = column.slice(start, i + 1 - start).flatten().dictionary_encode()
+                if len(words):
+                    yield words.indices.fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64), np.repeat(np.arange(i + 1 - start), lengths[start : i + 1]), words.dictionary
+                start, held = i + 1, 0
+
+
+def _met(codes: np.ndarray, docs: np.ndarray, spec: NeighbourSpec) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """Documents, words and neighbours that meet at each distance; null tokens meet nothing."""
+    n = len(codes)
+    for k in spec.offsets:
+        at, to = (slice(0, max(n - k, 0)), slice(min(k, n), n)) if k > 0 else (slice(min(-k, n), n), slice(0, max(n + k, 0)))
+        same = (docs[at] == docs[to]) & (codes[at] >= 0) & (codes[to] >= 0)
+        yield docs[at][same], codes[at][same], codes[to][same]
+
+
+def _stripes(keys: np.ndarray, counts: np.ndarray, bits: int, words: pa.Array) -> pa.RecordBatch:
+    """Stripes of ascending keys: those of one value above ``bits`` are a row, its word the next ``bits``, the neighbour the last."""
+    row = keys >> bits
+    first = np.flatnonzero(np.diff(row, prepend=-1))
+    low = (1 << bits) - 1
+    cells = pa.StructArray.from_arrays([words.take(pa.array(keys & low)), pa.array(counts)], names=["u", "c"])
+    lists = pa.ListArray.from_arrays(pa.array(np.append(first, len(keys)), pa.int32()), cells)
+    return pa.RecordBatch.from_arrays([words.take(pa.array(row[first] & low)), lists], names=["w", "h"])
+
+
+def _by_document(batches: Iterator[pa.RecordBatch], spec: NeighbourSpec) -> Iterator[pa.RecordBatch]:
+    for codes, docs, words in _parts(batches):
+        if len(words) >= 1 << _CODE or docs[-1] >= 1 << (63 - 2 * _CODE):
+            raise ValueError("a batch holds too many documents or words; lower spark.sql.execution.arrow.maxRecordsPerBatch")
+        keys = [(d << 2 * _CODE) | (w << _CODE) | u for d, w, u in _met(codes, docs, spec)]
+        keys, counts = np.unique(np.concatenate(keys), return_counts=True)
+        if len(keys):
+            yield _stripes(keys, counts, _CODE, words)
+
+
+def _by_task(batches: Iterator[pa.RecordBatch], spec: NeighbourSpec, budget: int) -> Iterator[pa.RecordBatch]:
+    place: dict = {}
+    kind = pa.string()
+    keys, counts, fresh = np.zeros(0, np.int64), np.zeros(0, np.int64), 0
+    waiting: list[tuple[np.ndarray, np.ndarray]] = []
+
+    def merged() -> tuple[np.ndarray, np.ndarray]:
+        k, n = (np.concatenate(c) for c in zip((keys, counts), *waiting, strict=True))
+        order = np.argsort(k, kind="stable")
+        k, n = k[order], n[order]
+        first = np.flatnonzero(np.diff(k, prepend=-1))
+        return k[first], np.add.reduceat(n, first) if len(first) else n
+
+    for codes, docs, words in _parts(batches):
+        kind = words.type
+        own = np.array([*(place.setdefault(w, len(place)) for w in words.to_pylist()), -1], np.int64)[codes]
+        k, n = np.unique(np.concatenate([(w << 32) | u for _, w, u in _met(own, docs, spec)]), return_counts=True)
+        waiting.append((k, n))
+        fresh += len(k)
+        if fresh >= budget:
+            keys, counts = merged()
+            waiting, fresh = [], 0
+            if len(keys) >= budget // 2:
+                yield _stripes(keys, counts, 32, pa.array(place, kind))
+                place, keys, counts = {}, keys[:0], counts[:0]
+    keys, counts = merged()
+    if len(keys):
+        yield _stripes(keys, counts, 32, pa.array(place, kind))
 
 
 def buffered(stripes: DataFrame, budget: int = BUFFER) -> DataFrame:
-    """A task's stripes merged in a bounded buffer; any time of flushing gives the same sums."""
+    """A task's stripes, however made, merged in a bounded buffer; any time of flushing gives the same sums."""
+
+    def flush(held: list[pa.Table]) -> pa.RecordBatch:
+        cells = pa.concat_tables(held).group_by(["w", "u"]).aggregate([("c", "sum")]).sort_by("w").combine_chunks()
+        w, u, c = (cells.column(k).combine_chunks() for k in ("w", "u", "c_sum"))
+        code = w.dictionary_encode().indices.to_numpy()
+        first = np.flatnonzero(np.diff(code, prepend=-1))
+        lists = pa.ListArray.from_arrays(pa.array(np.append(first, len(code)), pa.int32()), pa.StructArray.from_arrays([u, c], names=["u", "c"]))
+        return pa.RecordBatch.from_arrays([w.take(pa.array(first)), lists], names=["w", "h"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[str, dict[str, int]] = {}
+        held: list[pa.Table] = []
         entries = 0
-
         for batch in batches:
-            for w, h in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                row = held.setdefault(w, {})
-                before = len(row)
-                for cell in h:
-                    row[cell["u"]] = row.get(cell["u"], 0) + cell["c"]
-                entries += len(row) - before
+            h = batch.column(1)
+            u, c = h.flatten().flatten()
+            times = h.value_lengths().fill_null(0).to_numpy(zero_copy_only=False)
+            held.append(pa.table({"w": batch.column(0).take(pa.array(np.repeat(np.arange(batch.num_rows), times))), "u": u, "c": c}))
+            entries += len(u)
             if entries >= budget:
-                yield _stripes(held)
-                held.clear()
-                entries = 0
-        if held:
-            yield _stripes(held)
+                yield flush(held)
+                held, entries = [], 0
+        if entries:
+            yield flush(held)
+
+    return stripes.mapInArrow(run, stripes.schema)
+
+
+def hot_words(tokens: DataFrame) -> list[str]:
+    """Words so frequent that their rows are dealt over tasks: by their definition no more than ``HOT_SHARE``."""
+    freq = tokens.select(F.explode_outer("tokens").alias("w")).where("w IS NOT NULL").groupBy("w").agg(F.count(F.lit(1)).alias("n"))
+    often = freq.where(F.col("n") >= HOT_COUNT)
+    total = tokens.agg(F.sum(F.size("tokens").cast("long"))).first()[0] or 0
+    return [r["w"] for r in often.where(F.col("n") * HOT_SHARE >= total).collect()]
 
-    return stripes.mapInArrow(run, _STRIPE)
 
+def merge(stripes: DataFrame, partitions: int | None = None, hot: list[str] | None = None) -> DataFrame:
+    """Element-wise sums as cells, with one exchange, on the row word; the sum spills instead of holding a row in memory.
 
-def merge(stripes: DataFrame, partitions: int | None = None) -> DataFrame:
-    """Element-wise sums as cells, with one exchange, on the row word; the sum spills instead of holding a row in memory."""
-    rows = stripes.repartition(partitions, "w") if partitions else stripes.repartition("w")
-    return rows.select("w", F.inline_outer("h")).groupBy("w", "u").agg(F.sum("c").alias("c"))
+    The rows of ``hot`` words are cut into blocks by a hash of the column word, and
+    exchanged by word and block.
+    """
+    if not hot:
+        rows = stripes.repartition(partitions, "w") if partitions else stripes.repartition("w")
+        return rows.select("w", F.inline_outer("h")).groupBy("w", "u").agg(F.sum("c").alias("c"))
+    block = lambda x: F.pmod(F.xxhash64(x["u"]), F.lit(HOT_BLOCKS)).cast("int")
+    cut = F.transform(F.sequence(F.lit(0), F.lit(HOT_BLOCKS - 1)), lambda b: F.struct(b.alias("block"), F.filter("h", lambda x: block(x) == b).alias("h")))
+    parts = F.when(F.col("w").isin(hot), F.filter(cut, lambda p: F.size(p["h"]) > 0)).otherwise(F.array(F.struct(F.lit(0).alias("block"), F.col("h"))))
+    rows = stripes.select("w", F.inline_outer(parts))
+    rows = rows.repartition(partitions, "w", "block") if partitions else rows.repartition("w", "block")
+    return rows.select("w", "block", F.inline_outer("h")).groupBy("w", "block", "u").agg(F.sum("c").alias("c")).select("w", "u", "c")
 
 
-def count(tokens: DataFrame, spec: NeighbourSpec, combine: str = "off", per: str = "occurrence", partitions: int | None = None) -> DataFrame:
+def count(tokens: DataFrame, spec: NeighbourSpec, combine: str = "off", per: str = "occurrence", partitions: int | None = None, hot: list[str] | None = None) -> DataFrame:
     """Cells by way of stripes; ``combine="buffer"`` merges within tasks first."""
     if combine not in ("off", "buffer"):
         raise ValueError("combine is 'off' or 'buffer'")
-    rows = local(tokens, spec, per)
-    return merge(buffered(rows) if combine == "buffer" else rows, partitions)
+    return merge(local(tokens, spec, "task" if combine == "buffer" else per), partitions, hot)
 
 
 def count_blocked(tokens: DataFrame, spec: NeighbourSpec, blocks: int) -> DataFrame:
-    """Cells by stripes whose rows are cut into blocks by a hash of the column word: a block of a hot word stays small."""
+    """Cells by stripes whose rows are all cut into blocks by a hash of the column word."""
     rows = occurrences(tokens, spec).where(F.size("n") > 0).select("w", F.inline_outer(stripe(F.col("n"))))
     keyed = rows.select("w", F.pmod(F.xxhash64("u"), F.lit(blocks)).cast("int").alias("block"), "u", "c")
     return keyed.repartition("w", "block").groupBy("w", "block", "u").agg(F.sum("c").alias("c"))
 
 
 def rows(cells: DataFrame, most: int | None = None) -> DataFrame:
-    """Row form ``(w, h map, c)`` with the marginal beside it; rows of more than ``most`` entries stay in long form elsewhere."""
+    """Row form ``(w, entries, c, h map)`` with the marginal beside it; of rows of at most ``most`` entries, the others are never built."""
+    if most is not None:
+        cells = cells.join(_lengths(cells).where(F.col("entries") <= most).select("w"), "w", "left_semi")
     h = F.map_from_entries(F.collect_list(F.struct("u", "c")))
-    out = cells.groupBy("w").agg(F.count(F.lit(1)).alias("entries"), F.sum("c").alias("c"), h.alias("h"))
-    return out if most is None else out.where(F.col("entries") <= most)
+    return cells.groupBy("w").agg(F.count(F.lit(1)).alias("entries"), F.sum("c").alias("c"), h.alias("h"))
+
+
+def long_cells(cells: DataFrame, most: int) -> DataFrame:
+    """The cells of the rows that ``rows`` leaves out."""
+    return cells.join(_lengths(cells).where(F.col("entries") > most).select("w"), "w", "left_semi")
+
+
+def _lengths(cells: DataFrame) -> DataFrame:
+    return cells.groupBy("w").agg(F.count(F.lit(1)).alias("entries"))
 
 
 def to_cells(row_form: DataFrame) -> DataFrame:

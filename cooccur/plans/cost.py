@@ -40,6 +40,12 @@ def storage_cost(gb: float, months: float) -> float:
     return gb * months * float(PRICES["gb_month"])
 
 
+def data_cost(sizes: DataFrame) -> DataFrame:
+    """``sizes`` with ``bytes``: dollars of sending them in, of sending them out, and of a month of keeping them."""
+    gb = F.col("bytes") / 1e9
+    return sizes.select("*", *[F.round(gb * float(PRICES[k]), 9).alias(name) for k, name in (("gb_in", "in_usd"), ("gb_out", "out_usd"), ("gb_month", "month_usd"))])
+
+
 def placement(jobs: DataFrame) -> DataFrame:
     """``jobs(gb, runs, months)``: dollars of sending data for every run or keeping them, and the cheaper way."""
     up, month = float(PRICES["gb_in"]), float(PRICES["gb_month"])

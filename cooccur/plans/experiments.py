@@ -10,8 +10,8 @@ from pyspark.sql import functions as F
 from cooccur.functions.context import NeighbourSpec, emit_offsets
 from cooccur.functions.textprep import token_table
 from cooccur.operators import pairs, stripes
-from cooccur.plans import measures
-from cooccur.sources.tables import spread
+from cooccur.plans import cost, measures, scaling
+from cooccur.sources.tables import fraction, spread
 
 METHODS = {
     "pairs": lambda t, s: pairs.count(t, s),
@@ -52,12 +52,48 @@ def window_sweep(tokens: DataFrame, most: int) -> DataFrame:
     return long.join(F.broadcast(cells), "m")
 
 
-def timings(docs: DataFrame, methods: Sequence[str] = tuple(METHODS), windows: Sequence[int] = (2,), runs: int = 1) -> DataFrame:
-    """Run records ``(algo, m, seconds)``: cells of each method and window, written to the no-op sink."""
+def timings(docs: DataFrame, methods: Sequence[str] = tuple(METHODS), windows: Sequence[int] = (2,), pcts: Sequence[int] = (100,), runs: int = 3) -> DataFrame:
+    """Run records ``(algo, m, pct, emissions, seconds)``: cells of each method, window and share of the documents, written to the no-op sink.
+
+    Seconds are medians after a run that isn't counted.
+    """
     spark = docs.sparkSession
-    tokens = spread(token_table(docs))
-    rows = [(k, m, measures.timed(lambda: METHODS[k](tokens, NeighbourSpec.window(m)), runs)) for k in methods for m in windows]
-    return spark.createDataFrame(rows, "algo string, m int, seconds double")
+    rows = []
+    for pct in pcts:
+        tokens = spread(token_table(fraction(docs, "doc_id", pct)))
+        for m in windows:
+            spec = NeighbourSpec.window(m)
+            emissions = measures.pair_emissions(tokens, spec).first()[0]
+            for k in methods:
+                measures.timed(lambda: METHODS[k](tokens, spec), 1)
+                rows.append((k, m, pct, emissions, measures.timed(lambda: METHODS[k](tokens, spec), runs)))
+    return spark.createDataFrame(rows, "algo string, m int, pct int, emissions long, seconds double")
+
+
+def priced(runs: DataFrame, workers: int = 1) -> DataFrame:
+    """Run records with their price on rented instances."""
+    return cost.instance_cost(runs.withColumn("workers", F.lit(workers)))
+
+
+def extrapolated(sweep: DataFrame, upto: int) -> DataFrame:
+    """Emissions of all documents told from shares up to ``upto`` percent by a line, beside the true number."""
+    line = scaling.linear_fit(sweep.where(F.col("pct") <= upto), "pct", "emissions")
+    told = F.col("slope") * 100 + F.col("intercept")
+    true = sweep.where("pct = 100").select(F.col("emissions").alias("true"))
+    return line.join(F.broadcast(true)).select(told.alias("told"), "true", (F.abs(told - F.col("true")) / F.col("true")).alias("error"))  # one row each
+
+
+def intermediate_data(tokens: DataFrame, spec: NeighbourSpec, splits: int) -> DataFrame:
+    """Records and modelled bytes of what the four forms send: ``(form, records, bytes, ratio)``, the ratio to uncombined pairs."""
+    e = measures.pair_emissions(tokens, spec).select(F.lit("pairs").alias("form"), "records", (F.col("records") * 12).alias("bytes"))
+    c = measures.combined_pairs(tokens, spec, splits)
+    s = stripes.local(tokens, spec).agg(F.count(F.lit(1)).alias("records"), F.coalesce(F.sum(F.size("h").cast("long")), F.lit(0)).alias("entries"))
+    k = measures.combined_stripes(tokens, spec, splits)
+    rows = e.union(c.select(F.lit("pairs combined"), "records", F.col("records") * 12))
+    rows = rows.union(s.select(F.lit("stripes"), "records", F.col("records") * 8 + F.col("entries") * 8))
+    rows = rows.union(k.join(F.broadcast(c.withColumnRenamed("records", "entries"))).select(F.lit("stripes combined"), "records", F.col("records") * 8 + F.col("entries") * 8))
+    base = e.select(F.col("bytes").alias("base"))
+    return rows.join(F.broadcast(base)).select("form", "records", "bytes", (F.col("bytes") / F.col("base")).alias("ratio"))  # four rows
 
 
 def grid(spark: SparkSession, **axes: Sequence) -> DataFrame:
@@ -69,14 +105,12 @@ def grid(spark: SparkSession, **axes: Sequence) -> DataFrame:
 
 
 def cluster_sweep(script: str, cores: Sequence[int]) -> list[tuple[int, float]]:
-    """Seconds of a script in fresh local sessions of different size; the script reads the master from its argument."""
+    """Seconds that a script prints, each run in a fresh local session of another size; the script reads the master from its argument."""
     import subprocess
     import sys
-    import time
 
     out = []
     for n in cores:
-        start = time.perf_counter()
-        subprocess.run([sys.executable, script, f"local[{n}]"], check=True, capture_output=True)
-        out.append((n, time.perf_counter() - start))
+        run = subprocess.run([sys.executable, script, f"local[{n}]"], check=True, capture_output=True, text=True)
+        out.append((n, float(run.stdout.split()[-1])))
     return out

@@ -26,9 +26,12 @@ def pair_emissions(tokens: DataFrame, spec: NeighbourSpec) -> DataFrame:
 
 def stripe_emissions(tokens: DataFrame, spec: NeighbourSpec) -> DataFrame:
     """Records of stripes before combining: positions that have a neighbour."""
-    n = F.size("tokens").cast("long")
-    held = F.when(n >= 2, n).otherwise(0) if spec.before and spec.after else F.greatest(n - 1, F.lit(0))
-    return tokens.agg(F.coalesce(F.sum(held), F.lit(0)).alias("records"))
+    return tokens.agg(F.coalesce(F.sum(_with_neighbour(F.size("tokens").cast("long"), spec)), F.lit(0)).alias("records"))
+
+
+def _with_neighbour(n: Column, spec: NeighbourSpec) -> Column:
+    """Positions of a text of n tokens that have a neighbour."""
+    return F.when(n >= 2, n).otherwise(0) if spec.before and spec.after else F.greatest(n - 1, F.lit(0))
 
 
 def _split(splits: int) -> Column:

@@ -73,10 +73,50 @@ def join_streams(left: DataFrame, right: DataFrame, key: str, seconds: int, late
 
 
 def merge_batch(stored: DataFrame, batch: DataFrame) -> DataFrame:
-    """Stored cells with those of a new batch; write the result to a new folder and swap names."""
+    """Stored cells with those of a new batch."""
     return stripes.add(stored, batch)
 
 
+def merge_into(stream: DataFrame, spec: NeighbourSpec, folder: str, checkpoint: str) -> DataFrame:
+    """Keep a matrix in a folder up to date with a stream of documents; returns the newest cells when the stream has run dry.
+
+    Each batch writes a new version, named by the batch, from the one before and its
+    own cells, and then marks it as whole by Spark's success file.  A batch that is
+    repeated after a failure writes the same version again, so no document counts twice;
+    readers take the newest whole version, which is the swap.
+    """
+
+    def version(k: int) -> str:
+        return f"{folder.rstrip('/')}/version={k}"
+
+    def put(batch: DataFrame, number: int) -> None:
+        spark = batch.sparkSession
+        own = pairs.count(token_table(batch), spec)
+        before = newest_version(spark, folder, below=number)
+        rows = own if before is None else merge_batch(spark.read.parquet(version(before)), own)
+        rows.write.mode("overwrite").parquet(version(number))
+
+    query = stream.writeStream.foreachBatch(put).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    query.awaitTermination()
+    spark = stream.sparkSession
+    last = newest_version(spark, folder)
+    return spark.createDataFrame([], "w string, u string, c long") if last is None else spark.read.parquet(version(last))
+
+
+def newest_version(spark: SparkSession, folder: str, below: int | None = None) -> int | None:
+    """The newest whole version in a folder."""
+    jvm = spark.sparkContext._jvm
+    path = jvm.org.apache.hadoop.fs.Path(f"{folder.rstrip('/')}/version=*/_SUCCESS")
+    found = path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).globStatus(path) or []
+    numbers = [int(f.getPath().getParent().getName().split("=")[1]) for f in found]
+    return max((n for n in numbers if below is None or n < below), default=None)
+
+
+def rate(spark: SparkSession, rows_a_batch: int, start: int = 0) -> DataFrame:
+    """A stream of numbered rows, the same for every run: a source for load tests."""
+    return spark.readStream.format("rate-micro-batch").option("rowsPerBatch", rows_a_batch).option("startTimestamp", start).load()
+
+
 def drain(stream: DataFrame, name: str, checkpoint: str, mode: str = "complete") -> DataFrame:
     """Run a stream over all that is there into a table in memory: for tests and small totals."""
     query = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from cooccur.functions import context, textprep
 from cooccur.functions.context import NeighbourSpec
-from cooccur.operators import baselines, pairs, stripes
+from cooccur.operators import baselines, estimate, pairs, stripes
 from cooccur.plans import measures, strategy
 from cooccur.sources.tables import load_table
 
@@ -41,6 +41,10 @@ METHODS = {
     "pairs_uncombined": lambda t, s: pairs.count(t, s, combine="off"),
     "stripes": lambda t, s: stripes.count(t, s),
     "stripes_buffered": lambda t, s: stripes.merge(stripes.buffered(stripes.local(t, s), budget=3)),
+    "stripes_task": lambda t, s: stripes.merge(stripes.local(t, s, "task", budget=3)),
+    "stripes_combined": lambda t, s: stripes.count(t, s, combine="buffer"),
+    "stripes_hot": lambda t, s: stripes.count(t, s, hot=["a", "c"]),
+    "stripes_combined_hot": lambda t, s: stripes.count(t, s, combine="buffer", hot=["a", "zz"]),
     "stripes_document": lambda t, s: stripes.count(t, s, per="document"),
     "blocked": lambda t, s: stripes.count_blocked(t, s, 4).groupBy("w", "u").agg(F.sum("c").alias("c")),
     "self_join": lambda t, s: baselines.self_join(textprep.positions(t), s),
@@ -120,9 +124,29 @@ def test_rows_and_cells(spark):
     rows = stripes.rows(cells)
     assert cells_of(stripes.to_cells(rows)) == cells_of(cells)
     assert stripes.rows(cells, most=1).count() == 0
+    short, long_ = stripes.rows(cells, most=2), stripes.long_cells(cells, 2)
+    assert cells_of(stripes.to_cells(short)) + cells_of(long_) == cells_of(cells)
+    want = {(r["w"], r["u"]): r["p"] for r in estimate.mle_from_cells(cells).collect()}
+    assert {(r["w"], r["u"]): r["p"] for r in estimate.mle_from_stripes(stripes.rows(cells, most=1), stripes.long_cells(cells, 1)).collect()} == want
     assert stripes.dense(cells, ["a", "b"]).orderBy("w").first().asDict() == {"w": "a", "a": 0, "b": 2}
 
 
+def test_null_tokens_and_batches_of_one_buffer(spark):
+    docs = [["a", None, "b", "a"], [None], ["b", "a", "b"]] * 3
+    t = frame(spark, docs).coalesce(1)
+    want = cells_of(pairs.count(t, W2))
+    for per, budget in (("task", 2), ("task", 10**6), ("document", 2), ("occurrence", 2)):
+        assert cells_of(stripes.merge(stripes.local(t, W2, per, budget))) == want
+    assert cells_of(stripes.merge(stripes.buffered(stripes.local(t, W2), 4))) == want
+
+
+def test_hot_words(spark, monkeypatch):
+    t = frame(spark, [list("aaab"), list("ac")])
+    assert stripes.hot_words(t) == []
+    monkeypatch.setattr(stripes, "HOT_COUNT", 3)
+    assert stripes.hot_words(t) == ["a"]
+
+
 def test_units(spark):
     docs = spark.createDataFrame([(1, "a b. b a a\nc"), (2, None), (3, "")], "doc_id long, text string")
     units = textprep.unit_table(docs, "sentence")

@@ -129,10 +129,13 @@ def test_scaling(spark):
     assert (round(fit["slope"], 9), round(fit["intercept"], 9), round(fit["r2"], 9)) == (3, 1, 1)
 
 
-def test_strategy():
-    assert strategy.choose({"pairs": 400, "stripes": 100, "terms": 50}, W2) == "stripes"
-    assert strategy.choose({"pairs": 200, "stripes": 200, "terms": 50}, NeighbourSpec(0, 1)) == "pairs"
-    assert strategy.choose({"pairs": 10**12, "stripes": 10**11, "terms": 10**9}, W2) == "blocked"
+def test_strategy(spark):
+    assert strategy.choose({"pairs": 400, "stripes": 100, "terms": 5}, W2) == "buffered"
+    assert strategy.choose({"pairs": 400, "stripes": 100, "terms": 500}, W2) == "buffered"
+    assert strategy.choose({"pairs": 200, "stripes": 200, "terms": 500}, NeighbourSpec(0, 1)) == "pairs"
+    assert strategy.choose({"pairs": 0, "stripes": 0, "terms": 0}, W2) == "pairs"
+    t = spark.createDataFrame([(1, ["a", "b", "a"]), (2, []), (3, None), (4, ["c"])], "doc_id long, tokens array<string>")
+    assert strategy.estimate(t, W2) == {"pairs": measures.pair_emissions(t, W2).first()[0], "stripes": measures.stripe_emissions(t, W2).first()[0], "terms": 3}
 
 
 def test_sweeps(spark):
