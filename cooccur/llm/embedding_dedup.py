@@ -11,12 +11,15 @@ After the search an audit compares every vector with all of the shard, ``AUDIT``
 at a time, and joins the groups of each link that the search missed, so no link is
 lost to the beam or to the graph.  Components join the groups.
 
-Only per-vector counts and spanning links leave a task, never all pairs.
+Only per-vector counts and spanning links leave a task, never all pairs.  Asking every
+shard costs a search for each vector and shard of its label; the audit's block products
+are as many, so it changes the constant and not the growth.
 
 Defined cases: a vector that is null, all zeros, or holds a null or non-finite
 component, and one with a null label or a null id, has no links and is its own
 component; vectors of different lengths don't link; equal vectors link, and each
-counts; rows that repeat an id are one vertex; an empty table gives an empty
+counts; rows that repeat an id are one vertex, whatever their vectors, with the links
+of all of them; an empty table gives an empty
 result; other columns are not read.
 """
 
@@ -199,9 +202,14 @@ def near_duplicates(
     if built.groupBy("label", "dim").agg(F.count(F.lit(1)).alias("k")).where("k > 1").limit(1).count():
         found = found.union(_across(built, least, beam))
     found = materialize(found, "vector-links")
-    roots = components(found.select(F.col("v").alias("a"), F.col("root").alias("b")))
+    links = found.select(F.col("v").alias("a"), F.col("root").alias("b"))
+    # an id whose rows hold different vectors links the groups of all of them
+    again = good.groupBy("id").agg(*[f(k).alias(f"{n}_{k}") for k in ("k1", "k2") for n, f in (("low", F.min), ("high", F.max))]).where("low_k1 <> high_k1 OR low_k2 <> high_k2")
+    again = materialize(again.select("id"), "vector-again")
+    same = good.select("id", "label", "k1", "k2").join(again, "id", "left_semi").distinct().join(groups.select("label", "k1", "k2", "rep"), ["label", "k1", "k2"])
+    roots = components(links.union(same.select(F.col("id").cast("long"), "rep")))
     counts = found.groupBy("v").agg(F.sum("links").alias("n_links"))
-    known = counts.join(roots, "v", "left").select(F.col("v").alias("rep"), "n_links", F.coalesce("root", "v").alias("component_id"))
+    known = counts.join(roots, "v", "full").select(F.col("v").alias("rep"), "n_links", F.coalesce("root", "v").alias("component_id"))
     known = materialize(groups.select("k1", "k2", "rep", "label").join(known, "rep").select("k1", "k2", F.col("label").alias("known_label"), "n_links", "component_id"), "vector-result")
     out = rows.select("id", F.when(F.col("embedding").isNotNull(), F.col("label")).alias("label"), "k1", "k2").alias("r").join(
         known.alias("k"), (F.col("r.k1") == F.col("k.k1")) & (F.col("r.k2") == F.col("k.k2")) & (F.col("r.label") == F.col("k.known_label")), "left"

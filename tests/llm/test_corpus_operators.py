@@ -4,6 +4,7 @@ import random
 import re
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -115,6 +116,15 @@ def test_embeddings(spark, shard):
     assert embedding_dedup.near_duplicates(df.limit(0)).count() == 0
 
 
+def test_rows_of_one_id_are_one_vertex(spark):
+    vectors = [(5, [1.0, 0.0, 0.0], 1), (5, [0.0, 1.0, 0.0], 1), (3, [0.0, 1.0, 0.0], 1), (9, [1.0, 0.01, 0.0], 1), (7, [0.0, 0.0, 1.0], 1)]
+    df = spark.createDataFrame(vectors, "vec_id long, embedding array<double>, label int")
+    assert sorted((r["vec_id"], r["component_id"]) for r in embedding_dedup.near_duplicates(df).collect()) == [(3, 3), (5, 3), (5, 3), (7, 7), (9, 3)]
+    texts = [(5, "a b c d e"), (5, "q r s t u"), (3, "q r s t u"), (9, "A b c d e"), (7, "v w x y z")]
+    df = spark.createDataFrame(texts, "doc_id long, text string")
+    assert sorted((r["doc_id"], r["component_id"]) for r in ngram_join.near_copies(df).collect()) == [(3, 3), (5, 3), (5, 3), (7, 7), (9, 3)]
+
+
 @pytest.mark.parametrize("same", [True, False])
 def test_audit_finds_what_the_search_misses(same):
     draw = np.random.default_rng(5)
@@ -237,6 +247,35 @@ def test_join_with_leaders_and_frequent_shingles(spark, monkeypatch):
     assert sorted(tuple(r) for r in ngram_join.near_copies(df).collect()) == sorted(joined(rows))
 
 
+def test_join_with_dealt_lists_and_many_ranges(spark, monkeypatch):
+    """Lists of frequent shingles dealt over tasks, small ranges and runs, and few remembered copies."""
+    monkeypatch.setattr(ngram_join, "FREQUENT", 3)
+    monkeypatch.setattr(ngram_join, "DEALT", 5)
+    monkeypatch.setattr(ngram_join, "RANGE", 50)
+    monkeypatch.setattr(ngram_join, "RUN", 200)
+    monkeypatch.setattr(ngram_join, "MOST_IDS", 3)
+    rows = made(random.Random(11), 150)
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    assert sorted(tuple(r) for r in ngram_join.near_copies(df).collect()) == sorted(joined(rows))
+
+
+def test_packed_postings():
+    draw = np.random.default_rng(2)
+    packer = ngram_join.Packer(4, 100)
+    rows = []
+    for v in range(40):
+        h = draw.integers(0, 1 << 63, 7, dtype=np.uint64) * np.uint64(2)
+        packer.add(h, v, 9, np.arange(7))
+        rows += list(zip(h.tolist(), [v] * 7, [9] * 7, range(7)))
+    assert packer.full()
+    got = []
+    for row in pa.Table.from_batches(list(packer.flush())).to_pylist():
+        h = np.cumsum(ngram_join._values(row["h"], "<u8"), dtype=np.uint64)
+        assert (h >> np.uint64(62) == row["r"]).all() and len(h) == row["n"]
+        got += list(zip(h.tolist(), *(ngram_join._values(row[k], kind).tolist() for k, kind in (("v", "<i8"), ("size", "<i4"), ("place", "<i4")))))
+    assert sorted(got) == sorted(rows) and not list(packer.flush())
+
+
 def test_join_of_nothing(spark):
     empty = spark.createDataFrame([], "doc_id long, text string")
     assert ngram_join.near_copies(empty).count() == 0
