@@ -183,8 +183,33 @@ class Transducer:
         return ids
 
 
+def _utf8_machine() -> list[bytes]:
+    """Next state by state and byte: 0 between characters, 1 to 3 with so many bytes to come, 4 to 7 where the next byte's range is narrower, 8 malformed."""
+    table = [bytearray([8]) * 256 for _ in range(9)]
+
+    def step(state: int, first: int, last: int, to: int) -> None:
+        table[state][first : last + 1] = bytes([to]) * (last + 1 - first)
+
+    step(0, 0x00, 0x7F, 0)
+    step(0, 0xC2, 0xDF, 1)
+    step(0, 0xE1, 0xEF, 2)
+    step(0, 0xF1, 0xF3, 3)
+    for to, lead, first, last, rest in ((4, 0xE0, 0xA0, 0xBF, 1), (5, 0xED, 0x80, 0x9F, 1), (6, 0xF0, 0x90, 0xBF, 2), (7, 0xF4, 0x80, 0x8F, 2)):
+        step(0, lead, lead, to)
+        step(to, first, last, rest)
+    for state in (1, 2, 3):
+        step(state, 0x80, 0xBF, state - 1)
+    return list(map(bytes, table))
+
+
 class Utf8Stream:
-    """Decodes UTF-8 that comes in parts; malformed bytes become U+FFFD."""
+    """Decodes UTF-8 that comes in parts; malformed bytes become U+FFFD.
+
+    A state machine tells whether a part ends within a character; it need only read
+    from the last byte that can begin one, at most three from the end.
+    """
+
+    STEPS, MALFORMED = _utf8_machine(), 8
 
     def __init__(self) -> None:
         self.held = b""
@@ -199,15 +224,20 @@ class Utf8Stream:
         rest, self.held = self.held, b""
         return rest.decode("utf-8", "replace")
 
-    @staticmethod
-    def _open(data: bytes) -> int:
+    @classmethod
+    def state(cls, data: bytes) -> int:
+        """Where the machine stands after these bytes; it stays malformed once it is."""
+        state = 0
+        for byte in data:
+            state = cls.STEPS[state][byte]
+        return state
+
+    @classmethod
+    def _open(cls, data: bytes) -> int:
         """How many last bytes begin a character that more bytes may complete."""
         for back in range(1, min(3, len(data)) + 1):
-            lead = data[-back]
-            if lead & 0xC0 == 0x80:
-                continue
-            need = 2 if 0xC2 <= lead <= 0xDF else 3 if lead >> 4 == 0xE else 4 if 0xF0 <= lead <= 0xF4 else 1
-            return back if need > back else 0
+            if data[-back] & 0xC0 != 0x80:
+                return back if cls.state(data[-back:]) not in (0, cls.MALFORMED) else 0
         return 0
 
 
@@ -229,13 +259,15 @@ class Codec:
         """Ids as little-endian unsigned 32-bit integers."""
         return b"".join(map(self.pieces.__getitem__, self.findall(text)))
 
-    def decode(self, ids: bytes) -> str:
-        stream, numbers = Utf8Stream(), np.frombuffer(ids, "<u4")
-        parts = [
-            stream.feed(b"".join(map(self.table.__getitem__, numbers[i : i + DECODE_PART].tolist())))
-            for i in range(0, len(numbers), DECODE_PART)
-        ]
-        return "".join([*parts, stream.close()])
+    def decode(self, ids: bytes, digest=None) -> str:
+        """The text of ids; ``digest`` is updated with the bytes that they stand for."""
+        stream, numbers, out = Utf8Stream(), np.frombuffer(ids, "<u4"), []
+        for i in range(0, len(numbers), DECODE_PART):
+            part = b"".join(map(self.table.__getitem__, numbers[i : i + DECODE_PART].tolist()))
+            if digest is not None:
+                digest.update(part)
+            out.append(stream.feed(part))
+        return "".join([*out, stream.close()])
 
 
 def codec(data, pattern: str, room: int = 1) -> Codec:
@@ -280,8 +312,9 @@ def round_trip(docs: DataFrame, ranks: str, pattern: str, id_col: str = "doc_id"
         own, rows = codec(data, pattern, room), []
         for text in texts:
             ids = own.encode(text)
-            back = own.decode(ids).encode()
-            rows.append((len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(back).hexdigest()))
+            back = hashlib.sha256()
+            own.decode(ids, back)
+            rows.append((len(ids) // 4, hashlib.sha256(ids).hexdigest(), back.hexdigest()))
         return [list(x) for x in zip(*rows, strict=True)]
 
     return map_texts(docs, "n_tokens long, ids_sha256 string, decoded_sha256 string", kernel, id_col, text_col)

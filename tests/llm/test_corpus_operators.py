@@ -9,7 +9,8 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from cooccur.llm import components, embedding_dedup, mixing, ngram_join, shingles, surrogates
+from cooccur.llm import components, embedding_dedup, mixing, ngram_join, shingles, surrogates, toxicity, transducer
+from tests.llm.test_surrogates_twin import twin
 from tests.conftest import SF
 
 
@@ -420,7 +421,23 @@ def test_pipeline(spark):
         own = at["mixing"].where(F.col("source") == s)
         largest = at["pii"].where(F.col("source") == s).agg(F.max(mixing.word_count(F.col("text")))).first()[0]
         assert abs((own.agg(F.sum(mixing.word_count(F.col("text")))).first()[0] or 0) - want) <= largest
-    assert at["bpe_codec"].count() == at["mixing"].count()
+    # personal data and ids against plain Python and the public library
+    import hashlib
+
+    from cooccur import _tokenizer_assets
+    import tiktoken
+
+    kept = {r["doc_id"]: r["text"] for r in at["ngram_join"].collect()}
+    ids = sorted(kept)
+    want = dict(zip(ids, (t for t, _ in twin([kept[i] for i in ids], surrogates.KEY)), strict=True))
+    assert {r["doc_id"]: r["text"] for r in at["pii"].collect()} == want
+    library = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=transducer.parse_ranks(open(_tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), "rb").read()), special_tokens={})
+    texts = [r["text"] or "" for r in at["mixing"].collect()]
+    digests = [(len(own), hashlib.sha256(np.array(own, "<u4").tobytes()).hexdigest(), hashlib.sha256(t.encode()).hexdigest()) for t, own in ((t, library.encode_ordinary(t)) for t in texts)]
+    assert sorted((r["n_tokens"], r["ids_sha256"], r["decoded_sha256"]) for r in at["bpe_codec"].collect()) == sorted(digests)
+    # the first stage keeps what the operator's own query doesn't predict toxic
+    found = toxicity.op3_toxicity(spark, SF)
+    assert {r["doc_id"] for r in at["toxicity"].collect()} == {r["doc_id"] for r in found.where("predicted = 0").collect()}
     assert labels.count() > 0
 
 

@@ -88,6 +88,25 @@ def test_utf8_in_parts():
         stream = transducer.Utf8Stream()
         parts = [stream.feed(data[i : i + size]) for i in range(0, len(data), size)]
         assert "".join([*parts, stream.close()]) == data.decode("utf-8", "replace")
+    draw = random.Random(3)
+    heads = [0x41, 0x7F, 0x80, 0x9F, 0xA0, 0xBF, 0xC1, 0xC2, 0xDF, 0xE0, 0xE1, 0xED, 0xEF, 0xF0, 0xF1, 0xF4, 0xF5, 0xFF]
+    for _ in range(3000):
+        data = bytes(draw.choice(heads) for _ in range(draw.randrange(9)))
+        stream = transducer.Utf8Stream()
+        assert "".join([*(stream.feed(bytes([b])) for b in data), stream.close()]) == data.decode("utf-8", "replace")
+        try:
+            whole = data.decode() is not None
+        except UnicodeDecodeError:
+            whole = False
+        assert (transducer.Utf8Stream.state(data) == 0) == whole
+
+
+def test_digest_is_of_the_bytes_that_ids_stand_for():
+    own = transducer.Codec(open(vocabularies.path("byte_bpe_multi_50k.tiktoken"), "rb").read(), vocabularies.PATTERN)
+    broken = np.array([own.table.index(bytes([b])) for b in b"a\xff\xe2b"], "<u4").tobytes()
+    digest = hashlib.sha256()
+    assert own.decode(broken, digest) == b"a\xff\xe2b".decode("utf-8", "replace")
+    assert digest.hexdigest() == hashlib.sha256(b"a\xff\xe2b").hexdigest()
 
 
 def test_repair_store(spark, tmp_path):
