@@ -70,9 +70,9 @@ def timings(docs: DataFrame, methods: Sequence[str] = tuple(METHODS), windows: S
     return spark.createDataFrame(rows, "algo string, m int, pct int, emissions long, seconds double")
 
 
-def priced(runs: DataFrame, workers: int = 1) -> DataFrame:
-    """Run records with their price on rented instances."""
-    return cost.instance_cost(runs.withColumn("workers", F.lit(workers)))
+def priced(runs: DataFrame, workers: int | None = 1) -> DataFrame:
+    """Run records with their price on rented instances: so many, or as many as the column ``workers`` says."""
+    return cost.instance_cost(runs if workers is None else runs.withColumn("workers", F.lit(workers)))
 
 
 def extrapolated(sweep: DataFrame, upto: int) -> DataFrame:
