@@ -176,6 +176,59 @@ def test_shots_are_found():
         avi_media.read_avi(b"RIFF")
 
 
+def plain_shots(frames):
+    """Shots told frame by frame: a cut where the histogram moves by LEAST and by half as much again as around it."""
+    counts = [[sum(int(v) >> 4 == b for v in f.ravel()) for b in range(avi_media.BINS)] for f in frames]
+    moves = [sum(abs(a - b) for a, b in zip(x, y)) for x, y in zip(counts, counts[1:])]
+    cuts = []
+    for i, d in enumerate(moves):
+        near = [m for j, m in enumerate(moves) if j != i and abs(j - i) <= avi_media.AROUND]
+        if d >= avi_media.LEAST and d > 1.5 * sum(near) / max(1, len(near)):
+            cuts.append(i + 1)
+    bounds = [0, *cuts, len(frames)]
+    return [(a, b - 1) for a, b in zip(bounds, bounds[1:])] if len(frames) else []
+
+
+def test_shots_against_plain_python():
+    draw = np.random.default_rng(7)
+    side = avi_media.SIDE
+    for n in (0, 1, 2, 3, 9, 24):
+        for _ in range(6):
+            level = np.repeat(draw.integers(0, 200, n), 1)
+            level[draw.random(n) < 0.6] = 90
+            frames = (level[:, None, None] + draw.integers(0, 55, (n, side, side))).astype(np.uint8)
+            assert avi_media.shots(frames) == plain_shots(frames)
+
+
+@pytest.mark.parametrize("from_start", [False, True])
+def test_a_file_of_another_writer(spark, from_start):
+    """Unknown chunks, an audio stream, chunks of odd size, and an index that counts from the list or from the file's start."""
+    import struct
+
+    def chunk(name, data):
+        return name + struct.pack("<I", len(data)) + data + b"\0" * (len(data) % 2)
+
+    side = avi_media.SIDE
+    samples = np.stack([np.full((side, side), v, np.uint8) for v in (10, 10, 10, 200, 200, 200)])
+    frames = lossless_jpeg.encode(samples)
+    head = chunk(b"LIST", b"hdrl" + chunk(b"avih", struct.pack("<I", 20_000) + b"\0" * 52)) + chunk(b"JUNK", b"x" * 7)
+    movi, places = b"movi", []
+    for frame in frames:
+        places.append((b"00dc", len(movi), len(frame)))
+        movi += chunk(b"00dc", frame)
+        places.append((b"01wb", len(movi), 3))
+        movi += chunk(b"01wb", b"abc")
+    base = 12 + len(head) + 8 if from_start else 0
+    index = b"".join(name + struct.pack("<III", 16, at + base, n) for name, at, n in places)
+    body = b"AVI " + head + chunk(b"LIST", movi) + chunk(b"idx1", index)
+    data = b"RIFF" + struct.pack("<I", len(body)) + body
+    read, us = avi_media.read_avi(data)
+    assert read == frames and us == 20_000
+    df = spark.createDataFrame([(1, bytearray(data)), (2, None)], "doc_id long, media binary")
+    got = [tuple(r) for r in avi_media.clips(df).collect()]
+    assert got == [(1, 0, 0, 2, 0, 60, 10.0), (1, 1, 3, 5, 60, 120, 200.0)]
+
+
 def test_language(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     held = language_id.fold_of(F.col("doc_id"), 3) == 1
