@@ -389,6 +389,12 @@ _BANDS = "PARTITION BY p_brand ORDER BY p_retailprice, p_partkey"
 query("part_price_bands", f"SELECT p_partkey, CAST(ntile(4) OVER ({_BANDS}) AS INTEGER) AS band, round(percent_rank() OVER ({_BANDS}), 9) AS rank, round(cume_dist() OVER ({_BANDS}), 9) AS share, nth_value(p_partkey, 2) OVER ({_BANDS}) AS second FROM part")(
     lambda s, d: load_table(s, d, "part").select("p_partkey", *relational.bands("p_brand", "p_retailprice", "p_partkey"))
 )
+query("part_strings", "SELECT p_partkey, upper(substr(p_type, 1, 3)) AS short, CAST(length(p_type) AS INTEGER) AS letters, CAST(instr(p_name, ' ') AS INTEGER) AS gap, concat_ws('/', trim(p_brand), p_type) AS label, translate(p_brand, '#', '-') AS code, CAST(levenshtein(p_brand, p_type) AS INTEGER) AS distance FROM part")(
+    lambda s, d: load_table(s, d, "part").select(
+        "p_partkey", F.upper(F.substring("p_type", 1, 3)).alias("short"), F.length("p_type").alias("letters"), F.instr("p_name", " ").alias("gap"),
+        F.concat_ws("/", F.trim("p_brand"), "p_type").alias("label"), F.translate("p_brand", "#", "-").alias("code"), F.levenshtein("p_brand", "p_type").alias("distance"),
+    )
+)
 _TERMS = r"SELECT DISTINCT unnest(regexp_extract_all(lower(text), '[\p{L}\p{N}]+')) AS term FROM "
 query("terms_in_both", _TERMS + "documents INTERSECT " + _TERMS + "benchmark")(lambda s, d: vocab.build(tokens(s, d)).select("term").intersect(vocab.build(tokens(s, d, "benchmark")).select("term")))
 query("terms_of_benchmark_alone", _TERMS + "benchmark EXCEPT " + _TERMS + "documents")(lambda s, d: vocab.build(tokens(s, d, "benchmark")).select("term").exceptAll(vocab.build(tokens(s, d)).select("term")))
