@@ -117,9 +117,9 @@ KINDS = {
 }
 PATTERN = "|".join(f"(?:{p})" for p in KINDS.values())
 #: What a text has that holds any entity: a cheap test before the expression above.
-#: Access keys, MAC addresses and hexadecimal runs can consist of letters alone.
-_LETTERS = r"AKIA[A-Z]|[sp]k_(?:live|test)_|gh[pousr]_|[A-Fa-f]{2}:[A-Fa-f]{2}:|[a-f]{32}|[A-F]{32}"
-HINT = rf"[@0-9]|(?i:password|passwd|pwd|token|secret|[_-]?key)\s{{0,3}}[=:]|{_LETTERS}|{_TITLE}"
+#: Secrets and MAC addresses have a sign of their own; keys and hexadecimal runs can be letters alone.
+_FIRST = "".join(sorted({t[0] for t in _ALL_TITLES}))
+HINT = rf"[@0-9=:]|AKIA[A-Z]|[sp]k_(?:live|test)_|gh[pousr]_|[a-f]{{32}}|[A-F]{{32}}|(?=[{_FIRST}]){_TITLE}"
 
 
 def _number(*parts: Column) -> Column:

@@ -46,7 +46,7 @@ def parse_ranks(data: bytes) -> dict[bytes, int]:
 class Transducer:
     """Encodes pieces of bytes to ids of the given ranks, left to right."""
 
-    def __init__(self, ranks: dict[bytes, int], room: int = 1):
+    def __init__(self, ranks: dict[bytes, int], room: float = 1):
         self.ranks, self.limit, self.most_fits = ranks, ARCS * room, FITS * room
         self.step: dict[int, int] = {}
         self.token_at = [-1]
@@ -244,7 +244,7 @@ class Utf8Stream:
 class Codec:
     """Texts to ids and back under ranks and a splitting pattern."""
 
-    def __init__(self, data: bytes, pattern: str, room: int = 1):
+    def __init__(self, data: bytes, pattern: str, room: float = 1):
         ranks = parse_ranks(data)
         if max(ranks.values()) >= 1 << 24 or any(bytes([b]) not in ranks for b in range(256)):
             raise ValueError("ranks must hold every byte and stay below 2**24")
@@ -270,7 +270,7 @@ class Codec:
         return "".join([*out, stream.close()])
 
 
-def codec(data, pattern: str, room: int = 1) -> Codec:
+def codec(data, pattern: str, room: float = 1) -> Codec:
     """One codec a Python worker."""
     return worker_state(("codec", hash((data.value, pattern)), room), lambda: Codec(data.value, pattern, room))
 
@@ -301,7 +301,7 @@ def decode(encoded: DataFrame, ranks: str, pattern: str, id_col: str = "doc_id")
     return encoded.select(id_col, "ids").mapInArrow(run, f"`{id_col}` {kind}, text string")
 
 
-def round_trip(docs: DataFrame, ranks: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", room: int = 1) -> DataFrame:
+def round_trip(docs: DataFrame, ranks: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", room: float = 1) -> DataFrame:
     """Per document: ``n_tokens`` and SHA-256 of the ids and of the bytes decoded from them, in one pass.
 
     ``room`` multiplies the bounds of a worker's tables: more memory, less work done again, the same result.

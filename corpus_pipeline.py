@@ -46,7 +46,9 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def encode_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     from cooccur import _tokenizer_assets
 
-    return transducer.round_trip(docs, _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
+    ranks = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
+    # small tables: workers that earlier stages have used share the executor's memory
+    return transducer.round_trip(docs, ranks, _tokenizer_assets.PATTERN, room=0.5)
 
 
 STAGES = [
