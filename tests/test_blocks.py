@@ -1,12 +1,13 @@
 """Cells exchanged as compressed blocks."""
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from cooccur import catalogue
-from cooccur.functions import textprep
+from cooccur.functions import context, textprep
 from cooccur.functions.context import NeighbourSpec
-from cooccur.operators import blocks, stripes
+from cooccur.operators import blocks, pairs, stripes
 from cooccur.plans import measures
 from cooccur.sources.tables import load_table
 
@@ -46,3 +47,15 @@ def test_blocked_stripes_send_little(spark):
     assert plan.count("Exchange hashpartitioning") == 1
     assert got.select("w", "u").distinct().count() == got.count() and got.groupBy("u").agg(F.countDistinct("block").alias("n")).where("n > 1").count() == 0
     assert sent(spark, got) < 0.5 * sent(spark, stripes.count(t, NeighbourSpec()))
+
+
+@pytest.mark.parametrize(("name", "spec"), [("stripes_w6_cells", NeighbourSpec.window(6))])
+def test_wide_windows_send_little(spark, name, spec):
+    """Once the exchange was of a row of words for each combined cell, or for each position's stripe."""
+    t = textprep.token_table(load_table(spark, SF, "documents").select("doc_id", "text"))
+    got = catalogue.queries()[name](spark, SF)
+    assert stripes.same(got, pairs.count(t, spec))
+    before = {"pairs_w6": pairs, "stripes_w6_cells": stripes}[name].count
+    assert sent(spark, before(t, spec, combine="blocks")) < 0.5 * sent(spark, before(t, spec))
+    with pytest.raises(ValueError):
+        before(t, spec, combine="blocks", partitions=3)
