@@ -49,7 +49,7 @@ def test_blocked_stripes_send_little(spark):
     assert sent(spark, got) < 0.5 * sent(spark, stripes.count(t, NeighbourSpec()))
 
 
-@pytest.mark.parametrize(("name", "spec"), [("stripes_w6_cells", NeighbourSpec.window(6))])
+@pytest.mark.parametrize(("name", "spec"), [("pairs_w6", NeighbourSpec.window(6)), ("stripes_w6_cells", NeighbourSpec.window(6))])
 def test_wide_windows_send_little(spark, name, spec):
     """Once the exchange was of a row of words for each combined cell, or for each position's stripe."""
     t = textprep.token_table(load_table(spark, SF, "documents").select("doc_id", "text"))
