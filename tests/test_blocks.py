@@ -59,3 +59,19 @@ def test_wide_windows_send_little(spark, name, spec):
     assert sent(spark, before(t, spec, combine="blocks")) < 0.5 * sent(spark, before(t, spec))
     with pytest.raises(ValueError):
         before(t, spec, combine="blocks", partitions=3)
+
+
+@pytest.mark.parametrize("presence", [False, True])
+def test_rows_of_units(spark, presence, monkeypatch):
+    """Pairs of a unit's words are made a few at a time, summed within tasks and never exchanged one by one."""
+    units = frame(spark, [*DOCS, list("abcdefgh") * 3, list("ab")])
+    want = context.unit_cells(frame(spark, [[t for t in d or [] if t] for d in [*DOCS, list("abcdefgh") * 3, list("ab")]]), "presence" if presence else "occurrence")
+    assert stripes.same(blocks.cells(units, blocks.units(presence), budget=5), want)
+    rows = want.groupBy("w").agg(F.count(F.lit(1)).alias("cells"), F.sum("c").alias("c"))
+    assert sorted(blocks.cells(units, blocks.units(presence), result="rows").collect()) == sorted(rows.collect())
+    codes, docs = np.array([3, 1, 2, 1, -1, 2, 7]), np.array([0, 0, 0, 0, 0, 1, 1])
+    whole = sorted(k for keys, _ in blocks.units(presence)(codes, docs) for k in keys.tolist())
+    monkeypatch.setattr(blocks, "PAIRS", 2)
+    assert sorted(k for keys, _ in blocks.units(presence)(codes, docs) for k in keys.tolist()) == whole
+    for name in ("sentence_rows",):
+        assert "Generate explode(bag" not in (plan := catalogue.queries()[name](spark, SF)._jdf.queryExecution().executedPlan().toString()) and "MapInArrow" in plan
