@@ -75,3 +75,12 @@ def test_rows_of_units(spark, presence, monkeypatch):
     assert sorted(k for keys, _ in blocks.units(presence)(codes, docs) for k in keys.tolist()) == whole
     for name in ("sentence_rows",):
         assert "Generate explode(bag" not in (plan := catalogue.queries()[name](spark, SF)._jdf.queryExecution().executedPlan().toString()) and "MapInArrow" in plan
+
+
+def test_least_distances_send_little(spark):
+    t = textprep.token_table(load_table(spark, SF, "documents").select("doc_id", "text"))
+    rows = context.emit_offsets(t, 6).groupBy("w", "u").agg(F.min("k").alias("k"))
+    want = {r["k"]: r["count"] for r in rows.groupBy("k").count().collect()}
+    near = blocks.cells(t, blocks.distances(6), "cell", "values", least=True)
+    got = {r["value"]: r["cells"] for r in near.groupBy("value").agg(F.sum("cells").alias("cells")).collect()}
+    assert got == want and sent(spark, near) < 0.5 * sent(spark, rows)
