@@ -73,7 +73,7 @@ def test_rows_of_units(spark, presence, monkeypatch):
     whole = sorted(k for keys, _ in blocks.units(presence)(codes, docs) for k in keys.tolist())
     monkeypatch.setattr(blocks, "PAIRS", 2)
     assert sorted(k for keys, _ in blocks.units(presence)(codes, docs) for k in keys.tolist()) == whole
-    for name in ("sentence_rows", "line_presence_rows"):
+    for name in ("sentence_rows", "line_presence_rows", "turn_rows"):
         assert "Generate explode(bag" not in (plan := catalogue.queries()[name](spark, SF)._jdf.queryExecution().executedPlan().toString()) and "MapInArrow" in plan
 
 
