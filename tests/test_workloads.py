@@ -4,6 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__
+from cooccur import catalogue
 from cooccur.functions import textprep
 from cooccur.functions.context import NeighbourSpec
 from cooccur.operators import estimate, pairs, relational, stripes
@@ -67,6 +68,15 @@ def test_prices(spark):
     assert (row["in_usd"], row["out_usd"], row["month_usd"]) == pytest.approx((cost.transfer_cost(2), cost.transfer_cost(0, 2), cost.storage_cost(2, 1)))
 
 
+def test_larger_jobs_come_from_a_table(spark):
+    df = catalogue.queries()["larger_job_price"](spark, SF)
+    assert "lineitem.parquet" in df._jdf.queryExecution().executedPlan().toString()
+    line = tables.load_table(spark, SF, "lineitem")
+    assert df.count() == line.select("l_orderkey").distinct().count()
+    for r in df.limit(20).collect():
+        assert r["usd"] == pytest.approx(r["workers"] * 0.1 * r["seconds"] / 3600) and r["seconds"] % 28800 == 0
+
+
 def test_trigrams_back_off(spark):
     t = spark.createDataFrame([(0, list("abcabd"))], "doc_id long, tokens array<string>")
     wanted = spark.createDataFrame([("a", "b", "c"), ("x", "b", "c"), ("x", "y", "a"), ("x", "y", "z")], "a string, w string, u string")
