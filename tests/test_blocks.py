@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from cooccur import catalogue
 from cooccur.functions import context, textprep
 from cooccur.functions.context import NeighbourSpec
-from cooccur.operators import blocks, pairs, stripes
+from cooccur.operators import baselines, blocks, pairs, stripes
 from cooccur.plans import measures
 from cooccur.sources.tables import load_table
 
@@ -84,3 +84,14 @@ def test_least_distances_send_little(spark):
     near = blocks.cells(t, blocks.distances(6), "cell", "values", least=True)
     got = {r["value"]: r["cells"] for r in near.groupBy("value").agg(F.sum("cells").alias("cells")).collect()}
     assert got == want and sent(spark, near) < 0.5 * sent(spark, rows)
+
+
+@pytest.mark.parametrize("spec", [NeighbourSpec(2, 2), NeighbourSpec(1, 2), NeighbourSpec(0, 3)])
+def test_offset_join_sends_little(spark, spec):
+    """Once a row of words for each offset of each position was exchanged for the join, and spilled."""
+    odd = spark.createDataFrame([(d, i, t) for d, doc in enumerate(DOCS) for i, t in enumerate(doc or [])] + [(0, 1, "z"), (None, 0, "a"), (None, 1, "b")], "doc_id long, pos int, term string").where("term IS NOT NULL")
+    t = textprep.positions(textprep.token_table(load_table(spark, SF, "documents").select("doc_id", "text")))
+    for rows in (odd, odd.select(F.col("doc_id").cast("string").alias("doc_id"), "pos", "term"), t):
+        assert stripes.same(baselines.offset_join(rows, spec), baselines.self_join(rows, spec))
+    assert sent(spark, baselines.offset_join(t, spec)) < 0.5 * sent(spark, baselines.self_join(t, spec))
+    assert cells_of(blocks.joined(odd, spec, budget=3)) == cells_of(baselines.self_join(odd, spec))
