@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 from cooccur.functions.context import NeighbourSpec
 
 #: Keys that a task sorts at a time; buckets a shuffle partition; rows of a batch that leaves a task.
-HELD, PER, ROWS = 1 << 24, 2, 1 << 16
+HELD, PER, ROWS = 1 << 23, 2, 1 << 16
 #: What is exchanged: merged within the task or not, by cell or by row.
 FORMS = ("pairs", "pairs_uncombined", "stripes", "stripes_buffered")
 _MIX = np.uint64(0x9E3779B97F4A7C15)
@@ -75,14 +75,15 @@ def _met(codes: np.ndarray, docs: np.ndarray, k: int) -> tuple[np.ndarray, np.nd
 
 
 def _keys(codes: np.ndarray, docs: np.ndarray, spec: NeighbourSpec, bits: int) -> np.ndarray:
-    out = []
+    both = spec.before == spec.after
+    keys, n = np.empty(len(codes) * (spec.after if both else spec.before + spec.after), np.int64), 0
     for k in range(1, max(spec.before, spec.after) + 1):
         a, b = _met(codes, docs, k)
-        if spec.before == spec.after:
-            out.append((np.maximum(a, b) << bits) | np.minimum(a, b))
-        else:
-            out += [(a << bits) | b] * (k <= spec.after) + [(b << bits) | a] * (k <= spec.before)
-    keys = np.concatenate(out)
+        pairs = [(np.maximum(a, b), np.minimum(a, b))] if both else [(a, b)] * (k <= spec.after) + [(b, a)] * (k <= spec.before)
+        for w, u in pairs:
+            keys[n : n + len(w)] = (w << bits) | u
+            n += len(w)
+    keys = keys[:n]
     keys.sort()
     return keys
 
