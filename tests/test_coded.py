@@ -2,6 +2,7 @@
 
 import os
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -9,7 +10,7 @@ from cooccur.functions import textprep
 from cooccur.functions.context import NeighbourSpec
 from cooccur.operators import coded, pairs, stripes
 from cooccur.plans import experiments, measures, scratch
-from cooccur.sources.tables import load_table
+from cooccur.sources.tables import fraction, load_table
 
 from .conftest import SF
 
@@ -55,3 +56,42 @@ def test_timed_runs_send_little(spark):
     experiments.timings(docs, ("pairs",), runs=1)
     assert set(os.listdir(root.removeprefix("file://"))) == seen
     assert spark.conf.get(experiments.CLEANUP) != "true"
+
+
+ODD = [None, "", " .,;", "abc ABC a", "x", "Straße STRASSE İstanbul ΑΣ ΑΣ. ǅ", "été á", "中文字 한국어 ไทย हिन्दी", "𐐀𐐨 𝟘𝟙 😀x😀 a\U0001f600b", "x²½ Ⅷ ٣٤ a_b a-b a b", "﻿a​b­c\x00d", "a", "end é", "é start", "tail中", "文head", "ab " * 300]
+
+
+@pytest.mark.parametrize("text", [1, 40, coded.TEXT])
+def test_store_splits_like_spark(spark, text):
+    """Once words went from Spark to Python one by one, and back as lists of codes for each timed run."""
+    ids = [7 - 101 * i for i in range(len(ODD))]
+    docs = spark.createDataFrame([*zip(ids, ODD, strict=True), (None, "a b c")], "doc_id long, text string")
+    words = {r["doc_id"] % 100: r["tokens"] for r in textprep.token_table(docs).where("doc_id IS NOT NULL").collect()}
+    blocks, bits = coded.store(docs, part_tokens=50, part_words=20, text=text)
+    got = {}
+    for r in blocks.collect():
+        own, ends = coded._unpack(r["data"])[0].tolist(), np.cumsum(r["lengths"])
+        got |= {d: own[end - n : end] for d, n, end in zip(r["draw"], r["lengths"], ends, strict=True)}
+    assert set(got) == set(words)
+    codes = {}
+    for draw, want in words.items():
+        assert len(got[draw]) == len(want)
+        assert all(codes.setdefault(w, c) == c for w, c in zip(want, got[draw], strict=True))
+    assert len(set(codes.values())) == len(codes) and max(codes.values()) < 1 << bits
+    name = {c: w for w, c in codes.items()}
+    for pct in (0, 60, 100):
+        part = textprep.token_table(fraction(docs, "doc_id", pct))
+        for spec in (NeighbourSpec(2, 2), NeighbourSpec(0, 3)) if text == 40 else ():
+            for form in coded.FORMS:
+                have = {(name[r["w"]], name[r["u"]]): r["c"] for r in coded.cells(blocks, spec, form, bits, 64, pct).collect()}
+                assert have == {(r["w"], r["u"]): r["c"] for r in pairs.count(part, spec).collect()}
+        for m in (1, 4):
+            assert experiments._emissions(blocks, (m,), (pct,)) == {(m, pct): measures.pair_emissions(part, NeighbourSpec.window(m)).first()[0]}
+    scratch.discard(blocks)
+
+
+def test_store_of_nothing(spark):
+    docs = spark.createDataFrame([], "doc_id long, text string")
+    blocks, bits = coded.store(docs)
+    assert bits == 1 and coded.cells(blocks, NeighbourSpec(), "pairs", bits).count() == 0
+    assert experiments._emissions(blocks, (2,), (50, 100)) == {(2, 50): 0, (2, 100): 0}
