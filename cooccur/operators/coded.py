@@ -60,6 +60,12 @@ def _chunks(batches: Iterator[pa.RecordBatch], most: int) -> Iterator[tuple[np.n
     """Codes of whole documents and which document each is in, about ``most`` codes at a time."""
     held: list[tuple[np.ndarray, np.ndarray]] = []
     size = seen = 0
+
+    def joined() -> tuple[np.ndarray, np.ndarray]:
+        out = tuple(np.concatenate(x) for x in zip(*held, strict=True))
+        held.clear()
+        return out
+
     for batch in batches:
         column = batch.column(0)
         lengths = column.value_lengths().fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
@@ -67,29 +73,34 @@ def _chunks(batches: Iterator[pa.RecordBatch], most: int) -> Iterator[tuple[np.n
         while at < len(lengths):
             to = max(int(np.searchsorted(ends, start + most - size, "right")), at + 1)
             n = int(ends[to - 1]) - start
-            held.append((codes[start : start + n].astype(np.int64), np.repeat(np.arange(seen, seen + to - at), lengths[at:to])))
+            held.append((codes[start : start + n].astype(np.int32), np.repeat(np.arange(seen, seen + to - at, dtype=np.int32), lengths[at:to])))
             size, seen, start, at = size + n, seen + to - at, start + n, to
             if size >= most or at < len(lengths):
-                yield tuple(np.concatenate(x) for x in zip(*held, strict=True))
-                held, size = [], 0
+                yield joined()
+                size = seen = 0
     if size:
-        yield tuple(np.concatenate(x) for x in zip(*held, strict=True))
+        yield joined()
 
 
-def _keys(codes: np.ndarray, docs: np.ndarray, spec: NeighbourSpec, bits: int) -> np.ndarray:
-    """Keys of all pairs in order.  A pair over the end of a document is put last, and left out."""
+def _keys(codes: np.ndarray, docs: np.ndarray, spec: NeighbourSpec, bits: int, buckets: int, by: int) -> np.ndarray:
+    """Keys of all pairs in order, of row and column, under the bucket that the key without its last ``by`` bits has.
+
+    A pair over the end of a document is put last, and left out.
+    """
     both = spec.before == spec.after
-    ends, none = np.flatnonzero(docs[1:] != docs[:-1]) + 1, np.iinfo(np.int64).max
+    none = np.iinfo(np.int64).max
     keys, n = np.empty(len(codes) * (spec.after if both else spec.before + spec.after), np.int64), 0
     for k in range(1, min(max(spec.before, spec.after), len(codes) - 1) + 1):
         a, b = codes[:-k], codes[k:]
-        apart = (ends[:, None] - np.arange(1, k + 1)).ravel()
-        apart = apart[(apart >= 0) & (apart < len(a))]
+        apart = docs[k:] != docs[:-k]
         pairs = [(np.maximum(a, b), np.minimum(a, b))] if both else [(a, b)] * (k <= spec.after) + [(b, a)] * (k <= spec.before)
         for w, u in pairs:
             own = keys[n : n + len(w)]
-            np.left_shift(w, bits, out=own)
+            np.left_shift(w, bits, out=own, dtype=np.int64)
             own |= u
+            for at in range(0, len(own) if buckets > 1 else 0, ROWS):
+                few = own[at : at + ROWS]
+                few |= _bucket(few >> by, buckets).astype(np.int64) << 2 * bits
             own[apart] = none
             n += len(w)
     keys = keys[:n]
@@ -112,9 +123,13 @@ def _steps(values: np.ndarray) -> np.ndarray:
     return out
 
 
+def _bucket(values: np.ndarray, buckets: int) -> np.ndarray:
+    return (values.astype(np.uint64) * _MIX >> np.uint64(33)) % np.uint64(buckets)
+
+
 def _buckets(values: np.ndarray, buckets: int) -> tuple[np.ndarray, list[tuple[int, int, int]]]:
     """Order by bucket, keeping that of the values, and each bucket with its first and last place."""
-    to = ((values.astype(np.uint64) * _MIX >> np.uint64(33)) % np.uint64(buckets)).astype(np.uint16 if buckets <= 1 << 16 else np.int64)
+    to = _bucket(values, buckets).astype(np.uint16 if buckets <= 1 << 16 else np.int64)
     order = np.argsort(to, kind="stable")
     sizes = np.bincount(to, minlength=buckets)
     ends = np.cumsum(sizes)
@@ -134,16 +149,25 @@ def _block(bucket: int, data: bytes) -> pa.RecordBatch:
 def _send_cells(batches: Iterator[pa.RecordBatch], spec: NeighbourSpec, form: str, bits: int, buckets: int, held: int) -> Iterator[pa.RecordBatch]:
     per = spec.after if spec.before == spec.after else spec.before + spec.after
     low = (1 << bits) - 1
-    for codes, docs in _chunks(batches, max(1, held // per)):
-        keys, counts = _keys(codes, docs, spec, bits), None
+    by = bits if form == "stripes_buffered" else 0
+    fits = 2 * bits + buckets.bit_length() < 63  # else keys are put in buckets once they are sorted
+    for chunk in _chunks(batches, max(1, held // per)):
+        keys, counts = _keys(*chunk, spec, bits, buckets if fits else 1, by), None
+        del chunk
         if form != "pairs_uncombined":
             first = _first(keys)
-            keys, counts = keys[first], np.diff(np.append(first, len(keys)))
-        order, places = _buckets(keys >> bits if form == "stripes_buffered" else keys, buckets)
-        keys = keys[order]
-        counts = counts if counts is None else counts[order]
+            counts = np.diff(first, append=len(keys)).astype(np.int32)
+            keys = keys[first]
+            del first
+        if fits:
+            ends = np.searchsorted(keys, np.arange(buckets + 1) << 2 * bits)
+            places = [(k, int(ends[k]), int(ends[k + 1])) for k in np.flatnonzero(np.diff(ends)).tolist()]
+        else:
+            order, places = _buckets(keys >> by, buckets)
+            keys = keys[order]
+            counts = counts if counts is None else counts[order]
         for bucket, at, end in places:
-            row, column = keys[at:end] >> bits, keys[at:end] & low
+            row, column = keys[at:end] >> bits & low, keys[at:end] & low
             steps, first = _steps(column), _first(row)
             steps[first] = column[first]
             yield _block(bucket, _pack(_steps(row[first]), np.diff(np.append(first, len(row))), steps, *([] if counts is None else [counts[at:end]])))
@@ -151,7 +175,7 @@ def _send_cells(batches: Iterator[pa.RecordBatch], spec: NeighbourSpec, form: st
 
 def _send_stripes(batches: Iterator[pa.RecordBatch], spec: NeighbourSpec, buckets: int, held: int) -> Iterator[pa.RecordBatch]:
     for codes, docs in _chunks(batches, max(1, held // len(spec.offsets))):
-        n, columns = len(codes), []
+        codes, n, columns = codes.astype(np.int64), len(codes), []
         for k in spec.offsets:
             near = np.zeros(n, np.int64)
             at, to = (slice(0, max(n - k, 0)), slice(min(k, n), n)) if k > 0 else (slice(min(-k, n), n), slice(0, max(n + k, 0)))

@@ -95,3 +95,20 @@ def test_store_of_nothing(spark):
     blocks, bits = coded.store(docs)
     assert bits == 1 and coded.cells(blocks, NeighbourSpec(), "pairs", bits).count() == 0
     assert experiments._emissions(blocks, (2,), (50, 100)) == {(2, 50): 0, (2, 100): 0}
+
+
+@pytest.mark.parametrize("form", ["pairs", "stripes_buffered"])
+def test_senders_hold_little(form):
+    """Once a sender held five to six times the keys that it sorts, next to its whole chunk twice."""
+    import tracemalloc
+
+    import pyarrow as pa
+
+    codes = np.random.default_rng(1).integers(0, 1 << 20, 1 << 19).astype(np.int32)
+    lists = pa.ListArray.from_arrays(pa.array(np.arange(0, len(codes) + 1, 512), pa.int32()), pa.array(codes))
+    batches = [pa.RecordBatch.from_arrays([lists.slice(k, 64)], names=["tokens"]) for k in range(0, len(lists), 64)]
+    tracemalloc.start()
+    sent = sum(b.num_rows for b in coded._send_cells(iter(batches), NeighbourSpec(), form, 20, 24, 1 << 20))
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert sent == 24 and most < 4.5 * 8 * (1 << 20)
