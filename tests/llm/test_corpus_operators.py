@@ -260,6 +260,20 @@ def test_join_with_dealt_lists_and_many_ranges(spark, monkeypatch):
     assert sorted(tuple(r) for r in ngram_join.near_copies(df).collect()) == sorted(joined(rows))
 
 
+def test_join_keeps_larger_light_sets_apart(spark, monkeypatch):
+    """Larger sets of a task that share a subset but don't link, and the smaller set that links with each in another task."""
+    monkeypatch.setattr(ngram_join, "boundary", lambda sizes, mean_list: 8)
+    rows = []
+    for i in range(24):
+        words = " ".join(f"t{i}w{k}" for k in range(7))
+        rows += [(10 * i, words)] + [(10 * i + k, f"{words} x{k}") for k in range(1, 4)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartitionByRange(3, F.col("doc_id") % 10)
+    assert sorted(tuple(r) for r in ngram_join.near_copies(df).collect()) == sorted(joined(rows))
+    h, v = np.array([5, 5, 5, 5, 9, 9], np.uint64), np.array([1, 2, 3, 4, 2, 3])
+    kept, a, b = ngram_join.subset_links(h, v, np.array([ngram_join.LARGER] * 4 + [ngram_join.EQUAL] * 2))
+    assert kept.tolist() == [0, 1, 3, 4] and list(zip(a.tolist(), b.tolist())) == [(3, 2)]
+
+
 def test_packed_postings():
     draw = np.random.default_rng(2)
     packer = ngram_join.Packer(4, 100)
