@@ -50,26 +50,34 @@ def global_topk(cells: DataFrame, k: int) -> DataFrame:
     return cells.orderBy(F.desc("c"), "w", "u").limit(k)
 
 
-def cosine_topk(cells: DataFrame, k: int, most_degree: int | None = None, block: int = 1000) -> tuple[DataFrame, DataFrame]:
-    """The k nearest rows of each row by cosine, and the columns left out: none unless ``most_degree`` asks for it.
+def nearest_rows(cells: DataFrame, k: int, block: int = 1000) -> DataFrame:
+    """The k nearest rows of each row by cosine over all columns.
 
     The products of a column of more than ``block`` rows are dealt over pairs of
-    blocks of its rows.  With ``most_degree``, columns of more rows are left out of
-    the products and norms, as a definition, and returned: they are the second result.
+    blocks of its rows.
     """
     degree = cells.groupBy("u").agg(F.count(F.lit(1)).alias("degree"))
-    fits = F.lit(True) if most_degree is None else F.col("degree") <= most_degree
-    wide = degree.where(~fits)
-    kept = cells.join(degree.where(fits).select("u", F.ceil(F.col("degree") / block).cast("int").alias("blocks")), "u")
-    norm = kept.groupBy("w").agg(F.sqrt(F.sum(F.col("c").cast("double") * F.col("c"))).alias("norm"))
+    held = cells.join(degree.select("u", F.ceil(F.col("degree") / block).cast("int").alias("blocks")), "u")
+    norm = cells.groupBy("w").agg(F.sqrt(F.sum(F.col("c").cast("double") * F.col("c"))).alias("norm"))
     own, every = F.pmod(F.xxhash64("w"), F.col("blocks")).cast("int"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
-    a = kept.select("u", "w", "c", own.alias("p"), every.alias("q"))
-    b = kept.select("u", F.col("w").alias("v"), F.col("c").alias("d"), every.alias("p"), own.alias("q"))
+    a = held.select("u", "w", "c", own.alias("p"), every.alias("q"))
+    b = held.select("u", F.col("w").alias("v"), F.col("c").alias("d"), every.alias("p"), own.alias("q"))
     dots = a.join(b, ["u", "p", "q"]).where("w <> v").groupBy("w", "v").agg(F.sum(F.col("c").cast("double") * F.col("d")).alias("dot"))
     scored = dots.join(norm, "w").join(norm.select(F.col("w").alias("v"), F.col("norm").alias("norm_v")), "v")
     scored = scored.select("w", "v", F.round(F.col("dot") / (F.col("norm") * F.col("norm_v")), 9).alias("cosine"))
     order = Window.partitionBy("w").orderBy(F.desc("cosine"), "v")
-    return scored.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k), wide
+    return scored.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
+
+
+def cosine_topk(cells: DataFrame, k: int, most_degree: int | None = None, block: int = 1000) -> tuple[DataFrame, DataFrame]:
+    """``nearest_rows`` and the columns left out: none unless the caller asks for vectors without columns of more than ``most_degree`` rows.
+
+    Registered queries take all columns.
+    """
+    degree = cells.groupBy("u").agg(F.count(F.lit(1)).alias("degree"))
+    wide = degree.where("false" if most_degree is None else F.col("degree") > most_degree)
+    kept = cells if most_degree is None else cells.join(wide, "u", "left_anti")
+    return nearest_rows(kept, k, block), wide
 
 
 def context_vectors(tokens: DataFrame, cells: DataFrame, features: list[str], spec: NeighbourSpec) -> DataFrame:

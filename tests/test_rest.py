@@ -70,6 +70,19 @@ def test_cosine_over_wide_columns(spark):
     assert few.count() == 1100
 
 
+def test_cosine_query_and_sql_take_wide_columns(spark, tmp_path):
+    """The SQL once left out columns of more than 1,000 rows; here the word of all texts has 1,050."""
+    duckdb = pytest.importorskip("duckdb")
+    rows = [(i, f"all w{i}") for i in range(1050)] + [(2000, "w0 x"), (2001, "w1 x")]
+    spark.createDataFrame(rows, "item_id long, text string").coalesce(1).write.parquet(str(tmp_path / "benchmark.parquet"))
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW benchmark AS SELECT * FROM read_parquet('{tmp_path}/benchmark.parquet/*.parquet')")
+    want = sorted(con.execute(catalogue.oracle_sql()["cosine_topk"]).fetchall())
+    got = sorted(tuple(r) for r in catalogue.queries()["cosine_topk"](spark, str(tmp_path)).collect())
+    assert len(got) == len(want) == 3 * 1050 + 2 and [r[:2] + r[3:] for r in got] == [r[:2] + r[3:] for r in want]
+    assert [r[2] for r in got] == pytest.approx([r[2] for r in want])
+
+
 def test_vocabulary(spark, tmp_path):
     t = frame(spark, [list("abca"), list("bb"), []])
     v = vocab.build(t)
