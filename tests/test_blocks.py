@@ -77,6 +77,21 @@ def test_rows_of_units(spark, presence, monkeypatch):
         assert "Generate explode(bag" not in (plan := catalogue.queries()[name](spark, SF)._jdf.queryExecution().executedPlan().toString()) and "MapInArrow" in plan
 
 
+@pytest.mark.parametrize(("budget", "groups"), [(3, 1), (20, 3), (blocks.BUFFER, 8)])
+def test_units_by_groups_of_words(spark, budget, groups, monkeypatch):
+    """Words of units are exchanged, not their pairs, of which some pass makes each once."""
+    docs = [*DOCS, list("abcdefgh") * 3, list("ab"), list("hgfa"), list("xyzabc")]
+    want = context.unit_cells(frame(spark, [[t for t in d or [] if t] for d in docs]), "presence").groupBy("w").agg(F.count(F.lit(1)).alias("cells"), F.sum("c").alias("c"))
+    assert sorted(blocks.cells(frame(spark, docs), blocks.units(True), "unit", "rows", blocks=groups, budget=budget).collect()) == sorted(want.collect())
+
+
+def test_line_presence_sends_words(spark):
+    t = textprep.unit_table(load_table(spark, SF, "documents").select("doc_id", "text"), "line")
+    before, now = blocks.cells(t, blocks.units(True), result="rows"), catalogue.queries()["line_presence_rows"](spark, SF)
+    assert stripes.same(now.select("w", F.col("cells").cast("string").alias("u"), "c"), before.select("w", F.col("cells").cast("string").alias("u"), "c"))
+    assert sent(spark, now) < 0.8 * sent(spark, before)
+
+
 def test_least_distances_send_little(spark):
     t = textprep.token_table(load_table(spark, SF, "documents").select("doc_id", "text"))
     rows = context.emit_offsets(t, 6).groupBy("w", "u").agg(F.min("k").alias("k"))
